@@ -37,6 +37,7 @@ def materialise(df: DataFrame, tag: str) -> DataFrame:
     jvm = spark.sparkContext._jvm
     target = jvm.org.apache.hadoop.fs.Path(path)
     target.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).deleteOnExit(target)
+    jvm.System.gc()  # lets Spark's cleaner drop the shuffle files of the finished step
     return spark.read.schema(df.schema).parquet(path)
 
 
