@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, chat, html_text, jaccard, line_dedup, media, packing, pii, quality
+from . import bpe, chat, html_text, jaccard, line_dedup, media, packing, pii, quality, suffix_dedup
 from ._common import documents
 
 
@@ -18,6 +18,10 @@ def byte_bpe() -> str:
     return _tokenizer_assets.path("byte_bpe_50k.json")
 
 
+def op1_suffix_array_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return suffix_dedup.dedup(documents(spark, sf_dir)).drop("kept")
+
+
 def op2_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(documents(spark, sf_dir), byte_bpe())
 
@@ -58,6 +62,7 @@ def op10_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op1_suffix_array_dedup": op1_suffix_array_dedup,
     "op2_packing": op2_packing,
     "op3_pii": op3_pii,
     "op4_chat_formatting": op4_chat_formatting,
