@@ -35,7 +35,8 @@ from .graph import components
 
 N = 5
 NUM, DEN = 4, 5  # similarity of 0.8
-SKETCH_BITS = 17
+SKETCH_BITS = 22  # counters of the frequency sketch; only the order of shingles depends on it
+BLOCK_BITS = 16
 _MULT = np.uint64(0x9E3779B97F4A7C15)
 
 
@@ -74,34 +75,55 @@ def _id(sig: bytes, seed: int) -> int:
     return xxhash.xxh3_64_intdigest(sig, seed) - 2**63
 
 
+def _slot(s: np.ndarray) -> np.ndarray:
+    return (s >> np.uint64(64 - SKETCH_BITS)).astype(np.int64)
+
+
 def _describe(df: DataFrame, seed: int) -> DataFrame:
-    """Rows of kind 0: doc_id, n, sig, c of each document; rows of kind 1: sketch counts (slot in n, count in c)."""
+    """Rows of kind 0: doc_id, n, sig, c of each document; rows of kind 1: a task's sketch counts (block in n, bytes in sig)."""
     id_type = df.schema["doc_id"].dataType.simpleString()
+    names = ["doc_id", "kind", "n", "sig", "c"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        counts = np.zeros(1 << SKETCH_BITS, np.int64)
-        names = ["doc_id", "kind", "n", "sig", "c"]
-        id_arrow = None
+        counts = None
         for batch in batches:
-            id_arrow = batch.column(0).type
+            if counts is None:
+                counts, id_arrow = np.zeros(1 << SKETCH_BITS, np.uint32), batch.column(0).type
             n, sigs, ids = [], [], []
             for t in batch.column(1):
                 s = shingle_set(t.as_py())
-                n.append(len(s))
                 sig = signature(s) if len(s) else None
+                n.append(len(s))
                 sigs.append(sig)
                 ids.append(None if sig is None else _id(sig, seed))
-                counts += np.bincount((s >> np.uint64(64 - SKETCH_BITS)).astype(np.int64), minlength=len(counts)) if len(s) > 4096 else 0
-                if len(s) <= 4096:
-                    np.add.at(counts, (s >> np.uint64(64 - SKETCH_BITS)).astype(np.int64), 1)
+                np.add.at(counts, _slot(s), 1)
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([0] * len(n), pa.int32()), pa.array(n, pa.int64()), pa.array(sigs, pa.binary()), pa.array(ids, pa.int64())], names)
-        slots = np.flatnonzero(counts)
-        if len(slots):
-            yield pa.RecordBatch.from_arrays([pa.nulls(len(slots), id_arrow), pa.array(np.ones(len(slots), np.int32)), pa.array(slots), pa.nulls(len(slots), pa.binary()), pa.array(counts[slots])], names)
+        if counts is not None:
+            blocks = np.minimum(counts, 65535).astype("<u2").reshape(-1, 1 << BLOCK_BITS)
+            yield pa.RecordBatch.from_arrays([pa.nulls(len(blocks), id_arrow), pa.array([1] * len(blocks), pa.int32()), pa.array(range(len(blocks)), pa.int64()), pa.array([b.tobytes() for b in blocks], pa.binary()), pa.nulls(len(blocks), pa.int64())], names)
 
     return df.mapInArrow(run, f"doc_id {id_type}, kind int, n long, sig binary, c long")
 
 
+def _load(sketches: DataFrame) -> np.ndarray:
+    """How common each slot is, in eighths of a doubling: blocks are summed in the cluster, one byte a slot comes back."""
+    blocks = 1 << SKETCH_BITS - BLOCK_BITS
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        sums: dict[int, np.ndarray] = {}
+        for batch in batches:
+            for n, raw in zip(batch.column(0).to_pylist(), batch.column(1)):
+                sums[n] = sums.get(n, np.zeros(1 << BLOCK_BITS, np.int64)) + np.frombuffer(raw.as_buffer(), "<u2")
+        if sums:
+            levels = [np.minimum(255, np.rint(8 * np.log2(1 + v))).astype(np.uint8).tobytes() for v in sums.values()]
+            yield pa.RecordBatch.from_arrays([pa.array(list(sums), pa.int64()), pa.array(levels, pa.binary())], ["n", "levels"])
+
+    out = np.zeros((blocks, 1 << BLOCK_BITS), np.uint8)
+    for r in sketches.select("n", "sig").repartition(blocks // 4, "n").mapInArrow(run, "n long, levels binary").collect():  # bounded by the sketch
+        out[r.n] = np.frombuffer(r.levels, np.uint8)
+    return out.ravel()
+
+
 def _memberships(df: DataFrame, load: np.ndarray, seed: int) -> DataFrame:
     """key, c, n, pos: one row for each region a class is dealt to. Copies met again in a task are not repeated."""
     shared = df.sparkSession.sparkContext.broadcast(load)
@@ -122,7 +144,7 @@ def _memberships(df: DataFrame, load: np.ndarray, seed: int) -> DataFrame:
                     seen.clear()
                 seen.add(sig)
                 k = len(s) - (NUM * len(s) + DEN - 1) // DEN + 1
-                order = np.lexsort((s, rank[(s >> np.uint64(64 - SKETCH_BITS)).astype(np.int64)]))[:k]
+                order = np.lexsort((s, rank[_slot(s)]))[:k]
                 keys.append(s[order].view(np.int64))
                 ids.append(np.full(k, _id(sig, seed)))
                 sizes.append(np.full(k, len(s), np.int32))
@@ -148,9 +170,9 @@ def _sets(docs: DataFrame, wanted: DataFrame, book: DataFrame, seed: int) -> Dat
             ids = [_id(signature(s), seed) if len(s) else None for s in sets]
             yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array([s.tobytes() for s in sets], pa.binary())], ["c", "s"])
 
-    # a doc_id on several rows may bring other classes along; one row of each class is enough
+    # a doc_id on several rows may bring other classes or copies along; pairs are made distinct after they are measured
     made = docs.join(ids, "doc_id", "left_semi").mapInArrow(run, "c long, s binary").where("c is not null")
-    return materialise(made.groupBy("c").agg(F.first("s").alias("s")), "jaccard-sets")
+    return materialise(made, "jaccard-sets")
 
 
 def _measure(pairs: DataFrame, sets: DataFrame) -> DataFrame:
@@ -168,7 +190,7 @@ def _measure(pairs: DataFrame, sets: DataFrame) -> DataFrame:
                 link.append(DEN * both >= NUM * union)
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(far, pa.float64()), pa.array(link, pa.bool_())], ["a", "b", "far", "link"])
 
-    return materialise(joined.mapInArrow(run, "a long, b long, far double, link boolean"), "jaccard-measured")
+    return materialise(joined.mapInArrow(run, "a long, b long, far double, link boolean"), "jaccard-measured").distinct()
 
 
 def _ordered(a: Column, b: Column) -> list[Column]:
@@ -188,7 +210,8 @@ def class_links(docs: DataFrame, book: DataFrame, load: np.ndarray, seed: int) -
     shared = near.groupBy("c", F.col("pivot.c").alias("p")).agg(F.count(F.lit(1)).alias("k"))
     best = shared.withColumn("place", F.row_number().over(Window.partitionBy("c").orderBy(F.desc("k"), "p"))).where("place <= 2")
     first = materialise(best.select(*_ordered(F.col("c"), F.col("p"))).distinct(), "jaccard-pairs")
-    sets = _sets(docs, regions.select("c").distinct(), book, seed)
+    ends = lambda pairs: pairs.select(F.explode(F.array("a", "b")).alias("c")).distinct()
+    sets = _sets(docs, ends(first), book, seed)
     tested = _measure(first, sets)
     links = tested.where("link").select("a", "b")
     cells = components(links)
@@ -211,9 +234,14 @@ def class_links(docs: DataFrame, book: DataFrame, load: np.ndarray, seed: int) -
     )
     x, y = placed.alias("x"), placed.alias("y")
     meet = (F.col("x.key") == F.col("y.key")) & (F.col("x.root") < F.col("y.root")) & _may_link(F.col("x.n"), F.col("x.pos"), F.col("y.n"), F.col("y.pos"))
+    # the first common shingle of a linked pair passes both bounds, so every such pair is met at least once
     across = materialise(x.join(y, meet).select(F.col("x.c").alias("x"), F.col("y.c").alias("y"), F.col("x.p").alias("p"), F.col("y.p").alias("q"), (F.col("x.r") + F.col("y.r")).alias("reach")).distinct(), "jaccard-across")
     known = tested.select("a", "b", "far", "link")
     pivots = across.select(*_ordered(F.col("p"), F.col("q"))).where("a <> b").distinct().join(known, ["a", "b"], "left_anti")
+    if across.isEmpty():
+        return links
+    more = _sets(docs, ends(across.select(F.col("x").alias("a"), F.col("y").alias("b")).unionByName(pivots)).join(ends(first), "c", "left_anti"), book, seed)
+    sets = sets.unionByName(more)
     between = _measure(pivots, sets).unionByName(known)
     window = across.withColumn("pa", F.least("p", "q")).withColumn("pb", F.greatest("p", "q"))
     window = window.join(between.select(F.col("a").alias("pa"), F.col("b").alias("pb"), "far"), ["pa", "pb"], "left").where(F.col("far").isNull() | (F.col("far") - F.col("reach") <= 1 - NUM / DEN + 1e-9))
@@ -233,9 +261,7 @@ def near_duplicates(df: DataFrame, text: str = "text", doc_id: str = "doc_id") -
         if own.where("c is not null").groupBy("c").agg(F.min("sig").alias("u"), F.max("sig").alias("v")).where("u <> v").isEmpty():
             break
         seed += 1
-    load = np.zeros(1 << SKETCH_BITS, np.int64)
-    for slot, count in seen.where("kind = 1").groupBy("n").agg(F.sum("c")).collect():  # bounded by the sketch
-        load[slot] = count
+    load = _load(seen.where("kind = 1"))
     book = own.where("c is not null and doc_id is not null").groupBy("c").agg(F.min("doc_id").alias("doc_id"))
     links = class_links(docs.where("doc_id is not null"), book, load, seed)
     # rows of one doc_id are one node: their classes are linked too
