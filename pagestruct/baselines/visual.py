@@ -111,11 +111,14 @@ def _prf(blocks: DataFrame, truth: DataFrame) -> DataFrame:
 
 
 def best_dial_precision(blocks: DataFrame, truth: DataFrame) -> DataFrame:
-    """page_id, dial, p: the dial value of best precision of each page (never one without blocks; ties: the lowest)."""
-    every = None
-    for dial in DIALS:
-        one = _prf(blocks.where(F.col("dial") == dial), truth).where("n_extracted > 0 and n_true > 0").select("page_id", F.lit(dial).alias("dial"), "p")
-        every = one if every is None else every.unionByName(one)
+    """page_id, dial, p: the dial value of best precision of each page (never one without blocks; ties: the lowest).
+
+    All dials are matched in one job: a page at a dial counts as a page of its own.
+    """
+    own = lambda dial: F.struct("page_id", dial.alias("dial")).alias("page_id")
+    each = truth.withColumn("dial", F.explode(F.array(*[F.lit(k) for k in DIALS])))
+    prf = _prf(blocks.withColumn("page_id", own(F.col("dial"))), each.withColumn("page_id", own(F.col("dial"))).drop("dial"))
+    every = prf.where("n_extracted > 0 and n_true > 0").select("page_id.page_id", "page_id.dial", "p")
     best = F.row_number().over(Window.partitionBy("page_id").orderBy(F.desc("p"), "dial"))
     return every.withColumn("k", best).where("k = 1").drop("k")
 

@@ -205,8 +205,8 @@ def _(spark, d):
 
 
 def _annotated(spark: SparkSession, d: str) -> DataFrame:
-    """page_id, html, truth ranges of R1, from the pages' own structure (known to equal the relational truth)."""
-    p = render.pages(spark, d, "r1")
+    """page_id, html, truth ranges of R8, from the pages' own structure (known to equal the relational truth)."""
+    p = render.pages(spark, d, "r8")
     b = extract_structure(p).where("block_id <> 0")
     t = b.groupBy("page_id").agg(F.collect_list(F.struct(F.col("heading_ranges")[0]["s"].alias("hs"), F.col("heading_ranges")[0]["e"].alias("he"), F.col("block_ranges")[0]["s"].alias("bs"), F.col("block_ranges")[0]["e"].alias("be"))).alias("truth"))
     return p.join(t, "page_id")
@@ -214,7 +214,7 @@ def _annotated(spark: SparkSession, d: str) -> DataFrame:
 
 @plan("m_fit_params")
 def _(spark, d):
-    p, f = fit_params(_annotated(spark, d), rounds=3)
+    p, f = fit_params(_annotated(spark, d), rounds=4)
     return spark.createDataFrame([(*[float(x) for x in p.theta], float(p.t), ",".join(map(str, sorted(p.off))), float(f))], "th1 double, th2 double, th3 double, th4 double, th5 double, t double, off string, f double")
 
 
@@ -298,7 +298,7 @@ def _heading_nodes(spark: SparkSession, d: str) -> DataFrame:
 @plan("b_tree_classifier")
 def _(spark, d):
     rows = _heading_nodes(spark, d).withColumn("split", accuracy.split_of(F.col("page_id"))).cache()
-    return tree.best_of(rows.where("split = 'train'"), rows.where("split = 'test'"), attempts=3, depth=4)
+    return tree.best_of(rows.where("split = 'train'"), rows.where("split = 'test'"), attempts=2, depth=3)
 
 
 @plan("b_tree_cv10")
