@@ -11,6 +11,7 @@ import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 
+_CLEAN = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
 _OWN_DIR: dict[str, str] = {}
 
 
@@ -33,11 +34,21 @@ def materialise(df: DataFrame, tag: str) -> DataFrame:
     """Write ``df`` to the shared folder and read it back: cuts lineage, survives lost executors."""
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{tag}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
+    # the step's shuffle files serve nothing once its table is written
+    before, known = spark.conf.get(_CLEAN, None), spark.conf.isModifiable(_CLEAN)
+    if known:
+        spark.conf.set(_CLEAN, "true")
+    try:
+        df.write.parquet(path)
+    finally:
+        if known and before is None:
+            spark.conf.unset(_CLEAN)
+        elif known:
+            spark.conf.set(_CLEAN, before)
     jvm = spark.sparkContext._jvm
     target = jvm.org.apache.hadoop.fs.Path(path)
     target.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).deleteOnExit(target)
-    jvm.System.gc()  # lets Spark's cleaner drop the shuffle files of the finished step
+    jvm.System.gc()  # and the cleaner drops what else is no longer referred to
     return spark.read.schema(df.schema).parquet(path)
 
 

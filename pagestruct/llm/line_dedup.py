@@ -24,32 +24,40 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from ._common import materialise
+from ._common import materialise, shuffle_width
 
 MIN_WORDS = 5
 #: The white space that separates words.
-SPACE = r"[\x20\x09-\x0D]+"
+SPACE = " \t\n\x0b\x0c\r"
 
 
 def _words(line: Column) -> Column:
-    return F.filter(F.split(line, SPACE), lambda w: w != "")
+    """Words of a line; a line without any gives at most one empty word."""
+    plain = F.btrim(F.translate(line, SPACE[1:], " " * (len(SPACE) - 1)))
+    parts = F.split(plain, " ")
+    return F.when(F.instr(plain, "  ") > 0, F.filter(parts, lambda w: w != "")).otherwise(parts)
 
 
-def _half_keys(words: Column, n: Column) -> Column:
-    """Hashes of both halves: as a line of n words, and as the longer partner of a line of n - 1 words."""
+def _half_keys(words: Column, n: Column) -> list[Column]:
+    """Hashes of the first and second half: as a line of n words, and as the longer partner of a line of n - 1 words."""
     keys = []
     for base in (n, n - 1):
-        half = (base / 2).cast("int")
+        half = F.floor(base / 2).cast("int")
         keys.append(F.xxhash64(F.lit("first"), base, F.slice(words, F.lit(1), half)))
         keys.append(F.xxhash64(F.lit("second"), base, F.slice(words, n - (base - half) + 1, base - half)))
-    return F.array_distinct(F.array(*keys))
+    return keys
+
+
+def _hashes(line: Column) -> list[Column]:
+    return [F.xxhash64(line).alias("h1"), F.xxhash64(line, F.lit(7)).alias("h2")]
 
 
 def _lines(docs: DataFrame, min_words: int) -> DataFrame:
-    """Eligible lines: place (doc, text hash, number), hashes of the line, its words."""
+    """Eligible lines: place (doc, text hash, number), hashes of the line, keys of its halves. The only pass that looks for words."""
     lines = docs.select("d", "k1", "k2", F.posexplode(F.split("t", "\n", -1)).alias("ln", "line"))
     lines = lines.withColumn("words", _words(F.col("line"))).withColumn("n", F.size("words")).where(F.col("n") >= min_words)
-    return lines.select(F.struct("d", "k1", "ln").alias("at"), "k1", "k2", "ln", F.xxhash64("line").alias("h1"), F.xxhash64("line", F.lit(7)).alias("h2"), "n", "words")
+    keys = _half_keys(F.col("words"), F.col("n"))
+    return lines.select("d", "k1", "k2", "ln", *_hashes(F.col("line")), *[k.alias(f"key{i}") for i, k in enumerate(keys)])
 
 
 def within_one_edit(a: Column, b: Column) -> Column:
@@ -62,45 +70,50 @@ def within_one_edit(a: Column, b: Column) -> Column:
 
 def removed_lines(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
     """k1, k2, ln of every line that goes. ``docs`` has d, t, k1, k2."""
-    lines = _lines(docs, min_words)
-    keys = _half_keys(F.col("words"), F.col("n"))
+    lines = materialise(_lines(docs, min_words), "lines")
+    at = F.struct("d", "k1", "ln").alias("at")
     classes = materialise(
-        lines.select("h1", "h2", "at", *[F.get(keys, i).alias(f"key{i}") for i in range(4)]).groupBy("h1", "h2").agg(F.min("at").alias("at"), F.count(F.lit(1)).alias("times"), *[F.min(f"key{i}").alias(f"key{i}") for i in range(4)]),
+        lines.select("h1", "h2", at, *[f"key{i}" for i in range(4)]).groupBy("h1", "h2").agg(F.min("at").alias("at"), F.count(F.lit(1)).alias("times"), *[F.min(f"key{i}").alias(f"key{i}") for i in range(4)]),
         "line-classes",
     )
     by_key = Window.partitionBy("key")
     shared = (
-        classes.select("h1", "h2", F.explode(F.filter(F.array(*[f"key{i}" for i in range(4)]), lambda k: k.isNotNull())).alias("key"))
+        classes.select("h1", "h2", F.posexplode(F.array(*[f"key{i}" for i in range(4)])).alias("half", "key"))
         .withColumn("lo", F.min("h1").over(by_key))
         .withColumn("hi", F.max("h1").over(by_key))
         .where("lo <> hi")
-        .select("h1", "h2")
-        .distinct()
+        .groupBy("h1", "h2")
+        .agg(F.bool_or(F.col("half") % 2 == 0).alias("first_shared"), F.bool_or(F.col("half") % 2 == 1).alias("second_shared"))
     )
-    texts = lines.select("h1", "h2", "n", "words").join(shared, ["h1", "h2"], "left_semi").groupBy("h1", "h2").agg(F.first("n").alias("n"), F.first("words").alias("words"))
-    near_able = materialise(texts.join(classes.select("h1", "h2", "at"), ["h1", "h2"]), "line-candidates")
-
+    halves = materialise(shared, "line-halves")
+    every = docs.select(F.explode(F.split("t", "\n", -1)).alias("line")).select(*_hashes(F.col("line")), "line")
+    texts = every.join(halves.select("h1", "h2"), ["h1", "h2"], "left_semi").groupBy("h1", "h2").agg(F.min("line").alias("line"))
+    # ids in the order of the places: range partitions are numbered in their order
+    placed = texts.join(classes.select("h1", "h2", "at"), ["h1", "h2"]).join(halves, ["h1", "h2"])
+    near_able = materialise(placed.repartitionByRange(shuffle_width(docs.sparkSession), "at").sortWithinPartitions("at").withColumn("id", F.monotonically_increasing_id()).drop("at"), "line-candidates")
+
+    worded = near_able.withColumn("words", _words(F.col("line"))).withColumn("n", F.size("words"))
     words, n = F.col("words"), F.col("n")
-    without = F.transform(F.sequence(F.lit(1), n), lambda i: F.struct(i.alias("gone"), F.xxhash64(n - 1, F.concat(F.slice(words, F.lit(1), i - 1), F.slice(words, i + 1, n))).alias("key")))
+    # the edit lies outside the shared half
+    low = F.when(F.col("second_shared"), 1).otherwise(F.floor((n - 1) / 2).cast("int") + 1)
+    high = F.when(F.col("first_shared"), n).otherwise(F.floor((n - 1) / 2).cast("int") + 1)
+    without = F.transform(F.sequence(low, high), lambda i: F.struct(i.alias("gone"), F.xxhash64(n - 1, F.concat(F.slice(words, F.lit(1), i - 1), F.slice(words, i + 1, n))).alias("key")))
     whole = F.array(F.struct(F.lit(0).alias("gone"), F.xxhash64(n, words).alias("key")))
-    variants = near_able.select("h1", "h2", "at", F.inline(F.concat(whole, without)))
-    me = F.struct("at", "h1", "h2")
+    variants = worded.select("id", F.inline(F.concat(whole, without))).repartition("key")
     equal, at_gone = Window.partitionBy("key"), Window.partitionBy("key", "gone")
     met = (
-        variants.withColumn("first_same", F.min(me).over(at_gone))
-        .withColumn("first_whole", F.min(F.when(F.col("gone") == 0, me)).over(equal))
-        .withColumn("first_cut", F.min(F.when(F.col("gone") > 0, me)).over(equal))
+        variants.withColumn("first_same", F.min("id").over(at_gone))
+        .withColumn("first_whole", F.min(F.when(F.col("gone") == 0, F.col("id"))).over(equal))
+        .withColumn("first_cut", F.min(F.when(F.col("gone") > 0, F.col("id"))).over(equal))
     )
     # one word replaced: both lack the same place; one word more: the longer lacks it, the other is whole
     partner = F.when(F.col("gone") == 0, F.col("first_cut")).otherwise(F.least("first_same", "first_whole"))
-    pairs = met.withColumn("p", partner).where(F.col("p")["at"] < F.col("at")).groupBy("h1", "h2").agg(F.collect_set("p").alias("ps"))
-    pairs = pairs.select("h1", "h2", F.explode("ps").alias("p")).select("h1", "h2", F.col("p")["h1"].alias("p1"), F.col("p")["h2"].alias("p2"))
-    mine = near_able.select("h1", "h2", F.col("words").alias("w"))
-    other = near_able.select(F.col("h1").alias("p1"), F.col("h2").alias("p2"), F.col("words").alias("v"))
-    near = pairs.join(mine, ["h1", "h2"]).join(other, ["p1", "p2"]).where(within_one_edit(F.col("w"), F.col("v"))).select("h1", "h2").distinct()
+    pairs = materialise(met.withColumn("p", partner).where("p < id").select("id", "p").distinct(), "line-pairs")
+    mine, other = worded.select("id", "h1", "h2", F.col("words").alias("w")), worded.select(F.col("id").alias("p"), F.col("words").alias("v"))
+    near = pairs.join(mine, "id").join(other, "p").where(within_one_edit(F.col("w"), F.col("v"))).select("h1", "h2").distinct()
 
     verdicts = classes.select("h1", "h2", "at", "times").join(near.withColumn("near", F.lit(True)), ["h1", "h2"], "left").where("times > 1 or near").select("h1", "h2", F.col("at").alias("keep"), F.coalesce("near", F.lit(False)).alias("near"))
-    return lines.select("h1", "h2", "at", "k1", "k2", "ln").join(verdicts, ["h1", "h2"]).where(F.col("near") | (F.col("at") > F.col("keep"))).select("k1", "k2", "ln")
+    return lines.select("h1", "h2", at, "k1", "k2", "ln").join(verdicts, ["h1", "h2"]).where(F.col("near") | (F.col("at") > F.col("keep"))).select("k1", "k2", "ln")
 
 
 def dedup(df: DataFrame, text: str = "text", doc_id: str = "doc_id", min_words: int = MIN_WORDS) -> DataFrame:
