@@ -39,11 +39,12 @@ SENTENCE_COST, INSIDE_COST, SEQUENCE_COST = 4.0, 12.0, 16.0
 BLOCK_TOKENS = 1 << 19
 
 
-def best_cuts(pos: list[int], cost: list[float], exact: list[list[int]], width: int = WIDTH) -> list[int]:
+def best_cuts(pos: list[int], cost: list[float], exact: list[list[int]], width: int = WIDTH, open_end: bool = False) -> list[int]:
     """Indices of the cheapest chain of cuts from the first to the last of ``pos``.
 
     ``cost`` is the penalty of cutting there; ``exact[j]`` lists earlier cuts at a
-    power-of-two distance from j, from which a window to j needs no padding.
+    power-of-two distance from j, from which a window to j needs no padding. With an
+    ``open_end`` the last window goes on in the next block: it costs its share of a sequence.
     """
     m = len(pos)
     f, back = [0.0] * m, [0] * m
@@ -59,6 +60,8 @@ def best_cuts(pos: list[int], cost: list[float], exact: list[list[int]], width:
         for e in exact[j]:
             if f[e] < least:
                 least, i = f[e], e
+        if open_end and j == m - 1:
+            least, i = min((f[e] + SEQUENCE_COST * (here - pos[e]) / width, e) for e in range(j - 1, -1, -1) if pos[e] >= here - width)
         f[j] = least + cost[j] + SEQUENCE_COST
         back[j] = i
         k = key[j] = f[j] + here
@@ -114,7 +117,7 @@ class _Stream:
         ends = np.cumsum([len(d[1]) for d in self.docs]) - self.taken
         sentence_ends = np.flatnonzero(self.sentence_token[ids]) + 1
         pos, cost, exact = candidate_cuts(ends, sentence_ends, len(ids), closing, self.width)
-        chain = [pos[i] for i in best_cuts(pos, cost, exact, self.width)]
+        chain = [pos[i] for i in best_cuts(pos, cost, exact, self.width, not closing)]
         if not closing:
             chain = chain[:-1]
         d = 0
