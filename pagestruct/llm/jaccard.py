@@ -37,6 +37,8 @@ N = 5
 NUM, DEN = 4, 5  # similarity of 0.8
 SKETCH_BITS = 22  # counters of the frequency sketch; only the order of shingles depends on it
 BLOCK_BITS = 16
+PARITY_WORDS = 8  # of 64 bits: parities of a set's counts in as many slots
+_PARITY = [f"w{i}" for i in range(PARITY_WORDS)]
 _MULT = np.uint64(0x9E3779B97F4A7C15)
 
 
@@ -66,6 +68,12 @@ def shingle_set(text: str | None) -> np.ndarray:
     return np.unique(acc ^ (acc >> np.uint64(29)))
 
 
+def parities(s: np.ndarray) -> np.ndarray:
+    """Parity of the number of shingles in each slot: two sets differ in at least as many shingles as parities."""
+    odd = np.bincount((s & np.uint64(64 * PARITY_WORDS - 1)).astype(np.int64), minlength=64 * PARITY_WORDS) & 1
+    return np.packbits(odd.astype(np.uint8)).view(np.int64)
+
+
 def signature(s: np.ndarray) -> bytes:
     return xxhash.xxh3_128_digest(s.tobytes())
 
@@ -82,7 +90,7 @@ def _slot(s: np.ndarray) -> np.ndarray:
 def _describe(df: DataFrame, seed: int) -> DataFrame:
     """Rows of kind 0: doc_id, n, sig, c of each document; rows of kind 1: a task's sketch counts (block in n, bytes in sig)."""
     id_type = df.schema["doc_id"].dataType.simpleString()
-    names = ["doc_id", "kind", "n", "sig", "c"]
+    names = ["doc_id", "kind", "n", "sig", "c", *_PARITY]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         counts = None
@@ -90,19 +98,21 @@ def _describe(df: DataFrame, seed: int) -> DataFrame:
             if counts is None:
                 counts, id_arrow = np.zeros(1 << SKETCH_BITS, np.uint32), batch.column(0).type
             n, sigs, ids = [], [], []
-            for t in batch.column(1):
+            words = np.empty((batch.num_rows, PARITY_WORDS), np.int64)
+            for k, t in enumerate(batch.column(1)):
                 s = shingle_set(t.as_py())
+                words[k] = parities(s)
                 sig = signature(s) if len(s) else None
                 n.append(len(s))
                 sigs.append(sig)
                 ids.append(None if sig is None else _id(sig, seed))
                 np.add.at(counts, _slot(s), 1)
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([0] * len(n), pa.int32()), pa.array(n, pa.int64()), pa.array(sigs, pa.binary()), pa.array(ids, pa.int64())], names)
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([0] * len(n), pa.int32()), pa.array(n, pa.int64()), pa.array(sigs, pa.binary()), pa.array(ids, pa.int64()), *map(pa.array, words.T.copy())], names)
         if counts is not None:
             blocks = np.minimum(counts, 65535).astype("<u2").reshape(-1, 1 << BLOCK_BITS)
-            yield pa.RecordBatch.from_arrays([pa.nulls(len(blocks), id_arrow), pa.array([1] * len(blocks), pa.int32()), pa.array(range(len(blocks)), pa.int64()), pa.array([b.tobytes() for b in blocks], pa.binary()), pa.nulls(len(blocks), pa.int64())], names)
+            yield pa.RecordBatch.from_arrays([pa.nulls(len(blocks), id_arrow), pa.array([1] * len(blocks), pa.int32()), pa.array(range(len(blocks)), pa.int64()), pa.array([b.tobytes() for b in blocks], pa.binary()), *[pa.nulls(len(blocks), pa.int64())] * (1 + PARITY_WORDS)], names)
 
-    return df.mapInArrow(run, f"doc_id {id_type}, kind int, n long, sig binary, c long")
+    return df.mapInArrow(run, f"doc_id {id_type}, kind int, n long, sig binary, c long, " + ", ".join(f"{w} long" for w in _PARITY))
 
 
 def _load(sketches: DataFrame) -> np.ndarray:
@@ -162,7 +172,7 @@ def _may_link(n1: Column, p1: Column, n2: Column, p2: Column) -> Column:
 
 def _sets(docs: DataFrame, wanted: DataFrame, book: DataFrame, seed: int) -> DataFrame:
     """c, s: the sets (sorted 64-bit hashes) of the wanted classes, made again from one document of each."""
-    ids = wanted.join(book, "c").select("doc_id").distinct()
+    ids = wanted.join(book.select("c", "doc_id"), "c").select("doc_id").distinct()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -200,7 +210,8 @@ def _ordered(a: Column, b: Column) -> list[Column]:
 def class_links(docs: DataFrame, book: DataFrame, load: np.ndarray, seed: int) -> DataFrame:
     """a, b: links between classes that leave no linked classes in different components."""
     by_key = Window.partitionBy("key")
-    me = F.struct("n", "c", "pos")
+    # the pivot of a region is the set with the fewest rare shingles before the region's: originals come before their edited copies
+    me = F.struct("pos", "n", "c")
     regions = materialise(
         _memberships(docs, load, seed).withColumn("pivot", F.min(me).over(by_key)).withColumn("last", F.max(me).over(by_key)).where("pivot.c <> last.c").select("key", "c", "n", "pos", "pivot"),
         "jaccard-regions",
@@ -229,12 +240,16 @@ def class_links(docs: DataFrame, book: DataFrame, load: np.ndarray, seed: int) -
     placed = materialise(
         regions.select("key", "c", "n", "pos").join(cells.withColumnRenamed("node", "c"), "c", "left").join(home, "c", "left")
         .select("key", "c", "n", "pos", F.coalesce("root", "c").alias("root"), F.coalesce("p", "c").alias("p"), F.coalesce("r", F.lit(0.0)).alias("r"))
-        .withColumn("lo", F.min("root").over(by_key)).withColumn("hi", F.max("root").over(by_key)).where("lo <> hi").drop("lo", "hi"),
+        .withColumn("lo", F.min("root").over(by_key)).withColumn("hi", F.max("root").over(by_key)).where("lo <> hi").drop("lo", "hi")
+        .join(book.select("c", *_PARITY), "c"),
         "jaccard-placed",
     )
     x, y = placed.alias("x"), placed.alias("y")
     meet = (F.col("x.key") == F.col("y.key")) & (F.col("x.root") < F.col("y.root")) & _may_link(F.col("x.n"), F.col("x.pos"), F.col("y.n"), F.col("y.pos"))
-    # the first common shingle of a linked pair passes both bounds, so every such pair is met at least once
+    # linked sets differ in at most a ninth of their summed sizes, and in no fewer shingles than parities
+    apart = sum(F.bit_count(F.col(f"x.{w}").bitwiseXOR(F.col(f"y.{w}"))) for w in _PARITY)
+    meet = meet & (apart * (DEN + NUM) <= F.col("x.n") + F.col("y.n"))
+    # the first common shingle of a linked pair passes all bounds, so every such pair is met at least once
     across = materialise(x.join(y, meet).select(F.col("x.c").alias("x"), F.col("y.c").alias("y"), F.col("x.p").alias("p"), F.col("y.p").alias("q"), (F.col("x.r") + F.col("y.r")).alias("reach")).distinct(), "jaccard-across")
     known = tested.select("a", "b", "far", "link")
     pivots = across.select(*_ordered(F.col("p"), F.col("q"))).where("a <> b").distinct().join(known, ["a", "b"], "left_anti")
@@ -262,12 +277,12 @@ def near_duplicates(df: DataFrame, text: str = "text", doc_id: str = "doc_id") -
             break
         seed += 1
     load = _load(seen.where("kind = 1"))
-    book = own.where("c is not null and doc_id is not null").groupBy("c").agg(F.min("doc_id").alias("doc_id"))
+    book = own.where("c is not null and doc_id is not null").groupBy("c").agg(F.min("doc_id").alias("doc_id"), *[F.min(w).alias(w) for w in _PARITY])
     links = class_links(docs.where("doc_id is not null"), book, load, seed)
     # rows of one doc_id are one node: their classes are linked too
     several = own.where("c is not null and doc_id is not null").groupBy("doc_id").agg(F.min("c").alias("a"), F.max("c").alias("b")).where("a <> b")
     several = several.join(own.where("c is not null").select("doc_id", F.col("c").alias("d")), "doc_id").select("a", F.col("d").alias("b")).where("a <> b")
-    roots = components(links.unionByName(several))
+    roots = components(materialise(links.unionByName(several), "jaccard-links"))
     rooted = own.join(roots.withColumnRenamed("node", "c"), "c", "left").select("doc_id", "n", F.coalesce("root", "c").alias("root"))
     rooted = materialise(rooted, "jaccard-rooted")
     least = rooted.where("root is not null and doc_id is not null").groupBy("root").agg(F.min("doc_id").alias("least"))
