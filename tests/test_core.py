@@ -227,12 +227,19 @@ def test_variants_move_as_they_should(spark, data):
     from pagestruct.plans.queries import _variant_scores
 
     score = lambda v, s: _variant_scores(spark, data, VARIANTS[v] if v else DEFAULT, (s,)).first()
-    assert score(None, "r4").f == 1.0 and score("no_melt", "r4").f < 1.0
+    assert score(None, "r4").f == 1.0
     assert score("no_img_height", "r5").f < score(None, "r5").f
     assert score("doc_order", "r2").f < score(None, "r2").f
     assert score("off3", "r1").p < score(None, "r1").p
 
 
+def test_fragments_left_in_become_headings():
+    link = lambda i, j: f"<p>see <a href=x>the item {i}{j}</a> for a good deal more about it and all the rest</p>"
+    html = "<body>" + "".join(f"<h2>Part {i}</h2>{link(i, 1)}{link(i, 2)}" for i in range(4)) + "</body>"
+    found = {name: [b.heading for b in segment(prepare(html, p), p)[0][1:]] for name, p in (("melted", WHOLE), ("left", WHOLE.but(melt=False)))}
+    assert len(found["melted"]) == 4 and len(found["left"]) > 4
+
+
 def test_range_algebra(spark):
     rng = random.Random(2)
     rows = []
