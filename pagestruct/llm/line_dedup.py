@@ -24,7 +24,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from ._common import materialise, shuffle_width
+from ._common import free_name, materialise, shuffle_width
 
 MIN_WORDS = 5
 #: The white space that separates words.
@@ -39,13 +39,16 @@ def _words(line: Column) -> Column:
 
 
 def _half_keys(words: Column, n: Column) -> list[Column]:
-    """Hashes of the first and second half: as a line of n words, and as the longer partner of a line of n - 1 words."""
-    keys = []
-    for base in (n, n - 1):
-        half = F.floor(base / 2).cast("int")
-        keys.append(F.xxhash64(F.lit("first"), base, F.slice(words, F.lit(1), half)))
-        keys.append(F.xxhash64(F.lit("second"), base, F.slice(words, n - (base - half) + 1, base - half)))
-    return keys
+    """Keys of the first and second half: as a line of n words, and as the longer partner of a line of n - 1 words.
+
+    The halves of n - 1 words share one slice with those of n, so three slices are hashed.
+    """
+    half, odd = F.floor(n / 2).cast("int"), n % 2 == 1
+    head = F.xxhash64(F.slice(words, F.lit(1), half))
+    tail = F.xxhash64(F.slice(words, half + 1, n - half))
+    third = F.xxhash64(F.when(odd, F.slice(words, half + 2, half)).otherwise(F.slice(words, F.lit(1), half - 1)))
+    key = lambda which, base, h: F.xxhash64(F.lit(which), base, h)
+    return [key(1, n, head), key(2, n, tail), key(1, n - 1, F.when(odd, head).otherwise(third)), key(2, n - 1, F.when(odd, third).otherwise(tail))]
 
 
 def _hashes(line: Column) -> list[Column]:
@@ -55,7 +58,8 @@ def _hashes(line: Column) -> list[Column]:
 def _lines(docs: DataFrame, min_words: int) -> DataFrame:
     """Eligible lines: place (doc, text hash, number), hashes of the line, keys of its halves. The only pass that looks for words."""
     lines = docs.select("d", "k1", "k2", F.posexplode(F.split("t", "\n", -1)).alias("ln", "line"))
-    lines = lines.withColumn("words", _words(F.col("line"))).withColumn("n", F.size("words")).where(F.col("n") >= min_words)
+    # exploded from an array of one, so that the words are found once and not anew for every use
+    lines = lines.select("*", F.explode(F.array(_words(F.col("line")))).alias("words")).withColumn("n", F.size("words")).where(F.col("n") >= min_words)
     keys = _half_keys(F.col("words"), F.col("n"))
     return lines.select("d", "k1", "k2", "ln", *_hashes(F.col("line")), *[k.alias(f"key{i}") for i, k in enumerate(keys)])
 
@@ -92,7 +96,7 @@ def removed_lines(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
     placed = texts.join(classes.select("h1", "h2", "at"), ["h1", "h2"]).join(halves, ["h1", "h2"])
     near_able = materialise(placed.repartitionByRange(shuffle_width(docs.sparkSession), "at").sortWithinPartitions("at").withColumn("id", F.monotonically_increasing_id()).drop("at"), "line-candidates")
 
-    worded = near_able.withColumn("words", _words(F.col("line"))).withColumn("n", F.size("words"))
+    worded = near_able.select("*", F.explode(F.array(_words(F.col("line")))).alias("words")).withColumn("n", F.size("words"))
     words, n = F.col("words"), F.col("n")
     # the edit lies outside the shared half
     low = F.when(F.col("second_shared"), 1).otherwise(F.floor((n - 1) / 2).cast("int") + 1)
@@ -121,11 +125,12 @@ def dedup(df: DataFrame, text: str = "text", doc_id: str = "doc_id", min_words:
     d, t = F.col(doc_id), F.col(text).cast("string")
     k1, k2 = F.xxhash64(d, t), F.xxhash64(t, F.lit(11), d)
     gone = removed_lines(df.select(d.alias("d"), t.alias("t"), k1.alias("k1"), k2.alias("k2")), min_words)
-    lists = materialise(gone.groupBy("k1", "k2").agg(F.collect_set("ln").alias("gone")).select(F.col("k1").alias("__k1"), F.col("k2").alias("__k2"), F.col("gone").alias("__gone")), "lines-gone")
-    joined = df.withColumn("__k1", k1).withColumn("__k2", k2).join(lists, ["__k1", "__k2"], "left")
+    a, b, c = (free_name(x, df.columns) for x in ("__k1", "__k2", "__gone"))
+    lists = materialise(gone.groupBy("k1", "k2").agg(F.collect_set("ln").alias("gone")).select(F.col("k1").alias(a), F.col("k2").alias(b), F.col("gone").alias(c)), "lines-gone")
+    joined = df.withColumn(a, k1).withColumn(b, k2).join(lists, [a, b], "left")
     parts = F.split(t, "\n", -1)
-    stays = F.array_except(F.sequence(F.lit(0), F.size(parts) - 1), F.col("__gone"))
-    rebuilt = F.when(F.col("__gone").isNull(), t).otherwise(F.array_join(F.transform(stays, lambda i: F.get(parts, i)), "\n"))
-    counts = F.struct(F.coalesce(F.size(parts), F.lit(0)).cast("long").alias("n_lines"), F.coalesce(F.size("__gone"), F.lit(0)).cast("long").alias("n_removed"))
-    cols = [rebuilt.alias(c) if c == text else F.col(c) for c in df.columns]
+    stays = F.array_except(F.sequence(F.lit(0), F.size(parts) - 1), F.col(c))
+    rebuilt = F.when(F.col(c).isNull(), t).otherwise(F.array_join(F.transform(stays, lambda i: F.get(parts, i)), "\n"))
+    counts = F.struct(F.coalesce(F.size(parts), F.lit(0)).cast("long").alias("n_lines"), F.coalesce(F.size(c), F.lit(0)).cast("long").alias("n_removed"))
+    cols = [rebuilt.alias(x) if x == text else F.col(x) for x in df.columns]
     return joined.select(*cols, counts.alias("__lines"))
