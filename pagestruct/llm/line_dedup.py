@@ -3,7 +3,10 @@
 Lines are sequences of words; two lines are near if one insertion, deletion or
 substitution of a word turns one into the other. A line goes if an earlier line
 (by doc_id, then a hash of the text, then line number) equals it or is near it,
-whether or not that one stays itself. Lines under ``min_words`` words always stay.
+whether or not that one stays itself. Lines of ``equal_words`` words or more can be equal,
+those of ``min_words`` or more can also be near (in a shorter line one word is too much
+of it); lines without a word always stay. A bare ``dedup`` takes ``min_words`` for both;
+the query and the pipeline pass ``EQUAL_WORDS``, so that every line with a word takes part.
 
 1. Equal lines become one class with its earliest place.
 2. One edit leaves the first or the second half of a line whole. Classes that share
@@ -26,7 +29,10 @@ from pyspark.sql import functions as F
 
 from ._common import free_name, materialise, shuffle_width
 
+#: Least words of a line that can be near another one.
 MIN_WORDS = 5
+#: Least words of a line that goes when an earlier one equals it, in the query and the pipeline.
+EQUAL_WORDS = 1
 #: The white space that separates words.
 SPACE = " \t\n\x0b\x0c\r"
 
@@ -55,12 +61,14 @@ def _hashes(line: Column) -> list[Column]:
     return [F.xxhash64(line).alias("h1"), F.xxhash64(line, F.lit(7)).alias("h2")]
 
 
-def _lines(docs: DataFrame, min_words: int) -> DataFrame:
-    """Eligible lines: place (doc, text hash, number), hashes of the line, keys of its halves. The only pass that looks for words."""
+def _lines(docs: DataFrame, min_words: int, equal_words: int) -> DataFrame:
+    """Eligible lines: place (doc, text hash, number), hashes of the line, keys of its halves (null under ``min_words``). The only pass that looks for words."""
     lines = docs.select("d", "k1", "k2", F.posexplode(F.split("t", "\n", -1)).alias("ln", "line"))
     # exploded from an array of one, so that the words are found once and not anew for every use
-    lines = lines.select("*", F.explode(F.array(_words(F.col("line")))).alias("words")).withColumn("n", F.size("words")).where(F.col("n") >= min_words)
-    keys = _half_keys(F.col("words"), F.col("n"))
+    lines = lines.select("*", F.explode(F.array(_words(F.col("line")))).alias("words")).withColumn("n", F.size("words")).where((F.col("n") >= equal_words) & (F.get("words", F.lit(0)) != ""))
+    # a null added, not a condition around the key: the hashes that keys share are then still found once
+    enough = F.when(F.col("n") >= min_words, F.lit(0).cast("long"))
+    keys = [k + enough for k in _half_keys(F.col("words"), F.col("n"))]
     return lines.select("d", "k1", "k2", "ln", *_hashes(F.col("line")), *[k.alias(f"key{i}") for i, k in enumerate(keys)])
 
 
@@ -72,9 +80,9 @@ def within_one_edit(a: Column, b: Column) -> Column:
     return (F.abs(na - nb) <= 1) & (same(a, b) + same(F.reverse(a), F.reverse(b)) >= longest - 1)
 
 
-def removed_lines(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
+def removed_lines(docs: DataFrame, min_words: int = MIN_WORDS, equal_words: int | None = None) -> DataFrame:
     """k1, k2, ln of every line that goes. ``docs`` has d, t, k1, k2."""
-    lines = materialise(_lines(docs, min_words), "lines")
+    lines = materialise(_lines(docs, min_words, min_words if equal_words is None else min(equal_words, min_words)), "lines")
     at = F.struct("d", "k1", "ln").alias("at")
     classes = materialise(
         lines.select("h1", "h2", at, *[f"key{i}" for i in range(4)]).groupBy("h1", "h2").agg(F.min("at").alias("at"), F.count(F.lit(1)).alias("times"), *[F.min(f"key{i}").alias(f"key{i}") for i in range(4)]),
@@ -82,7 +90,8 @@ def removed_lines(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
     )
     by_key = Window.partitionBy("key")
     shared = (
-        classes.select("h1", "h2", F.posexplode(F.array(*[f"key{i}" for i in range(4)])).alias("half", "key"))
+        classes.where("key0 is not null")
+        .select("h1", "h2", F.posexplode(F.array(*[f"key{i}" for i in range(4)])).alias("half", "key"))
         .withColumn("lo", F.min("h1").over(by_key))
         .withColumn("hi", F.max("h1").over(by_key))
         .where("lo <> hi")
@@ -120,11 +129,11 @@ def removed_lines(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
     return lines.select("h1", "h2", at, "k1", "k2", "ln").join(verdicts, ["h1", "h2"]).where(F.col("near") | (F.col("at") > F.col("keep"))).select("k1", "k2", "ln")
 
 
-def dedup(df: DataFrame, text: str = "text", doc_id: str = "doc_id", min_words: int = MIN_WORDS) -> DataFrame:
+def dedup(df: DataFrame, text: str = "text", doc_id: str = "doc_id", min_words: int = MIN_WORDS, equal_words: int | None = None) -> DataFrame:
     """All rows and columns with ``text`` rebuilt from the lines that stay, plus a struct ``__lines`` (n_lines, n_removed)."""
     d, t = F.col(doc_id), F.col(text).cast("string")
     k1, k2 = F.xxhash64(d, t), F.xxhash64(t, F.lit(11), d)
-    gone = removed_lines(df.select(d.alias("d"), t.alias("t"), k1.alias("k1"), k2.alias("k2")), min_words)
+    gone = removed_lines(df.select(d.alias("d"), t.alias("t"), k1.alias("k1"), k2.alias("k2")), min_words, equal_words)
     a, b, c = (free_name(x, df.columns) for x in ("__k1", "__k2", "__gone"))
     lists = materialise(gone.groupBy("k1", "k2").agg(F.collect_set("ln").alias("gone")).select(F.col("k1").alias(a), F.col("k2").alias(b), F.col("gone").alias(c)), "lines-gone")
     joined = df.withColumn(a, k1).withColumn(b, k2).join(lists, [a, b], "left")

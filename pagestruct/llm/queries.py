@@ -39,7 +39,7 @@ def op5_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op6_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    done = line_dedup.dedup(documents(spark, sf_dir).select("doc_id", "text"))
+    done = line_dedup.dedup(documents(spark, sf_dir).select("doc_id", "text"), equal_words=line_dedup.EQUAL_WORDS)
     return done.select("doc_id", "__lines.*", F.sha2("text", 256).alias("text_sha256"))
 
 

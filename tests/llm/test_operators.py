@@ -245,6 +245,29 @@ def test_line_dedup_brute_force(spark):
         assert got[d] == "\n".join(rest), d
 
 
+def test_line_dedup_short_lines(spark, data):
+    """Equal lines of one to four words go in the query and the pipeline; near ones and blank ones stay."""
+    import corpus_pipeline
+
+    text = "yes\nread more here\na b c d\n\n \n\nread more now\nyes and no"
+    docs = spark.createDataFrame([(0, text), (1, text), (2, "no\nyes\n yes\nno"), (3, None), (4, "\n\n")], "doc_id long, text string")
+    got = {r.doc_id: r for r in line_dedup.dedup(docs, equal_words=line_dedup.EQUAL_WORDS).collect()}
+    assert {d: r.text for d, r in got.items()} == {0: text, 1: "\n \n", 2: "no\n yes", 3: None, 4: "\n\n"}
+    assert got[1]["__lines"].n_removed == 5
+    stage = {r.doc_id: r.text for r in corpus_pipeline.line_dedup_stage(spark, docs, data).collect()}
+    assert stage == {0: text, 2: "no\n yes", 3: None, 4: "\n\n"}
+
+    docs = spark.read.parquet(f"{data}/documents.parquet").select("doc_id", "text").collect()
+    removed = {r.doc_id: r.n_removed for r in QUERIES["op6_line_dedup"](spark, data).collect()}
+    seen, equal = set(), collections.Counter()
+    for r in sorted(docs, key=lambda r: r.doc_id):
+        for line in (r.text or "").split("\n"):
+            if WORD.search(line):
+                equal[r.doc_id] += line in seen
+                seen.add(line)
+    assert all(removed[d] >= equal[d] for d in removed)
+
+
 def test_jaccard_brute_force(spark):
     texts = made_up(7, 160)
     got = {r.doc_id: r for r in jaccard.near_duplicates(frame(spark, texts)).collect()}
