@@ -96,9 +96,9 @@ class Tree:
 
 
 class _Builder:
-    def __init__(self, reopen: bool, max_nodes: int):
+    def __init__(self, reopen: bool):
         self.tree = Tree()
-        self.reopen, self.max_nodes = reopen, max_nodes
+        self.reopen = reopen
         self.open: list[int] = [self.tree.add("html", -1, {})]
         self.head = self.body = -1
         self.lost: list[tuple[str, dict[str, str] | None]] = []
@@ -252,15 +252,15 @@ class _Builder:
         self.joinable = self.tree.add("#text", self.open[-1], None, text)
 
 
-def parse(html: str | None, recovery: str = "close_inline", max_nodes: int = 200_000) -> Tree:
-    """The page as a tree. Beyond ``max_nodes`` the rest is left out and ``truncated`` is set."""
+def parse(html: str | None, recovery: str = "close_inline", max_nodes: int | None = None) -> Tree:
+    """The whole page as a tree. Only where ``max_nodes`` is given, the rest beyond it is left out and ``truncated`` is set."""
     if recovery not in ("close_inline", "reopen_inline"):
         raise ValueError(f"unknown recovery mode {recovery!r}")
     html = html or ""
-    b = _Builder(recovery == "reopen_inline", max_nodes)
+    b = _Builder(recovery == "reopen_inline")
     at, n = 0, len(html)
     while at < n:
-        if len(b.tree.tag) >= max_nodes:
+        if max_nodes is not None and len(b.tree.tag) >= max_nodes:
             b.tree.truncated = True
             break
         lt = html.find("<", at)

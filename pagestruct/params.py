@@ -29,7 +29,8 @@ class Params:
     recovery: str = "close_inline"
     selector: str | None = "article"
     style_tolerance: float = 0.0
-    max_nodes: int = 200_000
+    #: Only where it is given: most tree nodes of a page; a page beyond it raises an error.
+    max_nodes: int | None = None
 
     def but(self, **changes: object) -> Params:
         return replace(self, **changes)  # type: ignore[arg-type]

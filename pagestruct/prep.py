@@ -106,6 +106,8 @@ def _leaves(node: _Node) -> list[_Node]:
 def prepare(html: str | None, params: Params, tree: Tree | None = None) -> Page:
     """Parse, style, cut, measure and clean one page."""
     tree = tree if tree is not None else parse(html, params.recovery, params.max_nodes)
+    if tree.truncated:
+        raise ValueError(f"a page has more than max_nodes = {params.max_nodes} nodes")
     styles, heights = resolve(tree)
     body = find_body(tree, params.selector)
     title = next((collapse(tree.text[i + 1] or "") for i, t in enumerate(tree.tag) if t == "title" and tree.last[i] > i), "")

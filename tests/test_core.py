@@ -33,6 +33,25 @@ def test_tree_recovery():
     assert tags("<title>A &amp; B</title><h1>x<h2>y") == ["html", "head", "title", "A & B", "body", "h1", "x", "h2", "y"]
 
 
+def test_pages_of_any_length_are_whole(spark):
+    """More than 200,000 nodes: the tree, the blocks and the main text reach the end; a given cap fails."""
+    from pagestruct.llm import html_text
+
+    items = 105_000
+    html = "<h2>first</h2><ul>" + "".join(f"<li>item {i}" for i in range(items)) + "</ul><h2>second</h2><p>the very last words"
+    t = parse(html)
+    assert len(t.tag) > 200_000 and not t.truncated and t.text[-1] == "the very last words"
+    assert parse(html, max_nodes=1000).truncated
+    with pytest.raises(ValueError):
+        prepare(html, WHOLE.but(max_nodes=1000))
+    pages = spark.createDataFrame([(1, "https://a.example.com/", html)], "page_id long, url string, html string")
+    text = html_text.main_text(pages).first().text
+    assert text.startswith("first\nitem 0\n") and text.endswith(f"item {items - 1}\nsecond\nthe very last words")
+    facts = page_facts(pages).first()
+    assert facts.raw.endswith("the very last words") and not facts.truncated
+    assert [r.heading_text for r in extract_structure(pages).orderBy("block_id").collect()] == ["", "first", "second"]
+
+
 def test_formatting_left_open():
     html = "<p><b>head<br><p>text</p><p>more"
     assert tags(html) == ["html", "body", "p", "b", "head", "br", "p", "text", "p", "more"]
