@@ -5,7 +5,9 @@ menus, notices and the like; the best container's generalised tag-class path (nu
 dropped) is the page's vote. Votes are summed per host and path in Spark, the winner
 per host is joined back (salted, so that a host with a third of all pages is dealt
 over many tasks), and every page is extracted again from the container at the winning
-path; a page without such a path uses its own best container.
+path; a page without such a path, with no text at it, or with it only inside its own
+article uses its own best container. Text in parts named like noise is left out unless
+such a part wraps an article, the main part or nearly all prose of the page.
 
 Defined cases: null and empty html give an empty text; pages without a host vote under
 the empty host; ties between paths go to the shorter, then the smaller path; repeated
@@ -26,6 +28,8 @@ from pyspark.sql import types as T
 from ..markup.tree import Tree, parse
 
 SALTS = 32
+#: Tenths of the prose of a page over which a part with a name of noise is a wrapper (fixed value).
+WRAPS = 9
 CONTAINERS = frozenset("article main section div td body center blockquote".split())
 BLOCKS = frozenset(
     "address article aside blockquote body caption center dd details dialog dir div dl dt fieldset figcaption figure footer form "
@@ -40,13 +44,39 @@ _NOISE_ROLES = frozenset(("navigation", "banner", "contentinfo", "complementary"
 _NUMBER = re.compile(r"\d+")
 
 
-def _noise(tree: Tree, i: int) -> bool:
-    if tree.tag[i] in SKIPPED:
+def _named_noise(tree: Tree, i: int) -> bool:
+    """Noise by tag form, class or id alone: may also be what a whole page is wrapped in."""
+    a = tree.attrs[i]
+    return tree.tag[i] == "form" or bool(a) and tree.tag[i] not in ("body", "html", "article", "main") and any(v and _NOISE.search(v) for v in (a.get("class"), a.get("id")))
+
+
+def _sure_noise(tree: Tree, i: int) -> bool:
+    if tree.tag[i] in SKIPPED and tree.tag[i] != "form":
         return True
     a = tree.attrs[i]
-    if not a:
-        return False
-    return "hidden" in a or a.get("role", "") in _NOISE_ROLES or a.get("aria-hidden") == "true" or any(v and tree.tag[i] not in ("body", "html", "article", "main") and _NOISE.search(v) for v in (a.get("class"), a.get("id")))
+    return bool(a) and ("hidden" in a or a.get("role", "") in _NOISE_ROLES or a.get("aria-hidden") == "true")
+
+
+def _noise(tree: Tree) -> list[bool]:
+    """Which nodes are noise. A name alone does not make noise of a wrapper: what holds an article, the main part or nearly all prose of the page."""
+    n = len(tree.tag)
+    sure = [_sure_noise(tree, i) for i in range(n)]
+    named = [not sure[i] and tree.text[i] is None and _named_noise(tree, i) for i in range(n)]
+    if not any(named):
+        return sure
+    prose, holds = [0] * n, [False] * n
+    out = [False] * n  # inside links or sure noise
+    for i in range(1, n):
+        p = tree.parent[i]
+        out[i] = out[p] or sure[i] or tree.tag[i] == "a"
+        if tree.text[i] is not None and not out[i]:
+            prose[i] = len(tree.text[i].strip())  # type: ignore[union-attr]
+        holds[i] = tree.tag[i] in ("article", "main")
+    for i in range(n - 1, 0, -1):
+        p = tree.parent[i]
+        prose[p] += prose[i]
+        holds[p] = holds[p] or holds[i] and not sure[i]
+    return [s or m and not (h or 10 * x > WRAPS * prose[0]) for s, m, h, x in zip(sure, named, holds, prose)]
 
 
 def general_path(tree: Tree, i: int) -> str:
@@ -58,33 +88,36 @@ def general_path(tree: Tree, i: int) -> str:
     return "/".join(parts)
 
 
-def best_container(tree: Tree) -> tuple[int, float]:
-    """The container with the most own prose: text outside links, less link text, shared upwards at a discount."""
+def best_container(tree: Tree, noise: list[bool]) -> tuple[int, float]:
+    """The container with the most prose: text outside links, less link text.
+
+    A search down to the nearest container, each one above it at a discount, finds where
+    the prose lies. From there the outermost article or main part around it is taken; without one, of
+    the containers around it the one with the greatest sum at no discount, so that
+    prose beside an inner container is kept however long that one is.
+    """
     n = len(tree.tag)
-    score = [0.0] * n
-    linked = [False] * n
-    drop = [False] * n
+    score, net = [0.0] * n, [0] * n
+    linked, drop = [False] * n, [False] * n
     for i in range(n):
         p = tree.parent[i]
         if p >= 0:
-            drop[i] = drop[p] or _noise(tree, i)
+            drop[i] = drop[p] or noise[i]
             linked[i] = linked[p] or tree.tag[i] == "a"
         text = tree.text[i]
-        if text is None or drop[i]:
-            continue
-        size = len(text.strip())
-        if not size:
-            continue
-        value = -size if linked[i] else size
-        # the nearest container gets the full value, each one above it a tenth less
-        share, k = 1.0, p
-        while k >= 0:
-            if tree.tag[k] in CONTAINERS:
-                score[k] += share * value
-                share *= 0.9
-            k = tree.parent[k]
+        if text is not None and not drop[i]:
+            size = len(text.strip())
+            score[i] = net[i] = -size if linked[i] else size
+    for i in range(n - 1, 0, -1):
+        p = tree.parent[i]
+        score[p] += 0.9 * score[i] if tree.tag[i] in CONTAINERS else score[i]
+        net[p] += net[i]
     best = max((i for i in range(n) if tree.tag[i] in CONTAINERS and not drop[i]), key=lambda i: (score[i], -i), default=0)
-    return best, max(0.0, score[best])
+    around = [k for k in tree.path(best) if tree.tag[k] in CONTAINERS]
+    whole = next((k for k in around if tree.tag[k] in ("article", "main")), None)
+    if whole is None:
+        whole = max(reversed(around), key=lambda k: net[k], default=best)
+    return whole, max(0.0, net[whole])
 
 
 def at_path(tree: Tree, path: str) -> list[int]:
@@ -99,7 +132,7 @@ def at_path(tree: Tree, path: str) -> list[int]:
     return out
 
 
-def block_text(tree: Tree, root: int) -> str:
+def block_text(tree: Tree, root: int, noise: list[bool]) -> str:
     """Blocks of a subtree joined by newlines, white space inside each made one space; noise left out."""
     blocks: list[str] = []
     parts: list[str] = []
@@ -117,7 +150,7 @@ def block_text(tree: Tree, root: int) -> str:
         while stack and i > tree.last[stack[-1]]:
             if tree.tag[stack.pop()] in BLOCKS:
                 flush()
-        if i != root and tree.text[i] is None and _noise(tree, i):
+        if i != root and tree.text[i] is None and noise[i]:
             if tree.tag[i] in BLOCKS:
                 flush()
             i = tree.last[i] + 1
@@ -138,10 +171,15 @@ def block_text(tree: Tree, root: int) -> str:
 
 def extract(html: str | None, path: str | None) -> str:
     tree = parse(html)
+    noise = _noise(tree)
+    own = best_container(tree, noise)[0]
     found = at_path(tree, path) if path else []
-    if found:
-        return "\n".join(t for t in (block_text(tree, i) for i in found) if t)
-    return block_text(tree, best_container(tree)[0])
+    # a path inside the page's own article would cut it
+    if found and not (tree.tag[own] in ("article", "main") and own < found[0] <= tree.last[own]):
+        text = "\n".join(t for t in (block_text(tree, i, noise) for i in found) if t)
+        if text:
+            return text
+    return block_text(tree, own, noise)
 
 
 def with_host(pages: DataFrame, url: str) -> DataFrame:
@@ -157,7 +195,7 @@ def host_paths(pages: DataFrame, url: str = "url", html: str = "html") -> DataFr
             paths, weights = [], []
             for h in batch.column(1):
                 tree = parse(h.as_py())
-                i, s = best_container(tree)
+                i, s = best_container(tree, _noise(tree))
                 paths.append(general_path(tree, i))
                 weights.append(int(min(s, 10_000)))  # one page's say is bounded
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(paths, pa.string()), pa.array(weights, pa.int64())], ["host", "path", "votes"])

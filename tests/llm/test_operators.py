@@ -372,6 +372,32 @@ def test_html_text(spark):
     assert all(r.n_chars == len(r.text) for r in got.values())
 
 
+def test_html_text_keeps_whole_articles(spark):
+    """An inner container of any length takes neither heading, lead nor end from its article, on its own page or another of the host."""
+    long = "word " * 2000
+    whole = f"Title\nlead\n{long.strip()}\nclosing"
+    article = f"<article><h1>Title</h1><p>lead</p><div>{long}</div><p>closing</p></article>"
+    nav = "<nav>menu</nav><div class=links><a href=/>" + "link " * 30 + "</a></div>"
+    rows = [
+        (1, "https://a.example.com/1", f"<body>{nav}{article}"),
+        (2, "https://b.example.com/1", f"<body>{nav}<div id=x><h1>Title</h1><p>lead</p><div>{long}</div><p>closing</p></div>"),
+        (3, "https://c.example.com/1", f"<body>{nav}<div class='has-sidebar'>{article}<div class=sidebar>side</div></div>"),
+        (4, "https://d.example.com/1", f"<body><h1>Found</h1><div id='search-results'><p>{long}</p></div>"),
+        (5, "https://e.example.com/1", f"<body><form action=/ id=aspnet><p>{long}</p></form>"),
+        *[(k, f"https://f.example.com/{k}", f"<body><div class=a><div class=b><p>{long}</p></div></div>") for k in (6, 7)],
+        (8, "https://f.example.com/8", "<body><div class=a><div class=b><img src=x></div></div><p>only this"),
+        *[(k, f"https://g.example.com/{k}", f"<body><article><div class=b><p>{long}</p></div></article>") for k in (9, 10)],
+        (11, "https://g.example.com/11", "<body><article><p>lead</p><div class=b>inner</div></article>"),
+    ]
+    got = {r.page_id: r.text for r in html_text.main_text(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
+    assert got[1] == got[2] == got[3] == whole
+    assert got[4] == "Found\n" + long.strip() and got[5] == long.strip()
+    assert got[8] == "only this" and got[11] == "lead\ninner"
+    tree = html_text.parse("<body><article><p>lead</p><div class=b>inner text</div></article>")
+    path = "html/body/article/div.b"
+    assert html_text.at_path(tree, path) and html_text.extract("<body><article><p>lead</p><div class=b>inner text</div></article>", path) == "lead\ninner text"
+
+
 def test_chat(spark, data):
     import duckdb
 
