@@ -73,26 +73,37 @@ def link(calls: DataFrame, results: DataFrame, schemas: Mapping[str, Schema]) ->
     return c, r.select("r.*", F.coalesce(F.col("b.own") <= F.col("r.turn"), F.lit(False)).alias("linked"))
 
 
-def levels(nodes: DataFrame, edges: DataFrame, most: int = 1000) -> DataFrame:
-    """node, level: 0 without prerequisites, else one more than the latest; -1 on or behind a cycle.
+def levels(nodes: DataFrame, edges: DataFrame) -> DataFrame:
+    """node, level: 0 without prerequisites, else one more than the latest; -1 only on or behind a cycle.
 
-    ``edges`` (node, needs) whose prerequisite is not a node are left out.
+    ``edges`` (node, needs) whose prerequisite is not a node are left out. Runs of nodes with
+    one prerequisite each are followed by doubling; the others take one join per level.
     """
     ids = nodes.select("node").distinct()
     edges = edges.select("node", "needs").distinct().join(ids.withColumnRenamed("node", "needs"), "needs", "left_semi").join(ids, "node", "left_semi")
-    open_edges = materialise(edges, "chat-edges")
-    done = ids.join(open_edges, "node", "left_anti").select("node", F.lit(0).alias("level"))
-    waiting, level = open_edges.select("node").distinct(), 0
-    while level < most and not waiting.isEmpty():
-        known = done.withColumnRenamed("node", "needs")
-        ready = open_edges.join(waiting, "node", "left_semi").join(known, "needs", "left").groupBy("node").agg(F.max("level").alias("level"), F.count_if(F.col("level").isNull()).alias("missing"))
-        ready = materialise(ready.where("missing = 0").select("node", (F.col("level") + 1).cast("int").alias("level")), "chat-level")
+    edges = materialise(edges, "chat-edges")
+    many = edges.groupBy("node").agg(F.count(F.lit(1)).alias("n")).where("n > 1")
+    runs = materialise(edges.join(many, "node", "left_anti").select("node", F.col("needs").alias("base"), F.lit(1).cast("long").alias("steps")), "chat-runs")
+    # after k rounds a pointer spans 2^k nodes; what then still points into a run goes round a cycle
+    span, most = 1, runs.count()
+    on = lambda: runs.select(F.col("node").alias("base"), F.col("base").alias("next"), F.col("steps").alias("more"))
+    while span <= most and not runs.join(on(), "base", "left_semi").isEmpty():
+        runs = materialise(runs.join(on(), "base", "left").select("node", F.coalesce("next", "base").alias("base"), (F.col("steps") + F.coalesce("more", F.lit(0))).alias("steps")), "chat-runs")
+        span *= 2
+    along = runs.select(F.col("node").alias("needs"), "base", "steps")
+    waiting = materialise(edges.join(many, "node", "left_semi").join(along, "needs", "left").select("node", F.coalesce("base", "needs").alias("base"), F.coalesce("steps", F.lit(0)).alias("steps")), "chat-waiting")
+    done = ids.join(edges, "node", "left_anti").select("node", F.lit(0).cast("long").alias("level"))
+    while not waiting.isEmpty():
+        known = done.select(F.col("node").alias("base"), "level")
+        ready = waiting.join(known, "base", "left").groupBy("node").agg(F.max(F.col("level") + F.col("steps")).alias("level"), F.count_if(F.col("level").isNull()).alias("missing"))
+        ready = materialise(ready.where("missing = 0").select("node", (F.col("level") + 1).alias("level")), "chat-level")
         if ready.isEmpty():
             break
-        done = done.unionByName(ready)
+        done = materialise(done.unionByName(ready), "chat-done")
         waiting = materialise(waiting.join(ready, "node", "left_anti"), "chat-waiting")
-        level += 1
-    return done.unionByName(waiting.select("node", F.lit(-1).alias("level")))
+    ends = done.select(F.col("node").alias("base"), "level")
+    done = done.unionByName(runs.join(ends, "base").select("node", (F.col("level") + F.col("steps")).alias("level")))
+    return ids.join(done, "node", "left").select("node", F.coalesce("level", F.lit(-1)).cast("int").alias("level"))
 
 
 def turns_as_calls(conversations: DataFrame) -> tuple[DataFrame, DataFrame, DataFrame]:
@@ -105,18 +116,61 @@ def turns_as_calls(conversations: DataFrame) -> tuple[DataFrame, DataFrame, Data
     return calls, results, rest
 
 
-def format_conversations(conversations: DataFrame, schemas: Mapping[str, Schema] = REPLY) -> DataFrame:
-    """conv_id, turn, kind, call_id, linked, valid, level, json: one row per turn."""
-    calls, results, rest = turns_as_calls(conversations)
+def _node(kind: str, call_id: Column, turn: Column | None = None) -> Column:
+    """Name of a message in the dependency order: its identifier, for duplicate calls also the turn; nulls are left out of it."""
+    return F.to_json(F.struct(F.col("conv_id"), F.lit(kind).alias("kind"), call_id.alias("call_id"), (F.lit(None).cast("long") if turn is None else turn).alias("turn")))
+
+
+def _arguments(schemas: Mapping[str, Schema]) -> Column:
+    """The map of arguments as a canonical object: members of the tool's schema that are integers and valid stay numbers, others are strings; missing members of the schema are null."""
+
+    def member(k: Column, v: Column, whole: Column) -> Column:
+        return F.concat(json_string(k), F.lit(":"), F.when(whole & v.rlike(r"^-?(0|[1-9][0-9]{0,17})$"), v).otherwise(json_string(v)))
+
+    def members(schema: Schema) -> Column:
+        asked = F.array(*[F.lit(k) for k in schema]).cast("array<string>")
+        integers = F.array(*[F.lit(k) for k, (kind, _, _) in schema.items() if kind == "integer"]).cast("array<string>")
+        given = F.coalesce(F.map_keys("arguments"), F.array().cast("array<string>"))
+        names = F.array_sort(F.array_union(asked, given))
+        return F.concat(F.lit("{"), F.array_join(F.transform(names, lambda k: member(k, F.element_at("arguments", k), F.array_contains(integers, k))), ","), F.lit("}"))
+
+    out = members({})
+    for name, schema in schemas.items():
+        out = F.when(F.col("name") == name, members(schema)).otherwise(out)
+    return out
+
+
+def format_calls(calls: DataFrame, results: DataFrame, messages: DataFrame | None = None, schemas: Mapping[str, Schema] = REPLY) -> DataFrame:
+    """conv_id, turn, kind, call_id, linked, valid, level, json: one row per call, result and message.
+
+    ``calls`` and ``results`` as in ``link``; calls may have ``needs`` array<string>, the
+    identifiers of calls of their conversation that come first. ``messages``: conv_id, turn, role, text.
+    """
     linked_calls, linked_results = link(calls, results, schemas)
     text = lambda c: json_string(F.col(c))
-    number = lambda c: F.coalesce(c.cast("string"), F.lit("null"))
-    arguments = json_object({"chars": number(F.element_at("arguments", "chars")), "prompt": json_string(F.element_at("arguments", "prompt"))})
-    c = linked_calls.select("conv_id", "turn", F.lit("call").alias("kind"), "call_id", "linked", "valid", F.lit(0).alias("level"), json_object({"arguments": arguments, "id": text("call_id"), "name": text("name"), "type": F.lit('"call"')}).alias("json"))
-    # a linked result stands one level after its call, an orphan has no prerequisite
-    r = linked_results.select("conv_id", "turn", F.lit("result").alias("kind"), "call_id", "linked", F.lit(None).cast("boolean").alias("valid"), F.col("linked").cast("int").alias("level"), json_object({"content": text("content"), "id": text("call_id"), "type": F.lit('"result"')}).alias("json"))
-    m = rest.select("conv_id", "turn", F.lit("message").alias("kind"), F.lit(None).cast("string").alias("call_id"), F.lit(False).alias("linked"), F.lit(None).cast("boolean").alias("valid"), F.lit(0).alias("level"), json_object({"content": text("text"), "role": text("role"), "type": F.lit('"message"')}).alias("json"))
-    return c.unionByName(r).unionByName(m)
+    own_turn = F.when(F.col("duplicate"), F.col("turn").cast("long"))
+    c = linked_calls.withColumn("node", _node("call", F.col("call_id"), own_turn))
+    # a linked result needs its call, an orphan has no prerequisite
+    r = linked_results.withColumn("node", F.when(F.col("linked"), _node("result", F.col("call_id"))))
+    answers = r.where("linked").select("node", _node("call", F.col("call_id")).alias("needs"))
+    edges = answers
+    if "needs" in calls.columns:
+        named = c.select("conv_id", "node", F.explode("needs").alias("named")).where("named is not null")
+        edges = edges.unionByName(named.select("node", _node("call", F.col("named")).alias("needs")))
+    order = levels(c.select("node").unionByName(answers.select("node")), edges)
+    placed = lambda df: df.join(order, "node", "left").withColumn("level", F.coalesce("level", F.lit(0)))
+    c = placed(c).select("conv_id", "turn", F.lit("call").alias("kind"), "call_id", "linked", "valid", "level", json_object({"arguments": _arguments(schemas), "id": text("call_id"), "name": text("name"), "type": F.lit('"call"')}).alias("json"))
+    r = placed(r).select("conv_id", "turn", F.lit("result").alias("kind"), "call_id", "linked", F.lit(None).cast("boolean").alias("valid"), "level", json_object({"content": text("content"), "id": text("call_id"), "type": F.lit('"result"')}).alias("json"))
+    out = c.unionByName(r)
+    if messages is None:
+        return out
+    m = messages.select("conv_id", "turn", F.lit("message").alias("kind"), F.lit(None).cast("string").alias("call_id"), F.lit(False).alias("linked"), F.lit(None).cast("boolean").alias("valid"), F.lit(0).alias("level"), json_object({"content": text("text"), "role": text("role"), "type": F.lit('"message"')}).alias("json"))
+    return out.unionByName(m)
+
+
+def format_conversations(conversations: DataFrame, schemas: Mapping[str, Schema] = REPLY) -> DataFrame:
+    """The rows of ``format_calls`` for plain turns."""
+    return format_calls(*turns_as_calls(conversations), schemas)
 
 
 #: The same rows in DuckDB.

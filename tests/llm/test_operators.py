@@ -421,6 +421,24 @@ def test_chat_levels(spark):
     assert {r.node: r.level for r in chat.levels(nodes, edges).collect()} == {"a": 0, "b": 1, "c": 2, "d": 0, "x": -1, "y": -1}
 
 
+def test_chat_orders_calls_by_what_they_need(spark):
+    """Calls that name other calls get their levels, and long runs of them are no cycle."""
+    arguments = {"chars": "1", "prompt": "x"}
+    given = [(1, 0, "a", []), (1, 1, "b", ["a"]), (1, 2, "c", ["b", "a", "zz"]), (1, 3, "d", ["e"]), (1, 4, "e", ["d"]), (1, 5, "a", ["c"]), (2, 0, "a", None), (None, 0, "a", []), (None, 1, "b", ["a"])]
+    calls = spark.createDataFrame([(v, t, i, "reply", arguments, n) for v, t, i, n in given], "conv_id long, turn long, call_id string, name string, arguments map<string,string>, needs array<string>")
+    results = spark.createDataFrame([(1, 6, "c", "ok"), (1, 7, "d", "never"), (1, 8, "q", "orphan")], "conv_id long, turn long, call_id string, content string")
+    got = {(r.conv_id, r.turn): r for r in chat.format_calls(calls, results).collect()}
+    want = {(1, 0): 0, (1, 1): 1, (1, 2): 2, (1, 3): -1, (1, 4): -1, (1, 5): 3, (2, 0): 0, (None, 0): 0, (None, 1): 1, (1, 6): 3, (1, 7): -1, (1, 8): 0}
+    assert {k: r.level for k, r in got.items()} == want
+    assert got[1, 0].json == '{"arguments":{"chars":1,"prompt":"x"},"id":"a","name":"reply","type":"call"}'
+
+    n = 1100
+    edges = [(str(i + 1), str(i)) for i in range(n)] + [("end", str(n)), ("end", "7"), ("x", "y"), ("y", "x"), ("z", "x")]
+    nodes = sorted({v for e in edges for v in e})
+    level = {r.node: r.level for r in chat.levels(spark.createDataFrame([(v,) for v in nodes], "node string"), spark.createDataFrame(edges, "node string, needs string")).collect()}
+    assert level == {**{str(i): i for i in range(n + 1)}, "end": n + 1, "x": -1, "y": -1, "z": -1}
+
+
 def test_pipeline(spark, data):
     import corpus_pipeline
 
