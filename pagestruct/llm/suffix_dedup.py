@@ -1,54 +1,84 @@
-"""Removal of long byte strings that occur more than once in a corpus.
+"""Removal of long byte strings that occur more than once in a corpus, and a count of repeated passages.
 
 A byte goes if a string of ``LENGTH`` bytes that covers it also starts anywhere else.
-Suffix order of a corpus is found bucket by bucket:
-
-1. Each window of LENGTH bytes names its anchor, the least hashed gram inside it (the
-   last of equal ones). Equal windows name equal anchors at equal places, so all
-   occurrences of a window meet in the bucket of its anchor's gram, aligned.
-2. A run of windows with one anchor is a context. Contexts equal as a whole are
-   repeated as a whole and stand for each other; a bucket with one distinct context is
-   done without its bytes.
-3. In the other buckets the collection's Burrows-Wheeler columns and common prefixes
-   are built column-wise over the distinct contexts: each round, from the right,
-   inserts one symbol per document, a stable sort by symbol gives the next column's
-   suffix order, and the ends of the common prefixes of neighbours are carried along.
-   Neighbours share the longest prefixes, so a window is repeated exactly if a
-   neighbour agrees for LENGTH bytes. The columns are cut from Spark's sorted shuffle
-   files, read once in sequence; a task holds one batch of buckets.
-4. Buckets over ``MOST`` distinct contexts are split by halving their windows' range
-   and extending the key by the bytes all windows of a half share, until they fit or
-   one window is left, whose equal copies collapse.
-
-Repeats inside one text are found on the spot; only the first of equal windows still
-names an anchor, so periodic texts do not flood a bucket.
+Beside it, passages of ``PASSAGE`` words or more that occur more than once are counted by
+the same construction over words; they are shorter than LENGTH bytes as often as not.
+
+1. Each window of LENGTH units (bytes or words) names its anchor, the least hashed gram
+   inside it (the last of equal ones). Equal windows name equal anchors at equal places,
+   so all occurrences of a window meet in the bucket of its anchor's gram, aligned.
+2. A run of windows with one anchor is a context. Contexts with one fingerprint form a
+   class; two members of each class, and one of a class with a single member in a bucket
+   of several, are the documents of the construction. The others of a class follow them.
+3. Documents are dealt into splits of whole buckets and turned into column files: one
+   record per place, holding the symbol of every document that reaches there, sorted by
+   falling place on the cluster's disks.
+4. The rounds read a split's column files once, in sequence. Each inserts one symbol per
+   document, from the right: the symbols in the order of the suffixes they precede are
+   the next column of the collection's Burrows-Wheeler transform, a stable sort by symbol
+   gives the new suffix order, and the ends of the common prefixes of neighbours are
+   carried along. Neighbours share the longest prefixes, so a window is repeated exactly
+   if a neighbour agrees for LENGTH units. Memory is a few numbers per document, whatever
+   the documents' length.
+5. Buckets over ``MOST`` documents are split by halving their windows' range and
+   extending the key by the units all windows of a half share, until they fit or one
+   window is left, whose equal copies collapse.
+
+One transform of a whole corpus would take as many passes over all of it as its longest
+text has bytes; a transform per split takes at most three times LENGTH rounds.
+
+Repeats inside one text are found on the spot and compared unit by unit; only the first
+of equal windows still names an anchor, so periodic texts do not flood a bucket. Words
+are maximal runs of non-white-space bytes and stand as 32 bits of their hash in columns.
 
 Defined cases: null counts as empty; texts shorter than LENGTH lose nothing; equal
 texts of at least LENGTH bytes lose everything; rows are handled by their text, so
 doc_ids may be null or repeated; texts of any length are read in overlapping pieces;
-an empty table gives an empty result.
+only the two named columns are read, so others may have any name; an empty table gives
+an empty result.
 """
 
 from __future__ import annotations
 
 import hashlib
 from collections.abc import Iterator
+from dataclasses import dataclass
 from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from ._common import materialise, shuffle_width
+from ._common import materialise, release, shuffle_width
 
 LENGTH = 400
 GRAM = 100
+PASSAGE = 51  # words: passages of more than fifty
 PIECE = 1 << 20  # windows handled at once
 MOST = 20_000
 BATCH = 4096
+HEADER = (1 << 31) - 1  # the place of a split's header, before all columns
+
+
+@dataclass(frozen=True)
+class Unit:
+    """What texts are sequences of, the least length of a repeat in it, and the symbols' type in columns."""
+
+    name: str
+    length: int
+    gram: int
+    symbol: str
+
+    @property
+    def width(self) -> int:
+        return np.dtype(self.symbol).itemsize
+
+
+BYTES = Unit("bytes", LENGTH, GRAM, "<u1")
+WORDS = Unit("words", PASSAGE, 13, "<u4")
 _U = np.uint64
 _PLACE = _U((1 << 21) - 1)
 
@@ -70,19 +100,39 @@ def _powers(n: int, base: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
 
 
 class _Rolling:
-    """Hashes of all grams of a byte string, for any gram length."""
+    """Hashes of all grams of a sequence of numbers, for any gram length."""
 
-    def __init__(self, raw: np.ndarray, base: int):
-        size = max(4096, 1 << int(len(raw)).bit_length())
+    def __init__(self, numbers: np.ndarray, base: int):
+        size = max(4096, 1 << int(len(numbers)).bit_length())
         table, up, self.down = _powers(size, base)
-        self.sums = np.zeros(len(raw) + 1, _U)
-        np.cumsum(table[raw] * up[: len(raw)], out=self.sums[1:])
+        drawn = table[numbers] if numbers.dtype == np.uint8 else _mix(numbers * _U(base))
+        self.sums = np.zeros(len(numbers) + 1, _U)
+        np.cumsum(drawn * up[: len(numbers)], out=self.sums[1:])
 
     def grams(self, k: int) -> np.ndarray:
         d = self.sums[k:] - self.sums[:-k]
         return _mix(d * self.down[: len(d)])
 
 
+class _WordHash(dict):
+    def __missing__(self, word: bytes) -> int:
+        if len(self) > 1_000_000:
+            self.clear()
+        h = self[word] = xxhash.xxh3_64_intdigest(word)
+        return h
+
+
+_WORDS = _WordHash()
+
+
+def sequence(raw: bytes, unit: Unit) -> np.ndarray:
+    """The text as numbers: its bytes, or 64-bit hashes of its words."""
+    if unit.name == "bytes":
+        return np.frombuffer(raw, np.uint8)
+    words = raw.split()
+    return np.fromiter(map(_WORDS.__getitem__, words), np.uint64, len(words))
+
+
 def _sliding_min(x: np.ndarray, w: int) -> np.ndarray:
     """Minimum of each w consecutive values, from running minima of blocks in both directions."""
     n = len(x)
@@ -101,12 +151,28 @@ def _runs(flags: np.ndarray) -> list[tuple[int, int]]:
     return list(zip(np.flatnonzero(edge == 1).tolist(), (np.flatnonzero(edge == -1) - 1).tolist()))
 
 
-def contexts(raw: bytes, length: int = LENGTH, gram: int = GRAM) -> tuple[list[tuple[int, int, int, int]], list[tuple[int, int]]]:
+def _equal_to_first(part: np.ndarray, lead: np.ndarray, again: np.ndarray, length: int) -> np.ndarray:
+    """``again`` less windows that differ from their first one; stretches at one distance are compared at once."""
+    at = np.flatnonzero(again)
+    back = at - lead[at]
+    cut = np.flatnonzero((np.diff(at) != 1) | (np.diff(back) != 0)) + 1
+    for run in np.split(at, cut):
+        if not len(run):
+            continue
+        u, v = int(run[0]), int(run[-1])
+        w = int(lead[u])
+        if not np.array_equal(part[u : v + length], part[w : w + v - u + length]):
+            for i in run:
+                again[i] = np.array_equal(part[i : i + length], part[lead[i] : lead[i] + length])
+    return again
+
+
+def contexts(raw: bytes | np.ndarray, length: int = LENGTH, gram: int = GRAM) -> tuple[list[tuple[int, int, int, int]], list[tuple[int, int]]]:
     """(bucket key, anchor, first window, last window) of each context, and ranges of windows repeated inside the text."""
     out: list[tuple[int, int, int, int]] = []
     known: list[tuple[int, int]] = []
-    total = len(raw) - length + 1
-    data = np.frombuffer(raw, np.uint8)
+    data = np.frombuffer(raw, np.uint8) if isinstance(raw, bytes) else raw
+    total = len(data) - length + 1
     for at in range(0, max(total, 0), PIECE):
         part = data[at : at + PIECE + length - 1]
         n = len(part) - length + 1
@@ -120,11 +186,11 @@ def contexts(raw: bytes, length: int = LENGTH, gram: int = GRAM) -> tuple[list[t
         keep = np.ones(len(first), bool)
         if len(np.unique(grams[anchor])) < len(anchor):
             # the same gram twice: look for equal windows here, and let only the first of them name an anchor
-            a, b = roll.grams(length), _Rolling(part, 0xD1342543DE82EF95).grams(length)
-            _, lead, inverse = np.unique(a, return_index=True, return_inverse=True)
-            again = (lead[inverse] != np.arange(n)) & (b == b[lead[inverse]])
+            _, lead, inverse = np.unique(roll.grams(length), return_index=True, return_inverse=True)
+            lead = lead[inverse]
+            again = _equal_to_first(part, lead, lead != np.arange(n), length)
             twice = again.copy()
-            twice[lead[inverse[again]]] = True
+            twice[lead[again]] = True
             known += [(u + at, v + at) for u, v in _runs(twice)]
             fresh = np.concatenate([[0], np.cumsum(~again)])
             keep = fresh[last + 1] > fresh[first]
@@ -134,29 +200,37 @@ def contexts(raw: bytes, length: int = LENGTH, gram: int = GRAM) -> tuple[list[t
     return out, known
 
 
-def repeated_windows(group: np.ndarray, start: np.ndarray, texts: list[bytes], length: int = LENGTH) -> list[np.ndarray]:
-    """For each context, which of its windows another context of its group has at the same place.
+class Rounds:
+    """Burrows-Wheeler transform and common prefixes of a collection, one symbol per document and round, from the right.
 
-    ``start`` is the place of a context's first byte relative to the anchor. Rounds go
-    over the places from right to left; ``order`` is the suffix order of the column and
-    ``ends`` the place up to which each suffix agrees with the one before it.
+    ``start`` is the place of a document's first symbol, ``size`` its length; documents of
+    different groups never agree. After the round of place c, ``order`` lists documents by
+    their suffixes from c on, ``ends`` says up to which place each agrees with the one
+    before it, and ``transform`` holds the symbols inserted, in the order they were
+    inserted in: the column of the transform over the suffixes from c + 1 on.
     """
-    m = len(texts)
-    size = np.array([len(t) for t in texts])
-    left, right = int(start.min()), int((start + size).max())
-    columns = np.zeros((right - left, m), np.int16)  # one sequential column per place; 0 where a text has no byte
-    for i, t in enumerate(texts):
-        columns[start[i] - left : start[i] - left + len(t), i] = np.frombuffer(t, np.uint8).astype(np.int16) + 1
-    last_start = start + size - length
-    found = np.zeros((int(last_start.max()) - left + 1, m), bool)
-    block = group.astype(np.int64) * 257
-    order = np.arange(m)
-    ends = np.full(m + 1, right)
-    for c in range(right - 1, left - 1, -1):
-        symbol = columns[c - left][order]
-        key = block[order] + symbol
-        rising = np.diff(key) >= 0
-        if rising.all():
+
+    def __init__(self, group: np.ndarray, start: np.ndarray, size: np.ndarray, symbols: int):
+        m = len(group)
+        self.start, self.stop = start, start + size
+        self.block = group.astype(np.int64) * (symbols + 1)
+        self.right = int(self.stop.max())
+        self.order = np.arange(m)
+        self.ends = np.full(m + 1, self.right)
+        self.transform = np.zeros(m, np.int64)
+
+    def reach(self, c: int) -> np.ndarray:
+        """Documents with a symbol at place c, in the order their symbols stand in a column file."""
+        return np.flatnonzero((self.start <= c) & (c < self.stop))
+
+    def insert(self, c: int, column: np.ndarray) -> None:
+        m = len(self.order)
+        full = np.zeros(m, np.int64)  # 0 where a document has no symbol
+        full[self.reach(c)] = column.astype(np.int64) + 1
+        symbol = self.transform = full[self.order]
+        key = self.block[self.order] + symbol
+        ends = self.ends
+        if (np.diff(key) >= 0).all():
             same = np.concatenate([[False], key[1:] == key[:-1]]) & (symbol > 0)
             ends[:m] = np.where(same, ends[:m], c)
         else:
@@ -171,21 +245,60 @@ def repeated_windows(group: np.ndarray, start: np.ndarray, texts: list[bytes], l
             if not short.all():
                 pairs = np.stack([low[~short], high[~short]], axis=1).ravel()
                 new[j[~short]] = np.minimum.reduceat(ends, pairs)[::2]
-            order = order[perm]
+            self.order = self.order[perm]
             ends[:m] = new
-        ends[m] = right
-        if c - left < len(found):
-            agree = ends[:m] - c >= length
-            agree[:-1] |= agree[1:]
-            found[c - left, order[agree]] = True
-    return [found[start[i] - left : last_start[i] - left + 1, i] for i in range(m)]
+        ends[m] = self.right
+
+    def shared(self, c: int, length: int) -> np.ndarray:
+        """Which documents share the ``length`` symbols from place c on with another of their group."""
+        m = len(self.order)
+        agree = self.ends[:m] - c >= length
+        agree[:-1] |= agree[1:]
+        out = np.zeros(m, bool)
+        out[self.order[agree]] = True
+        return out
+
+
+class _Decided:
+    """Rounds over the column files of one split; gives ranges of repeated windows as they close."""
+
+    def __init__(self, header: bytes, unit: Unit):
+        self.book = np.frombuffer(header, np.int64).reshape(-1, 6)  # group, start, size, key, f1, f2
+        group, start, size = self.book[:, :3].T
+        self.unit, self.rounds = unit, Rounds(group, start, size, 1 << 8 * unit.width)
+        self.open, self.last = np.zeros(len(group), bool), np.zeros(len(group), np.int64)
+        self.place = self.rounds.right
+        self.found: list[np.ndarray] = []
+
+    def _close(self, which: np.ndarray, c: int) -> None:
+        i = np.flatnonzero(which)
+        if len(i):
+            self.found.append(np.column_stack([self.book[i, 3:], np.full(len(i), c), self.last[i]]))
+
+    def column(self, c: int, raw: bytes) -> None:
+        self.rounds.insert(c, np.frombuffer(raw, self.unit.symbol))
+        now = self.rounds.shared(c, self.unit.length)
+        self._close(self.open & ~now, c + 1)
+        self.last[now & ~self.open] = c
+        self.open, self.place = now, c
+
+    def finish(self) -> np.ndarray:
+        self._close(self.open, self.place)
+        self.open = np.zeros_like(self.open)
+        return np.concatenate(self.found) if self.found else np.empty((0, 5), np.int64)
 
 
-_IDS = ("h1 long", "h2 long")
+_AT = ("h1", "h2", "at", "lo", "hi")
+_RANGE = ["key", "f1", "f2", "s", "e"]
 
 
-def _emit_contexts(texts: DataFrame) -> DataFrame:
-    """h1, h2, key, f1, f2, at, lo, hi: contexts with a fingerprint of their bytes; key is null for repeats found inside a text."""
+def _longs(names: list[str] | tuple[str, ...]) -> str:
+    return ", ".join(f"{n} long" for n in names)
+
+
+def _emit_contexts(texts: DataFrame, unit: Unit) -> DataFrame:
+    """h1, h2, key, f1, f2, at, lo, hi: contexts with a fingerprint of their units; key is null for repeats found inside a text."""
+    names = ["h1", "h2", "key", "f1", "f2", "at", "lo", "hi"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         seen: set[tuple[int, int]] = set()
@@ -197,71 +310,108 @@ def _emit_contexts(texts: DataFrame) -> DataFrame:
                 if len(seen) > 500_000:
                     seen.clear()
                 seen.add((h1, h2))
-                raw = t.as_py().encode("utf-8")
-                found, known = contexts(raw)
+                data = sequence(t.as_py().encode("utf-8"), unit)
+                found, known = contexts(data, unit.length, unit.gram)
                 for key, at, lo, hi in found:
-                    f = xxhash.xxh3_128_intdigest(raw[lo : hi + LENGTH], at - lo)
+                    f = xxhash.xxh3_128_intdigest(data[lo : hi + unit.length].data, at - lo)
                     rows.append((h1, h2, key, (f >> 64) - (1 << 63), (f & ((1 << 64) - 1)) - (1 << 63), at, lo, hi))
                 rows += [(h1, h2, None, 0, 0, 0, lo, hi) for lo, hi in known]
             if rows:
-                yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in zip(*rows)], ["h1", "h2", "key", "f1", "f2", "at", "lo", "hi"])
+                yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in zip(*rows)], names)
 
-    return texts.mapInArrow(run, ", ".join([*_IDS, "key long, f1 long, f2 long, at long, lo long, hi long"]))
+    return texts.mapInArrow(run, _longs(names))
 
 
-def _cut_contexts(texts: DataFrame, wanted: DataFrame) -> DataFrame:
-    """key, f1, f2, a, ctx: the bytes of the wanted contexts; ``a`` is their start relative to the anchor."""
-    lists = wanted.groupBy("h1", "h2").agg(F.collect_list(F.struct("key", "f1", "f2", "at", "lo", "hi")).alias("wanted"))
-    joined = texts.join(lists, ["h1", "h2"]).select("text", "wanted")
+def _documents(emitted: DataFrame) -> DataFrame:
+    """h1, h2, at, lo, hi, key, f1, f2, o: one or two members of each class that may hold a repeat.
+
+    Classes are counted by partial aggregates before anything is shuffled, and joined back
+    without an aggregate behind the join, so neither a common context nor a common gram
+    has to be seen whole by one task.
+    """
+    me = F.struct(*_AT)
+    classes = materialise(emitted.where("key is not null").groupBy("key", "f1", "f2").agg(F.min(me).alias("head"), F.max(me).alias("tail")), "suffix-classes")
+    mixed = classes.groupBy("key").agg(F.min(F.struct("f1", "f2")).alias("u"), F.max(F.struct("f1", "f2")).alias("v")).where("u <> v").select("key", F.lit(True).alias("mixed"))
+    several = F.col("head") != F.col("tail")
+    members = F.when(several, F.array(F.struct(F.lit(0).alias("o"), "head.*"), F.struct(F.lit(1).alias("o"), "tail.*"))).otherwise(F.array(F.struct(F.lit(0).alias("o"), "head.*")))
+    out = materialise(classes.join(mixed, "key", "left").where(several | F.col("mixed")).select("key", "f1", "f2", F.inline(members)), "suffix-documents")
+    release(classes)
+    return out
+
+
+def _cut_contexts(texts: DataFrame, wanted: DataFrame, unit: Unit) -> DataFrame:
+    """key, f1, f2, o, a, ctx: the symbols of the wanted contexts; ``a`` is their start relative to the anchor."""
+    fields = ("key", "f1", "f2", "o", "at", "lo", "hi")
+    lists = wanted.groupBy("h1", "h2").agg(F.collect_list(F.struct(*fields)).alias("wanted"))
+    joined = texts.join(lists, ["h1", "h2"]).select("h1", "h2", "text", "wanted")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        done = None
         for batch in batches:
-            for t, wanted in zip(batch.column(0), batch.column(1)):
-                raw, w = t.as_py().encode("utf-8"), wanted.as_py()
+            for h1, h2, t, wanted in zip(*batch.columns):
+                if (h1, h2) == done:  # a copy of the text just cut
+                    continue
+                done = (h1, h2)
+                data = sequence(t.as_py().encode("utf-8"), unit).astype(unit.symbol)
+                w = wanted.as_py()
                 yield pa.RecordBatch.from_arrays(
-                    [*[pa.array([x[k] for x in w], pa.int64()) for k in ("key", "f1", "f2")], pa.array([x["lo"] - x["at"] for x in w], pa.int32()), pa.array([raw[x["lo"] : x["hi"] + LENGTH] for x in w], pa.binary())],
-                    ["key", "f1", "f2", "a", "ctx"],
+                    [*[pa.array([x[k] for x in w], pa.int64()) for k in ("key", "f1", "f2")], pa.array([x["o"] for x in w], pa.int32()), pa.array([x["lo"] - x["at"] for x in w], pa.int32()), pa.array([data[x["lo"] : x["hi"] + unit.length].tobytes() for x in w], pa.binary())],
+                    ["key", "f1", "f2", "o", "a", "ctx"],
                 )
 
-    return joined.mapInArrow(run, "key long, f1 long, f2 long, a int, ctx binary")
+    return joined.mapInArrow(run, "key long, f1 long, f2 long, o int, a int, ctx binary")
 
 
-def _split_large(cut: DataFrame) -> tuple[DataFrame, DataFrame | None]:
-    """Rows (bucket, key, f1, f2, a, ctx) of buckets of at most MOST rows, and of larger ones down at one window."""
+def _split_large(cut: DataFrame, unit: Unit) -> tuple[DataFrame, DataFrame | None]:
+    """Rows (bucket, key, f1, f2, o, a, ctx) of buckets of at most MOST rows, and of larger ones down at one window."""
     now = cut.withColumn("bucket", F.col("key"))
-    cell, first = 512, GRAM - LENGTH  # cells of window starts, aligned at the first possible start; halves stay aligned
+    first = unit.gram - unit.length  # first possible window start
+    cell = 1 << (-first).bit_length()  # cells of window starts, aligned there; halves stay aligned
     fitting = None
+    symbols = lambda a, n: F.expr(f"substring(ctx, {unit.width} * ({a}) + 1, {unit.width} * ({n}))")
     while True:
         large = materialise(now.groupBy("bucket").count().where(F.col("count") > MOST).select("bucket"), "suffix-large")
         if large.isEmpty():
             return (now if fitting is None else fitting.unionByName(now)), None
         if cell == 1:
-            return fitting, now
+            return fitting if fitting is not None else now.where("false"), now
         fits = now.join(large, "bucket", "left_anti")
         fitting = fits if fitting is None else fitting.unionByName(fits)
         half = cell // 2
         base = F.floor((F.col("a") - first) / cell).cast("int") * cell + first  # first place of the present cell
-        b = F.col("a") + F.octet_length("ctx") - LENGTH
+        b = F.col("a") + F.octet_length("ctx") / unit.width - unit.length
         halves = F.explode(F.array(F.struct(base.alias("c0"), (base + half - 1).alias("c1")), F.struct((base + half).alias("c0"), (base + cell - 1).alias("c1"))))
-        parts = now.join(large, "bucket", "left_semi").withColumn("h", halves).withColumn("lo", F.greatest("a", "h.c0")).withColumn("hi", F.least(b, F.col("h.c1"))).where("lo <= hi")
-        # every window of a half covers the bytes from its last start to its first end
-        core = F.expr(f"substring(ctx, h.c1 - a + 1, h.c0 + {LENGTH} - h.c1)")
-        parts = parts.select(F.xxhash64("bucket", "h.c0", core).alias("bucket"), "key", "f1", "f2", F.col("lo").cast("int").alias("a"), F.expr(f"substring(ctx, lo - a + 1, hi - lo + {LENGTH})").alias("ctx"))
+        parts = now.join(large, "bucket", "left_semi").withColumn("h", halves).withColumn("lo", F.greatest("a", "h.c0")).withColumn("hi", F.least(b.cast("int"), F.col("h.c1"))).where("lo <= hi")
+        # every window of a half covers the units from its last start to its first end
+        core = symbols("h.c1 - a", f"h.c0 + {unit.length} - h.c1")
+        parts = parts.select(F.xxhash64("bucket", "h.c0", core).alias("bucket"), "key", "f1", "f2", "o", F.col("lo").cast("int").alias("a"), symbols("lo - a", f"hi - lo + {unit.length}").alias("ctx"))
         cell = half
         now = materialise(parts, "suffix-halves")
 
 
-def _compare(cut: DataFrame) -> DataFrame:
-    """key, f1, f2, s, e: ranges of windows, relative to the anchor, that another context of the bucket has too."""
+def _column_files(cut: DataFrame, unit: Unit) -> DataFrame:
+    """split, place, data: a header for each split of whole buckets, then its columns by falling place, on the cluster's disks."""
     width = shuffle_width(cut.sparkSession)
     dealt = cut.repartition(width, "bucket").sortWithinPartitions("bucket")
+    names = ["split", "place", "data"]
 
-    def rounds(rows: list[tuple]) -> Iterator[pa.RecordBatch]:
+    def split(rows: list[tuple]) -> Iterator[pa.RecordBatch]:
         group = np.unique(np.array([r[0] for r in rows]), return_inverse=True)[1]
-        flags = repeated_windows(group, np.array([r[4] for r in rows]), [r[5] for r in rows])
-        out = [(r[1], r[2], r[3], u + r[4], v + r[4]) for r, f in zip(rows, flags) if f.any() for u, v in _runs(f)]
-        if out:
-            yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in zip(*out)], ["key", "f1", "f2", "s", "e"])
+        start = np.array([r[5] for r in rows], np.int64)
+        texts = [np.frombuffer(r[6], unit.symbol) for r in rows]
+        size = np.array([len(t) for t in texts], np.int64)
+        header = np.column_stack([group, start, size, *[[r[k] for r in rows] for k in (1, 2, 3)]]).astype(np.int64)
+        left, right = int(start.min()), int((start + size).max())
+        places = np.zeros((right - left, len(rows)), unit.symbol)
+        for i, t in enumerate(texts):
+            places[start[i] - left : start[i] - left + len(t), i] = t
+        at, data = [HEADER], [header.tobytes()]
+        for c in range(right - 1, left - 1, -1):
+            at.append(c)
+            data.append(places[c - left][(start <= c) & (c < start + size)].tobytes())
+            if len(at) == 64 or c == left:
+                yield pa.RecordBatch.from_arrays([pa.array([rows[0][0]] * len(at), pa.int64()), pa.array(at, pa.int32()), pa.array(data, pa.binary())], names)
+                at, data = [], []
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         ready: list[tuple] = []
@@ -274,51 +424,68 @@ def _compare(cut: DataFrame) -> DataFrame:
                         ready += bucket
                     bucket, have = [], set()
                     if len(ready) >= BATCH:
-                        yield from rounds(ready)
+                        yield from split(ready)
                         ready = []
-                if row[1:5] not in have:  # one row of each distinct context
-                    have.add(row[1:5])
+                if row[1:6] not in have:  # copies of a text bring the same member along
+                    have.add(row[1:6])
                     bucket.append(row)
         if len(bucket) > 1:
             ready += bucket
         if ready:
-            yield from rounds(ready)
+            yield from split(ready)
+
+    files = dealt.select("bucket", "key", "f1", "f2", "o", "a", "ctx").mapInArrow(run, "split long, place int, data binary")
+    return files.repartition(width, "split").sortWithinPartitions("split", F.desc("place"))
+
 
-    return dealt.select("bucket", "key", "f1", "f2", "a", "ctx").mapInArrow(run, "key long, f1 long, f2 long, s long, e long")
+def _compare(cut: DataFrame, unit: Unit) -> DataFrame:
+    """key, f1, f2, s, e: ranges of windows, relative to the anchor, that another document of the bucket has too."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        now: _Decided | None = None
+
+        def result() -> Iterator[pa.RecordBatch]:
+            if now is not None and len(out := now.finish()):
+                yield pa.RecordBatch.from_arrays([pa.array(c) for c in out.T.copy()], _RANGE)
+
+        for batch in batches:
+            for place, data in zip(batch.column(0).to_pylist(), batch.column(1)):
+                if place == HEADER:
+                    yield from result()
+                    now = _Decided(data.as_py(), unit)
+                else:
+                    now.column(place, data.as_py())
+        yield from result()
+
+    return _column_files(cut, unit).select("place", "data").mapInArrow(run, _longs(_RANGE))
 
 
 def _single_windows(cut: DataFrame) -> DataFrame:
     """The same for buckets still over MOST rows at one window: all whose window is another's too."""
-    me = F.struct("key", "f1", "f2")
+    me = F.struct("key", "f1", "f2", "o")
     shared = cut.groupBy("bucket", "ctx").agg(F.min(me).alias("k"), F.max(me).alias("l")).where("k <> l").select("bucket", "ctx")
     return cut.join(shared, ["bucket", "ctx"], "left_semi").select("key", "f1", "f2", F.col("a").cast("long").alias("s"), F.col("a").cast("long").alias("e"))
 
 
-def repeated_ranges(texts: DataFrame) -> DataFrame:
-    """h1, h2, ranges: first and last starts of repeated windows of each text. ``texts`` has h1, h2, text."""
-    long = texts.where(F.octet_length("text") >= LENGTH)
-    by_key, by_context, f = Window.partitionBy("key"), Window.partitionBy("key", "f1", "f2"), F.struct("f1", "f2")
-    emitted = materialise(_emit_contexts(long), "suffix-contexts")
-    met = (
-        emitted.where("key is not null")
-        .withColumn("least", F.min(f).over(by_key))
-        .withColumn("most", F.max(f).over(by_key))
-        .withColumn("times", F.count(F.lit(1)).over(by_context))
-        .withColumn("head", F.min(F.struct("h1", "h2", "at", "lo")).over(by_context))
-        .withColumn("mixed", F.col("least") != F.col("most"))
-        .where("mixed or times > 1")
-    )
-    marks = materialise(met.select(*emitted.columns, "times", "mixed", (F.struct("h1", "h2", "at", "lo") == F.col("head")).alias("speaks")), "suffix-marks")
-    cut = materialise(_cut_contexts(long, marks.where("mixed and speaks")), "suffix-bytes")
-    fits, single = _split_large(cut)
-    found = _compare(fits) if single is None else _compare(fits).unionByName(_single_windows(single))
+def repeated_ranges(texts: DataFrame, unit: Unit = BYTES) -> DataFrame:
+    """h1, h2, s, e: ranges of starts of repeated windows of each distinct text. ``texts`` has h1, h2, text.
+
+    A text met on several rows is repeated as a whole; that is left to the caller, who counts rows.
+    """
+    long = texts.where(F.octet_length("text") >= (unit.length if unit.name == "bytes" else 2 * unit.length - 1))
+    emitted = materialise(_emit_contexts(long, unit), f"suffix-contexts-{unit.name}")
+    wanted = _documents(emitted)
+    cut = materialise(_cut_contexts(long, wanted, unit), "suffix-symbols")
+    release(wanted)
+    fits, single = _split_large(cut, unit)
+    found = _compare(fits, unit) if single is None else _compare(fits, unit).unionByName(_single_windows(single))
     ranges = materialise(found.distinct(), "suffix-ranges")
-    partly = marks.where("mixed and times = 1").select("h1", "h2", "key", "f1", "f2", "at").join(ranges, ["key", "f1", "f2"]).select("h1", "h2", (F.col("at") + F.col("s")).alias("s"), (F.col("at") + F.col("e")).alias("e"))
-    wholly = marks.where("times > 1").select("h1", "h2", F.col("lo").alias("s"), F.col("hi").alias("e"))
+    release(cut)
+    across = emitted.where("key is not null").select("h1", "h2", "key", "f1", "f2", "at").join(ranges, ["key", "f1", "f2"]).select("h1", "h2", (F.col("at") + F.col("s")).alias("s"), (F.col("at") + F.col("e")).alias("e"))
     inside = emitted.where("key is null").select("h1", "h2", F.col("lo").alias("s"), F.col("hi").alias("e"))
-    copies = long.groupBy("h1", "h2").agg(F.count(F.lit(1)).alias("k"), F.max(F.octet_length("text")).alias("n")).where("k > 1").select("h1", "h2", F.lit(0).cast("long").alias("s"), (F.col("n") - LENGTH).cast("long").alias("e"))
-    every = partly.unionByName(wholly).unionByName(inside).unionByName(copies)
-    return every.groupBy("h1", "h2").agg(F.collect_list(F.struct("s", "e")).alias("ranges"))
+    out = materialise(across.unionByName(inside), f"suffix-repeats-{unit.name}")
+    release(emitted, ranges)
+    return out
 
 
 def covered(n: int, ranges: list[tuple[int, int]], length: int = LENGTH) -> list[tuple[int, int]]:
@@ -334,27 +501,42 @@ def covered(n: int, ranges: list[tuple[int, int]], length: int = LENGTH) -> list
 
 
 def dedup(df: DataFrame, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
-    """doc_id, n_bytes, n_removed, n_spans, kept_sha256, kept (the remaining bytes) of every row."""
+    """doc_id, n_bytes, n_removed, n_spans, kept_sha256, n_passages, kept (the remaining bytes) of every row.
+
+    ``n_passages``: stretches of words covered by passages of ``PASSAGE`` words that occur elsewhere too.
+    """
     t = F.coalesce(F.col(text).cast("string"), F.lit(""))
     rows = df.select(F.col(doc_id).alias("doc_id"), t.alias("text")).withColumn("h1", F.xxhash64("text")).withColumn("h2", F.xxhash64("text", F.lit(7)))
-    ranges = materialise(repeated_ranges(rows.select("h1", "h2", "text")), "suffix-removed")
-    joined = rows.join(ranges, ["h1", "h2"], "left").select("doc_id", "text", "ranges")
+    texts = rows.select("h1", "h2", "text")
+    copies = texts.groupBy("h1", "h2").agg(F.count(F.lit(1)).alias("k")).where("k > 1").select("h1", "h2", F.lit(None).cast("array<struct<s:bigint,e:bigint>>").alias("ranges"), F.lit(None).cast("array<struct<s:bigint,e:bigint>>").alias("passages"), F.lit(True).alias("copied"))
+    of = lambda unit, name, other: repeated_ranges(texts, unit).groupBy("h1", "h2").agg(F.collect_list(F.struct("s", "e")).alias(name)).select("h1", "h2", F.col(name), F.lit(None).cast("array<struct<s:bigint,e:bigint>>").alias(other), F.lit(False).alias("copied"))
+    every = of(BYTES, "ranges", "passages").unionByName(of(WORDS, "passages", "ranges")).unionByName(copies)
+    known = every.groupBy("h1", "h2").agg(F.first("ranges", True).alias("ranges"), F.first("passages", True).alias("passages"), F.bool_or("copied").alias("copied"))
+    joined = rows.join(materialise(known, "suffix-removed"), ["h1", "h2"], "left").select("doc_id", "text", "ranges", "passages", "copied")
+    pairs = lambda r: [(x["s"], x["e"]) for x in r.as_py()] if r.is_valid else []
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             out: list[tuple] = []
-            for t, r in zip(batch.column(1), batch.column(2)):
+            for t, r, p, copied in zip(*batch.columns[1:]):
                 raw = t.as_py().encode("utf-8")
-                spans = covered(len(raw), [(x["s"], x["e"]) for x in r.as_py()]) if r.is_valid else []
+                n = len(raw)
+                if copied.as_py():
+                    spans = [(0, n)] if n >= LENGTH else []
+                    passages = int(len(raw.split()) >= PASSAGE)
+                else:
+                    spans = covered(n, pairs(r))
+                    passages = len(covered(n, pairs(p), PASSAGE))
                 kept, at = [], 0
                 for s, e in spans:
                     kept.append(raw[at:s])
                     at = e
                 rest = b"".join([*kept, raw[at:]]) if spans else raw
-                out.append((len(raw), len(raw) - len(rest), len(spans), hashlib.sha256(rest).hexdigest(), rest))
-            cols = list(zip(*out)) if out else [[]] * 5
-            kinds = [pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.binary()]
-            yield pa.RecordBatch.from_arrays([batch.column(0), *[pa.array(c, k) for c, k in zip(cols, kinds)]], ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "kept"])
+                out.append((n, n - len(rest), len(spans), hashlib.sha256(rest).hexdigest(), passages, rest))
+            cols = list(zip(*out)) if out else [[]] * 6
+            kinds = [pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.int64(), pa.binary()]
+            yield pa.RecordBatch.from_arrays([batch.column(0), *[pa.array(c, k) for c, k in zip(cols, kinds)]], ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "n_passages", "kept"])
 
-    schema = T.StructType([rows.schema["doc_id"], *[T.StructField(n, T.LongType()) for n in ("n_bytes", "n_removed", "n_spans")], T.StructField("kept_sha256", T.StringType()), T.StructField("kept", T.BinaryType())])
+    longs = lambda *names: [T.StructField(n, T.LongType()) for n in names]
+    schema = T.StructType([rows.schema["doc_id"], *longs("n_bytes", "n_removed", "n_spans"), T.StructField("kept_sha256", T.StringType()), *longs("n_passages"), T.StructField("kept", T.BinaryType())])
     return joined.mapInArrow(run, schema)

@@ -102,14 +102,46 @@ def test_suffix_dedup_brute_force(spark):
         assert (got[d].n_bytes, got[d].n_removed, got[d].n_spans, got[d].kept_sha256) == (len(r), sum(gone), spans, hashlib.sha256(rest).hexdigest()), d
 
 
+    words = [[x for x in re.split(rb"[\x20\x09-\x0d]+", r) if x] for r in raws]
+    n = suffix_dedup.PASSAGE
+    where = collections.Counter(tuple(w[i : i + n]) for w in words for i in range(len(w) - n + 1))
+    for d, w in enumerate(words):
+        gone = bytearray(len(w))
+        for i in range(len(w) - n + 1):
+            if where[tuple(w[i : i + n])] > 1:
+                gone[i : i + n] = b"\1" * n
+        assert got[d].n_passages == len(re.findall(b"\1+", bytes(gone))), d
+
+
+def test_rounds_build_the_transform():
+    """Suffix order, transform and common prefixes of a small collection against sorting all its suffixes."""
+    rng = random.Random(8)
+    for _ in range(40):
+        docs = [bytes(rng.choice(b"ab") for _ in range(rng.randint(1, 12))) for _ in range(rng.randint(2, 9))]
+        start = np.array([rng.randint(-2, 2) for _ in docs])
+        group = np.array(sorted(rng.randrange(2) for _ in docs))
+        rounds = suffix_dedup.Rounds(group, start, np.array([len(d) for d in docs]), 256)
+        at = lambda i, c: docs[i][c - start[i]] + 1 if 0 <= c - start[i] < len(docs[i]) else 0
+        for c in range(rounds.right - 1, int(start.min()) - 1, -1):
+            before = rounds.order.tolist()
+            rounds.insert(c, np.array([at(i, c) - 1 for i in rounds.reach(c)]))
+            assert rounds.transform.tolist() == [at(i, c) for i in before]
+            suffix = lambda i: [at(i, k) for k in range(c, rounds.right)]
+            rank = [(group[i], suffix(i)) for i in rounds.order]
+            assert rank == sorted(rank)
+            for n in (1, 2, 4):
+                want = [any(j != i and group[i] == group[j] and suffix(i)[:n] == suffix(j)[:n] and len(suffix(i)) >= n and all(suffix(i)[:n]) for j in range(len(docs))) for i in range(len(docs))]
+                assert rounds.shared(c, n).tolist() == want
+
+
 def test_suffix_dedup_splits_large_buckets(spark, monkeypatch):
     rng = random.Random(6)
     block = lambda n: "".join(rng.choice("abcdefgh ") for _ in range(n))
     shared = block(450)
     texts = [block(rng.randint(0, 300)) + shared + block(rng.randint(0, 300)) for _ in range(25)] + [shared[:430] + block(400), block(400) + shared[20:]]
-    plain = {r.doc_id: r.kept_sha256 for r in suffix_dedup.dedup(frame(spark, texts)).collect()}
+    plain = {r.doc_id: (r.kept_sha256, r.n_passages) for r in suffix_dedup.dedup(frame(spark, texts)).collect()}
     monkeypatch.setattr(suffix_dedup, "MOST", 3)
-    assert {r.doc_id: r.kept_sha256 for r in suffix_dedup.dedup(frame(spark, texts)).collect()} == plain
+    assert {r.doc_id: (r.kept_sha256, r.n_passages) for r in suffix_dedup.dedup(frame(spark, texts)).collect()} == plain
 
 
 def test_contexts_cover_all_windows_across_pieces(monkeypatch):
