@@ -102,15 +102,14 @@ def test_suffix_dedup_brute_force(spark):
         assert (got[d].n_bytes, got[d].n_removed, got[d].n_spans, got[d].kept_sha256) == (len(r), sum(gone), spans, hashlib.sha256(rest).hexdigest()), d
 
 
-    words = [[x for x in re.split(rb"[\x20\x09-\x0d]+", r) if x] for r in raws]
-    n = suffix_dedup.PASSAGE
-    where = collections.Counter(tuple(w[i : i + n]) for w in words for i in range(len(w) - n + 1))
-    for d, w in enumerate(words):
-        gone = bytearray(len(w))
-        for i in range(len(w) - n + 1):
-            if where[tuple(w[i : i + n])] > 1:
+    n = suffix_dedup.WINDOW
+    where = collections.Counter(r[i : i + n] for r in raws for i in range(len(r) - n + 1))
+    for d, r in enumerate(raws):
+        gone = bytearray(len(r))
+        for i in range(len(r) - n + 1):
+            if where[r[i : i + n]] > 1:
                 gone[i : i + n] = b"\1" * n
-        assert got[d].n_passages == len(re.findall(b"\1+", bytes(gone))), d
+        assert got[d].n_passages == sum(len(r[m.start() : m.end()].split()) >= suffix_dedup.PASSAGE for m in re.finditer(b"\1+", bytes(gone))), d
 
 
 def test_rounds_build_the_transform():
