@@ -2,17 +2,19 @@
 
 Each page's containers are scored by the text they hold outside links and outside
 menus, notices and the like; the best container's generalised tag-class path (numbers
-dropped) is the page's vote. Votes are summed per host and path in Spark, the winner
-per host is joined back (salted, so that a host with a third of all pages is dealt
-over many tasks), and every page is extracted again from the container at the winning
-path; a page without such a path, with no text at it, or with it only inside its own
+dropped) is the page's vote. Votes are summed per host and path in Spark. The winners,
+one short row per host, go to the pages by broadcast while their measured size is
+within ``BROADCAST_BYTES``, so html is read from the scan and never shuffled; beyond it
+the pages are dealt by host, a host with many pages over as many salts as it has lots of
+``SALT_PAGES`` pages. Every page is extracted again from the container at the winning path; a page without such a path, with no text at it, or with it only inside its own
 article uses its own best container. Text in parts named like noise is left out unless
 such a part wraps an article, the main part or nearly all prose of the page.
 
 Defined cases: null and empty html give an empty text; pages without a host vote under
 the empty host; ties between paths go to the shorter, then the smaller path; repeated
-rows give equal texts; very long pages are read whole; an empty table gives an empty
-result.
+rows give equal texts; very long pages are read whole and their whole prose counts as
+votes; only the three named columns are read, so others may have any name; an empty
+table gives an empty result.
 """
 
 from __future__ import annotations
@@ -26,8 +28,11 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from ..markup.tree import Tree, parse
+from ._common import materialise
 
-SALTS = 32
+#: Most bytes of hosts and winning paths that are broadcast, and pages of a host in one lot beyond that (parameters).
+BROADCAST_BYTES = 32 << 20
+SALT_PAGES = 50_000
 #: Tenths of the prose of a page over which a part with a name of noise is a wrapper (fixed value).
 WRAPS = 9
 CONTAINERS = frozenset("article main section div td body center blockquote".split())
@@ -187,7 +192,7 @@ def with_host(pages: DataFrame, url: str) -> DataFrame:
 
 
 def host_paths(pages: DataFrame, url: str = "url", html: str = "html") -> DataFrame:
-    """host, path: the path with the greatest sum of page scores on each host."""
+    """host, path, pages: the path with the greatest sum of page scores on each host, and how many pages voted there."""
     source = with_host(pages.select(F.col(url).cast("string").alias("url"), F.col(html).cast("string").alias("html")), "url").select("__host", "html")
 
     def vote(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -197,20 +202,33 @@ def host_paths(pages: DataFrame, url: str = "url", html: str = "html") -> DataFr
                 tree = parse(h.as_py())
                 i, s = best_container(tree, _noise(tree))
                 paths.append(general_path(tree, i))
-                weights.append(int(min(s, 10_000)))  # one page's say is bounded
+                weights.append(int(s))
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(paths, pa.string()), pa.array(weights, pa.int64())], ["host", "path", "votes"])
 
-    votes = source.mapInArrow(vote, "host string, path string, votes long").where("votes > 0").groupBy("host", "path").agg(F.sum("votes").alias("votes"))
+    votes = source.mapInArrow(vote, "host string, path string, votes long").where("votes > 0").groupBy("host", "path").agg(F.sum("votes").alias("votes"), F.count(F.lit(1)).alias("pages"))
     best = F.min(F.struct((-F.col("votes")).alias("v"), F.length("path").alias("n"), F.col("path")))
-    return votes.groupBy("host").agg(best.alias("best")).select("host", F.col("best")["path"].alias("path"))
+    return votes.groupBy("host").agg(best.alias("best"), F.sum("pages").alias("pages")).select("host", F.col("best")["path"].alias("path"), "pages")
+
+
+def with_paths(pages: DataFrame, paths: DataFrame) -> DataFrame:
+    """``pages`` (with __host) and the winning path of their host as __path."""
+    paths = paths.select(F.col("host").alias("__host"), F.col("path").alias("__path"), "pages")
+    size = paths.agg(F.sum(F.octet_length("__host") + F.octet_length("__path") + 16)).first()[0] or 0
+    if size <= BROADCAST_BYTES:
+        return pages.join(F.broadcast(paths.drop("pages")), "__host", "left")
+    salts = F.ceil(F.col("pages") / SALT_PAGES).cast("int")
+    # at most one host for each SALT_PAGES pages
+    large = paths.where(F.col("pages") > SALT_PAGES).select("__host", salts.alias("__salts"))
+    dealt = pages.join(F.broadcast(large), "__host", "left").withColumn("__salt", F.pmod(F.xxhash64("page_id", "url"), F.coalesce("__salts", F.lit(1))).cast("int"))
+    copies = paths.select("__host", "__path", F.explode(F.sequence(F.lit(0), salts - 1)).alias("__salt"))
+    return dealt.join(copies, ["__host", "__salt"], "left")
 
 
 def main_text(pages: DataFrame, page_id: str = "page_id", url: str = "url", html: str = "html") -> DataFrame:
     """page_id, url, text, n_chars of every page."""
     source = pages.select(F.col(page_id).alias("page_id"), F.col(url).cast("string").alias("url"), F.col(html).cast("string").alias("html"))
-    salted = with_host(source, "url").withColumn("__salt", F.pmod(F.xxhash64("page_id", "url"), F.lit(SALTS)).cast("int"))
-    paths = host_paths(source).select(F.col("host").alias("__host"), F.col("path").alias("__path"), F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))).alias("__salt"))
-    joined = salted.join(paths, ["__host", "__salt"], "left").select("page_id", "url", "html", "__path")
+    paths = materialise(host_paths(source), "host-paths")
+    joined = with_paths(with_host(source, "url"), paths).select("page_id", "url", "html", "__path")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:

@@ -387,10 +387,12 @@ def _met(emitted: DataFrame) -> DataFrame:
     """The contexts whose gram another one names too.
 
     Grams are counted by partial aggregates before anything is shuffled, and joined back
-    without an aggregate behind the join, so no task has to see all of a common gram.
+    from a table of their own, so the skew handling of the join can split a common gram.
     """
-    keys = emitted.where("key is not null").groupBy("key").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("key")
-    return materialise(emitted.join(keys, "key").select(*emitted.columns), "suffix-met")
+    keys = materialise(emitted.where("key is not null").groupBy("key").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("key"), "suffix-keys")
+    met = materialise(emitted.join(keys, "key").select(*emitted.columns), "suffix-met")
+    release(keys)
+    return met
 
 
 def _documents(met: DataFrame) -> DataFrame:

@@ -391,6 +391,69 @@ def test_media_round_trip():
     assert media.segments(np.array([0, 0, 5, 0, 0, -5, 0, 0, 5, 0.0])) == [(2, 5), (8, 10)]
 
 
+def test_media_against_plain_sums():
+    """Resampler, filterbank, segments and blocks against their definitions written out."""
+    rng = np.random.default_rng(4)
+    raw = rng.integers(0, 256, media.BLOCK * 11).astype(np.uint8)
+    x = raw.astype(float) - 128
+    y = media.resample(x)
+    for n in range(len(y)):  # zero-stuffed by UP, filtered, every DOWN-th taken
+        at = n * media.DOWN
+        want = sum(media._H[t] * x[(at - t) // media.UP] for t in range(media.TAPS) if (at - t) % media.UP == 0 and at - t >= 0)
+        assert y[n] == want / 2**12
+    mel, energy = media.log_mel(raw.tobytes())
+    whole = np.concatenate([y, np.zeros(media.FRAME)])
+    k = np.arange(media.FRAME // 2 + 1)
+    for f in (0, 3, 10):
+        frame = whole[f * media.HOP : f * media.HOP + media.FRAME]
+        power = np.abs([(frame * media._WINDOW * np.exp(-2j * np.pi * b * np.arange(media.FRAME) / media.FRAME)).sum() for b in k]) ** 2
+        assert np.allclose(mel[f], np.log10(media._BANK @ power + 1e-6), atol=1e-4)
+        assert energy[f] == pytest.approx(10 * np.log10((frame**2).mean() + 1e-6))
+    edges = 700 * (10 ** (np.linspace(2595 * np.log10(1 + 60 / 700), 2595 * np.log10(1 + media._OUT_RATE / 2 / 700), media.MELS + 2) / 2595) - 1)
+    for m in range(media.MELS):
+        for b in k:
+            hz = b * media._OUT_RATE / media.FRAME
+            lo, mid, hi = edges[m : m + 3]
+            want = (hz - lo) / (mid - lo) if lo < hz <= mid else (hi - hz) / (hi - mid) if mid < hz < hi else 0
+            assert media._BANK[m, b] == pytest.approx(want, abs=1e-9)
+    for at_once in (1, 2, 5):
+        a, b = media.log_mel(raw.tobytes(), at_once)
+        assert np.allclose(a, mel, atol=1e-5) and np.allclose(b, energy)
+    for _ in range(200):
+        e = rng.normal(0, 1.5, int(rng.integers(1, 40)))
+        on, mid, want = False, np.median(e), []
+        for i, v in enumerate(e):
+            on = True if v >= mid + media.RAISE_DB else False if v < mid + media.FALL_DB else on
+            if on and (not want or want[-1][1] != i):
+                want.append([i, i])
+            if on:
+                want[-1][1] = i + 1
+        assert media.segments(e) == [tuple(w) for w in want]
+
+
+def test_media_tensors_are_what_the_digest_reads(spark, monkeypatch):
+    monkeypatch.setattr(media, "PIECE_CHUNKS", 2)
+    texts = ["some words " * 3000, "x", None, "".join(random.Random(3).choice("az ") for _ in range(40000))]
+    docs = frame(spark, texts)
+    rows = media.stored_tensors(docs).orderBy("doc_id", "piece").collect()
+    tensors = collections.defaultdict(list)
+    for r in media.tensors(docs).orderBy("doc_id", "chunk").collect():
+        tensors[r.doc_id].append(r)
+    digest = {r.doc_id: r.feature for r in media.digests(docs).collect()}
+    for d, t in enumerate(texts):
+        own = [media.from_ipc(bytes(r.arrow)) for r in rows if r.doc_id == d]
+        assert all(p.schema.field("tensor").type.shape == [media.CHUNK, media.MELS] for p in own)
+        assert media.summary(own) == digest[d]
+        mel, energy = media.log_mel(media.payload(t)[1])
+        flat = np.concatenate([np.array(r.tensor).reshape(media.CHUNK, media.MELS)[: r.frames] for r in tensors[d]])
+        assert np.array_equal(flat, mel)
+        spans = [(s.start_s, s.end_s) for r in tensors[d] for s in r.active]
+        active = sum(b - a for a, b in media.segments(energy))
+        assert sum(b - a for a, b in spans) == pytest.approx(active * media.HOP / media._OUT_RATE)
+        frames, chunks, stretches, on = map(int, digest[d].split("|")[:4])
+        assert (frames, chunks, stretches, on) == (len(mel), len(tensors[d]), len(media.segments(energy)), active)
+
+
 def test_html_text(spark):
     junk = '<div class="cookie-notice">We use cookies</div><aside>side</aside><form><input>go</form>'
     page = lambda i, s: f'<html><body><nav><ul><li><a href="/">home</a></ul></nav>{junk}<div class="post-{i} body"><h1>T &amp; {i}</h1><p>{s}  <b>bold</b>\n x<p>{s} two</div><div class="comments"><p>{"talk " * 200}</p></div><footer>f</footer></body></html>'
@@ -429,6 +492,37 @@ def test_html_text_keeps_whole_articles(spark):
     assert html_text.at_path(tree, path) and html_text.extract("<body><article><p>lead</p><div class=b>inner text</div></article>", path) == "lead\ninner text"
 
 
+def test_html_votes_and_joins(spark, monkeypatch):
+    """The winning path against a plain count, with winners broadcast and dealt; awkward tables."""
+    rng = random.Random(6)
+    pages = []
+    for i in range(60):
+        inner = "".join(f"<p>{'word ' * rng.randint(1, 60)}</p>" for _ in range(rng.randint(0, 4)))
+        kind = rng.choice(["a", "b7", "b9", "c"])
+        pages.append((i, f"https://h{rng.randrange(3)}.example.com/{i}", f"<body><div class='{kind}'>{inner}</div><div class='x'><p>short</p></div>"))
+    pages += [(60, None, None), (60, None, None), (None, "no host", "<p>only"), (61, "https://h1.example.com/", "<main>" + "<p>long words" * 30000 + "</main>")]
+    fields = "page_id long, url string, html string, host string, path string, votes long, pages long, __host string, __salt int"
+    table = spark.createDataFrame([(*r, "h", "p", 1, 2, "q", 3) for r in pages], fields)
+    votes = collections.defaultdict(collections.Counter)
+    for _, url, html in pages:
+        tree = html_text.parse(html)
+        i, s = html_text.best_container(tree, html_text._noise(tree))
+        m = re.match(r"https://([^/]*)", url or "")
+        if int(s) > 0:
+            votes[m[1] if m else ""][html_text.general_path(tree, i)] += int(s)
+    want = {h: min(c, key=lambda p: (-c[p], len(p), p)) for h, c in votes.items()}
+    assert {r.host: r.path for r in html_text.host_paths(table).collect()} == want
+    plain = sorted(map(str, html_text.main_text(table).collect()))
+    assert len(plain) == len(pages)
+    texts = {r.page_id: r.text for r in html_text.main_text(table).collect()}
+    assert texts[61].count("long words") == 30000
+    assert all(texts[i] == html_text.extract(html, want.get(re.match(r"https://([^/]*)", url)[1])) for i, url, html in pages[:60])
+    monkeypatch.setattr(html_text, "BROADCAST_BYTES", 0)
+    monkeypatch.setattr(html_text, "SALT_PAGES", 5)
+    assert sorted(map(str, html_text.main_text(table).collect())) == plain
+    assert html_text.main_text(table.where("false")).count() == 0
+
+
 def test_chat(spark, data):
     import duckdb
 
