@@ -24,10 +24,10 @@ table gives an empty result; other columns pass through whatever their names.
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ._common import free_name, materialise, shuffle_width
+from ._common import free_name, materialise, release, scratch, shuffle_width
 
 #: Least words of a line that can be near another one.
 MIN_WORDS = 5
@@ -88,16 +88,10 @@ def removed_lines(docs: DataFrame, min_words: int = MIN_WORDS, equal_words: int
         lines.select("h1", "h2", at, *[f"key{i}" for i in range(4)]).groupBy("h1", "h2").agg(F.min("at").alias("at"), F.count(F.lit(1)).alias("times"), *[F.min(f"key{i}").alias(f"key{i}") for i in range(4)]),
         "line-classes",
     )
-    by_key = Window.partitionBy("key")
-    shared = (
-        classes.where("key0 is not null")
-        .select("h1", "h2", F.posexplode(F.array(*[f"key{i}" for i in range(4)])).alias("half", "key"))
-        .withColumn("lo", F.min("h1").over(by_key))
-        .withColumn("hi", F.max("h1").over(by_key))
-        .where("lo <> hi")
-        .groupBy("h1", "h2")
-        .agg(F.bool_or(F.col("half") % 2 == 0).alias("first_shared"), F.bool_or(F.col("half") % 2 == 1).alias("second_shared"))
-    )
+    keyed = classes.where("key0 is not null").select("h1", "h2", F.posexplode(F.array(*[F.col(f"key{i}") for i in range(4)])).alias("half", "key"))
+    # keys of several classes by partial aggregates, joined back: a common half is never one task's to see whole
+    several = materialise(keyed.groupBy("key").agg(F.min("h1").alias("lo"), F.max("h1").alias("hi")).where("lo <> hi").select("key"), "line-keys")
+    shared = keyed.join(several, "key").groupBy("h1", "h2").agg(F.bool_or(F.col("half") % 2 == 0).alias("first_shared"), F.bool_or(F.col("half") % 2 == 1).alias("second_shared"))
     halves = materialise(shared, "line-halves")
     every = docs.select(F.explode(F.split("t", "\n", -1)).alias("line")).select(*_hashes(F.col("line")), "line")
     texts = every.join(halves.select("h1", "h2"), ["h1", "h2"], "left_semi").groupBy("h1", "h2").agg(F.min("line").alias("line"))
@@ -112,16 +106,15 @@ def removed_lines(docs: DataFrame, min_words: int = MIN_WORDS, equal_words: int
     high = F.when(F.col("first_shared"), n).otherwise(F.floor((n - 1) / 2).cast("int") + 1)
     without = F.transform(F.sequence(low, high), lambda i: F.struct(i.alias("gone"), F.xxhash64(n - 1, F.concat(F.slice(words, F.lit(1), i - 1), F.slice(words, i + 1, n))).alias("key")))
     whole = F.array(F.struct(F.lit(0).alias("gone"), F.xxhash64(n, words).alias("key")))
-    variants = worded.select("id", F.inline(F.concat(whole, without))).repartition("key")
-    equal, at_gone = Window.partitionBy("key"), Window.partitionBy("key", "gone")
-    met = (
-        variants.withColumn("first_same", F.min("id").over(at_gone))
-        .withColumn("first_whole", F.min(F.when(F.col("gone") == 0, F.col("id"))).over(equal))
-        .withColumn("first_cut", F.min(F.when(F.col("gone") > 0, F.col("id"))).over(equal))
-    )
+    variants = materialise(worded.select("id", F.inline(F.concat(whole, without))), "line-variants")
+    # the earliest at a key, whole and cut, by partial aggregates; only keys of several lines are met again
+    keys = variants.groupBy("key").agg(F.min("id").alias("lo"), F.max("id").alias("hi"), F.min(F.when(F.col("gone") == 0, F.col("id"))).alias("first_whole"), F.min(F.when(F.col("gone") > 0, F.col("id"))).alias("first_cut"))
+    met = materialise(variants.join(materialise(keys.where("lo <> hi").drop("lo", "hi"), "line-keys"), "key"), "line-met")
+    same = met.groupBy("key", "gone").agg(F.min("id").alias("first_same"))
     # one word replaced: both lack the same place; one word more: the longer lacks it, the other is whole
     partner = F.when(F.col("gone") == 0, F.col("first_cut")).otherwise(F.least("first_same", "first_whole"))
-    pairs = materialise(met.withColumn("p", partner).where("p < id").select("id", "p").distinct(), "line-pairs")
+    pairs = materialise(met.join(same, ["key", "gone"]).withColumn("p", partner).where("p < id").select("id", "p").distinct(), "line-pairs")
+    release(variants, met)
     mine, other = worded.select("id", "h1", "h2", F.col("words").alias("w")), worded.select(F.col("id").alias("p"), F.col("words").alias("v"))
     near = pairs.join(mine, "id").join(other, "p").where(within_one_edit(F.col("w"), F.col("v"))).select("h1", "h2").distinct()
 
@@ -133,9 +126,11 @@ def dedup(df: DataFrame, text: str = "text", doc_id: str = "doc_id", min_words:
     """All rows and columns with ``text`` rebuilt from the lines that stay, plus a struct ``__lines`` (n_lines, n_removed)."""
     d, t = F.col(doc_id), F.col(text).cast("string")
     k1, k2 = F.xxhash64(d, t), F.xxhash64(t, F.lit(11), d)
-    gone = removed_lines(df.select(d.alias("d"), t.alias("t"), k1.alias("k1"), k2.alias("k2")), min_words, equal_words)
     a, b, c = (free_name(x, df.columns) for x in ("__k1", "__k2", "__gone"))
-    lists = materialise(gone.groupBy("k1", "k2").agg(F.collect_set("ln").alias("gone")).select(F.col("k1").alias(a), F.col("k2").alias(b), F.col("gone").alias(c)), "lines-gone")
+    with scratch(df.sparkSession) as own:
+        gone = removed_lines(df.select(d.alias("d"), t.alias("t"), k1.alias("k1"), k2.alias("k2")), min_words, equal_words)
+        lists = materialise(gone.groupBy("k1", "k2").agg(F.collect_set("ln").alias("gone")).select(F.col("k1").alias(a), F.col("k2").alias(b), F.col("gone").alias(c)), "lines-gone")
+        own.pop()
     joined = df.withColumn(a, k1).withColumn(b, k2).join(lists, [a, b], "left")
     parts = F.split(t, "\n", -1)
     stays = F.array_except(F.sequence(F.lit(0), F.size(parts) - 1), F.col(c))

@@ -7,8 +7,10 @@ how each rule votes on good and on bad documents, and the posterior probability
 of "good" decides. Two base conditions reject on their own.
 
 Defined cases: null and empty texts have no words, fail the base and are not
-kept; repeated rows get equal verdicts; an empty table gives an empty result;
-columns other than ``id``/``text``/``carry`` are ignored.
+kept; very long texts are read whole; repeated rows get equal verdicts, and so do
+texts with equal votes; a posterior of exactly ``KEEP_AT`` keeps; an empty table
+gives an empty result; columns other than ``text`` and ``carry`` are not read, and
+``carry`` columns may have any name.
 """
 
 from __future__ import annotations
@@ -102,10 +104,12 @@ def votes(f: dict[str, float]) -> tuple[int, ...]:
 
 
 class LabelModel:
-    """Two-class mixture over vote patterns, fitted to pattern counts by EM."""
+    """Two-class mixture over vote patterns, fitted to pattern counts by EM.
 
-    #: A rule sees one sort of junk: it may pass other junk as good, yet seldom condemns a good document.
-    FALSE_ALARM, MISS = 0.02, 0.5
+    The start says which class is which: rules seldom condemn a good document and may
+    pass junk of other sorts. From there every share is estimated, with one vote of each
+    kind added so that none is nought.
+    """
 
     def __init__(self, n_rules: int, rounds: int = 60, prior: float = 0.85):
         self.rounds, self.prior = rounds, prior
@@ -117,7 +121,7 @@ class LabelModel:
         logs = [math.log(1 - self.prior), math.log(self.prior)]
         for y in (0, 1):
             logs[y] += sum(math.log(self.p[y][r][v]) for r, v in enumerate(pattern))
-        return 1 / (1 + math.exp(min(700.0, logs[0] - logs[1])))
+        return 1 / (1 + math.exp(max(-700.0, min(700.0, logs[0] - logs[1]))))
 
     def fit(self, counts: dict[tuple[int, ...], int]) -> LabelModel:
         total = sum(counts.values())
@@ -133,13 +137,11 @@ class LabelModel:
                     weight[y] += share * counts[pattern]
                     for r, v in enumerate(pattern):
                         tally[y][r][v] += share * counts[pattern]
-            self.prior = min(0.99, max(0.5, (weight[1] + 1) / (total + 2)))
-            for r in range(len(self.p[0])):
-                for y in (0, 1):
+            self.prior = (weight[1] + 1) / (total + 2)
+            for y in (0, 1):
+                for r in range(len(self.p[0])):
                     s = sum(tally[y][r].values())
                     self.p[y][r] = {v: c / s for v, c in tally[y][r].items()}
-                self.p[1][r][0] = min(self.p[1][r][0], self.FALSE_ALARM, self.p[0][r][0])
-                self.p[0][r][1] = max(self.p[0][r][1], self.MISS * self.p[1][r][1])
         return self
 
 

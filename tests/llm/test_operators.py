@@ -376,6 +376,30 @@ def test_quality_base_and_labels(spark, data):
     assert (scored.kept == (scored.quality == 1)).mean() > 0.97
 
 
+def test_label_model_estimates_from_votes_alone():
+    """Planted accuracies come back, whatever the start said, and no round lowers the likelihood."""
+    rng = random.Random(12)
+    right = {y: [{0: 0.7, -1: 0.2, 1: 0.1}, {0: 0.4, -1: 0.3, 1: 0.3}, {0: 0.8, -1: 0.15, 1: 0.05}, {0: 0.6, -1: 0.1, 1: 0.3}, {0: 0.5, -1: 0.4, 1: 0.1}] for y in (0,)}
+    right[1] = [{0: 0.12, -1: 0.18, 1: 0.7}, {0: 0.05, -1: 0.25, 1: 0.7}, {0: 0.1, -1: 0.4, 1: 0.5}, {0: 0.02, -1: 0.08, 1: 0.9}, {0: 0.2, -1: 0.1, 1: 0.7}]
+    draws = [(y, tuple(rng.choices((-1, 0, 1), [d[v] for v in (-1, 0, 1)])[0] for d in right[y])) for y in (int(rng.random() < 0.7) for _ in range(60000))]
+    counts = collections.Counter(v for _, v in draws)
+    model = quality.LabelModel(5, rounds=300).fit(counts)
+    assert model.prior == pytest.approx(0.7, abs=0.04)
+    for y in (0, 1):
+        for r in range(5):
+            assert all(model.p[y][r][v] == pytest.approx(right[y][r][v], abs=0.07) for v in (-1, 0, 1))
+    said = np.mean([(model.posterior(v) >= 0.5) == (y == 1) for y, v in draws])
+    truth = quality.LabelModel(5)
+    truth.p, truth.prior = [right[0], right[1]], 0.7
+    assert said > np.mean([(truth.posterior(v) >= 0.5) == (y == 1) for y, v in draws]) - 0.01
+
+    def likelihood(m):
+        return sum(n * np.log((1 - m.prior) * np.prod([m.p[0][r][x] for r, x in enumerate(v)]) + m.prior * np.prod([m.p[1][r][x] for r, x in enumerate(v)])) for v, n in counts.items())
+
+    steps = [likelihood(quality.LabelModel(5, rounds=k).fit(counts)) for k in (1, 2, 4, 8, 16, 32)]
+    assert all(a <= b + 1e-2 for a, b in zip(steps, steps[1:]))
+
+
 def test_media_round_trip():
     for t in (None, "", "abc", "é" * 500, "x" * 192):
         n, raw = media.payload(t)
