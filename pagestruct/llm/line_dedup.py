@@ -44,15 +44,29 @@ def _words(line: Column) -> Column:
     return F.when(F.instr(plain, "  ") > 0, F.filter(parts, lambda w: w != "")).otherwise(parts)
 
 
-def _half_keys(words: Column, n: Column) -> list[Column]:
+def _trimmed(line: Column) -> Column:
+    """The line without white space around it, and with spaces for other white space; the usual line has none."""
+    odd = F.lit(False)
+    for c in SPACE[1:]:
+        odd = odd | F.contains(line, F.lit(c))
+    return F.btrim(F.when(odd, F.translate(line, SPACE[1:], " " * (len(SPACE) - 1))).otherwise(line))
+
+
+def _count(plain: Column) -> Column:
+    """Words of a line in which single spaces part them; 1 for an empty one."""
+    return (F.octet_length(plain) - F.octet_length(F.replace(plain, F.lit(" "), F.lit(""))) + 1).cast("int")
+
+
+def _half_keys(plain: Column, n: Column) -> list[Column]:
     """Keys of the first and second half: as a line of n words, and as the longer partner of a line of n - 1 words.
 
-    The halves of n - 1 words share one slice with those of n, so three slices are hashed.
+    The halves of n - 1 words share one part with those of n, so three parts are hashed.
     """
     half, odd = F.floor(n / 2).cast("int"), n % 2 == 1
-    head = F.xxhash64(F.slice(words, F.lit(1), half))
-    tail = F.xxhash64(F.slice(words, half + 1, n - half))
-    third = F.xxhash64(F.when(odd, F.slice(words, half + 2, half)).otherwise(F.slice(words, F.lit(1), half - 1)))
+    part = lambda k: F.call_function("substring_index", plain, F.lit(" "), k)
+    head = F.xxhash64(part(half))
+    tail = F.xxhash64(part(half - n))
+    third = F.xxhash64(part(F.when(odd, -half).otherwise(half - 1)))
     key = lambda which, base, h: F.xxhash64(F.lit(which), base, h)
     return [key(1, n, head), key(2, n, tail), key(1, n - 1, F.when(odd, head).otherwise(third)), key(2, n - 1, F.when(odd, third).otherwise(tail))]
 
@@ -64,11 +78,14 @@ def _hashes(line: Column) -> list[Column]:
 def _lines(docs: DataFrame, min_words: int, equal_words: int) -> DataFrame:
     """Eligible lines: place (doc, text hash, number), hashes of the line, keys of its halves (null under ``min_words``). The only pass that looks for words."""
     lines = docs.select("d", "k1", "k2", F.posexplode(F.split("t", "\n", -1)).alias("ln", "line"))
-    # exploded from an array of one, so that the words are found once and not anew for every use
-    lines = lines.select("*", F.explode(F.array(_words(F.col("line")))).alias("words")).withColumn("n", F.size("words")).where((F.col("n") >= equal_words) & (F.get("words", F.lit(0)) != ""))
+    # exploded from arrays of one, so that each step is done once and not anew for every use
+    once = lambda df, name, c: df.select("*", F.explode(F.array(c)).alias(name))
+    lines = once(lines, "trimmed", _trimmed(F.col("line"))).where("trimmed <> ''")
+    lines = once(lines, "plain", F.when(F.contains("trimmed", F.lit("  ")), F.regexp_replace("trimmed", " +", " ")).otherwise(F.col("trimmed")))
+    lines = once(lines, "n", _count(F.col("plain"))).where(F.col("n") >= equal_words)
     # a null added, not a condition around the key: the hashes that keys share are then still found once
     enough = F.when(F.col("n") >= min_words, F.lit(0).cast("long"))
-    keys = [k + enough for k in _half_keys(F.col("words"), F.col("n"))]
+    keys = [k + enough for k in _half_keys(F.col("plain"), F.col("n"))]
     return lines.select("d", "k1", "k2", "ln", *_hashes(F.col("line")), *[k.alias(f"key{i}") for i, k in enumerate(keys)])
 
 
@@ -135,6 +152,7 @@ def dedup(df: DataFrame, text: str = "text", doc_id: str = "doc_id", min_words:
     parts = F.split(t, "\n", -1)
     stays = F.array_except(F.sequence(F.lit(0), F.size(parts) - 1), F.col(c))
     rebuilt = F.when(F.col(c).isNull(), t).otherwise(F.array_join(F.transform(stays, lambda i: F.get(parts, i)), "\n"))
-    counts = F.struct(F.coalesce(F.size(parts), F.lit(0)).cast("long").alias("n_lines"), F.coalesce(F.size(c), F.lit(0)).cast("long").alias("n_removed"))
+    breaks = F.octet_length(t) - F.octet_length(F.replace(t, F.lit("\n"), F.lit("")))
+    counts = F.struct(F.coalesce(breaks + 1, F.lit(0)).cast("long").alias("n_lines"), F.coalesce(F.size(c), F.lit(0)).cast("long").alias("n_removed"))
     cols = [rebuilt.alias(x) if x == text else F.col(x) for x in df.columns]
     return joined.select(*cols, counts.alias("__lines"))
