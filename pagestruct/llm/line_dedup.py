@@ -75,14 +75,18 @@ def _hashes(line: Column) -> list[Column]:
     return [F.xxhash64(line).alias("h1"), F.xxhash64(line, F.lit(7)).alias("h2")]
 
 
-def _lines(docs: DataFrame, min_words: int, equal_words: int) -> DataFrame:
-    """Eligible lines: place (doc, text hash, number), hashes of the line, keys of its halves (null under ``min_words``). The only pass that looks for words."""
-    lines = docs.select("d", "k1", "k2", F.posexplode(F.split("t", "\n", -1)).alias("ln", "line"))
+def _counted(lines: DataFrame) -> DataFrame:
+    """Lines with a word, with ``plain`` (single spaces between words) and ``n`` (words). The usual line is only trimmed."""
     # exploded from arrays of one, so that each step is done once and not anew for every use
     once = lambda df, name, c: df.select("*", F.explode(F.array(c)).alias(name))
     lines = once(lines, "trimmed", _trimmed(F.col("line"))).where("trimmed <> ''")
     lines = once(lines, "plain", F.when(F.contains("trimmed", F.lit("  ")), F.regexp_replace("trimmed", " +", " ")).otherwise(F.col("trimmed")))
-    lines = once(lines, "n", _count(F.col("plain"))).where(F.col("n") >= equal_words)
+    return once(lines, "n", _count(F.col("plain"))).drop("trimmed")
+
+
+def _lines(docs: DataFrame, min_words: int, equal_words: int) -> DataFrame:
+    """Eligible lines: place (doc, text hash, number), hashes of the line, keys of its halves (null under ``min_words``)."""
+    lines = _counted(docs.select("d", "k1", "k2", F.posexplode(F.split("t", "\n", -1)).alias("ln", "line"))).where(F.col("n") >= equal_words)
     # a null added, not a condition around the key: the hashes that keys share are then still found once
     enough = F.when(F.col("n") >= min_words, F.lit(0).cast("long"))
     keys = [k + enough for k in _half_keys(F.col("plain"), F.col("n"))]
@@ -116,14 +120,15 @@ def removed_lines(docs: DataFrame, min_words: int = MIN_WORDS, equal_words: int
     placed = texts.join(classes.select("h1", "h2", "at"), ["h1", "h2"]).join(halves, ["h1", "h2"])
     near_able = materialise(placed.repartitionByRange(shuffle_width(docs.sparkSession), "at").sortWithinPartitions("at").withColumn("id", F.monotonically_increasing_id()).drop("at"), "line-candidates")
 
-    worded = near_able.select("*", F.explode(F.array(_words(F.col("line")))).alias("words")).withColumn("n", F.size("words"))
-    words, n = F.col("words"), F.col("n")
+    counted = _counted(near_able)
+    plain, n = F.col("plain"), F.col("n")
     # the edit lies outside the shared half
     low = F.when(F.col("second_shared"), 1).otherwise(F.floor((n - 1) / 2).cast("int") + 1)
     high = F.when(F.col("first_shared"), n).otherwise(F.floor((n - 1) / 2).cast("int") + 1)
-    without = F.transform(F.sequence(low, high), lambda i: F.struct(i.alias("gone"), F.xxhash64(n - 1, F.concat(F.slice(words, F.lit(1), i - 1), F.slice(words, i + 1, n))).alias("key")))
-    whole = F.array(F.struct(F.lit(0).alias("gone"), F.xxhash64(n, words).alias("key")))
-    variants = materialise(worded.select("id", F.inline(F.concat(whole, without))), "line-variants")
+    part = lambda k: F.nullif(F.call_function("substring_index", plain, F.lit(" "), k), F.lit(""))
+    without = F.transform(F.sequence(low, high), lambda i: F.struct(i.alias("gone"), F.xxhash64(n - 1, F.concat_ws(" ", part(i - 1), part(i - n))).alias("key")))
+    whole = F.array(F.struct(F.lit(0).alias("gone"), F.xxhash64(n, plain).alias("key")))
+    variants = materialise(counted.select("id", F.inline(F.concat(whole, without))), "line-variants")
     # the earliest at a key, whole and cut, by partial aggregates; only keys of several lines are met again
     keys = variants.groupBy("key").agg(F.min("id").alias("lo"), F.max("id").alias("hi"), F.min(F.when(F.col("gone") == 0, F.col("id"))).alias("first_whole"), F.min(F.when(F.col("gone") > 0, F.col("id"))).alias("first_cut"))
     met = materialise(variants.join(materialise(keys.where("lo <> hi").drop("lo", "hi"), "line-keys"), "key"), "line-met")
@@ -132,7 +137,8 @@ def removed_lines(docs: DataFrame, min_words: int = MIN_WORDS, equal_words: int
     partner = F.when(F.col("gone") == 0, F.col("first_cut")).otherwise(F.least("first_same", "first_whole"))
     pairs = materialise(met.join(same, ["key", "gone"]).withColumn("p", partner).where("p < id").select("id", "p").distinct(), "line-pairs")
     release(variants, met)
-    mine, other = worded.select("id", "h1", "h2", F.col("words").alias("w")), worded.select(F.col("id").alias("p"), F.col("words").alias("v"))
+    words = _words(F.col("line"))
+    mine, other = near_able.select("id", "h1", "h2", words.alias("w")), near_able.select(F.col("id").alias("p"), words.alias("v"))
     near = pairs.join(mine, "id").join(other, "p").where(within_one_edit(F.col("w"), F.col("v"))).select("h1", "h2").distinct()
 
     verdicts = classes.select("h1", "h2", "at", "times").join(near.withColumn("near", F.lit(True)), ["h1", "h2"], "left").where("times > 1 or near").select("h1", "h2", F.col("at").alias("keep"), F.coalesce("near", F.lit(False)).alias("near"))
