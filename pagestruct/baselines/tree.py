@@ -1,9 +1,10 @@
-"""Tree classifier over nodes: balanced sample, C4.5-like tree grown level by level in Spark.
+"""Tree classifier over nodes: balanced samples, C4.5-like trees, evaluation in Spark.
 
-Every level is one aggregation of binned class counts; the driver only sees counts per
-(leaf, feature, bin). Splits are chosen by gain ratio among splits of at least average
-gain, leaves keep two rows at least, and subtrees whose pessimistic error (confidence
-0.25) is no better than a leaf's are pruned.
+A tree is fitted on a balanced sample of at most ``TRAIN_ROWS`` labelled nodes of each
+kind, which is brought to the driver; every node is scored by a column expression. Splits
+are chosen by gain ratio among splits of at least average gain, leaves keep two rows at
+least, and subtrees whose pessimistic error (confidence 0.25) is no better than a leaf's
+are pruned.
 """
 
 from __future__ import annotations
@@ -11,6 +12,7 @@ from __future__ import annotations
 import math
 from dataclasses import dataclass, field
 
+import numpy as np
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -19,6 +21,8 @@ FEATURES = (
     "first_child", "ends_punct", "is_h", "is_dt", "is_b", "is_a", "is_li", "is_td", "is_p", "is_img",
 )
 BINS = 16
+#: Most training nodes of either label (parameter).
+TRAIN_ROWS = 20_000
 
 
 def node_features(nodes: DataFrame, headings: DataFrame) -> DataFrame:
@@ -40,11 +44,12 @@ def node_features(nodes: DataFrame, headings: DataFrame) -> DataFrame:
     )
 
 
-def balanced_sample(rows: DataFrame, seed: int = 0) -> DataFrame:
-    """All positives and as many negatives, in the order of a hash of their ids."""
-    n = rows.where("label = 1").count()
-    order = F.xxhash64("page_id", "pre", F.lit(seed))
-    return rows.where("label = 1").unionByName(rows.where("label = 0").orderBy(order, "page_id", "pre").limit(n))
+def balanced_sample(rows: DataFrame, seed: int = 0, most: int = TRAIN_ROWS) -> DataFrame:
+    """About as many positives as negatives, at most about ``most`` of each: those under a threshold on a hash of their ids, so no task has to order them."""
+    n, others = rows.agg(F.count_if(F.expr("label = 1")), F.count_if(F.expr("label = 0"))).first()
+    fine = 1 << 30
+    under = lambda wanted, there: F.pmod(F.xxhash64("page_id", "pre", F.lit(seed)), F.lit(fine)) < int(min(1.0, wanted / there if there else 1.0) * fine)
+    return rows.where(F.when(F.col("label") == 1, under(most, n)).otherwise(under(min(n, most), others)))
 
 
 @dataclass
@@ -73,6 +78,19 @@ class Tree:
 
         return walk(self.root)
 
+    def labels(self, x: np.ndarray, features: tuple[str, ...]) -> np.ndarray:
+        """The same on rows of numbers."""
+        out = np.zeros(len(x), bool)
+        todo = [(self.root, np.arange(len(x)))]
+        while todo:
+            n, own = todo.pop()
+            if n.feature is None:
+                out[own] = bool(n.label)
+                continue
+            low = x[own, features.index(n.feature)] <= n.cut
+            todo += [(n.low, own[low]), (n.high, own[~low])]
+        return out
+
 
 def _entropy(a: float, b: float) -> float:
     n = a + b
@@ -98,53 +116,51 @@ def _prune(n: Node) -> float:
     return below
 
 
-def fit(rows: DataFrame, features: tuple[str, ...] = FEATURES, depth: int = 8, bins: int = BINS, least: int = 2) -> Tree:
-    """Grow on binned features; one aggregation per level."""
-    qs = [k / bins for k in range(1, bins)]
-    got = rows.agg(*[F.percentile_approx(f, F.array(*map(F.lit, qs))).alias(f) for f in features]).first()
-    cuts = {f: sorted(set(got[f] or [])) for f in features}
-    binned = rows.select("label", *[sum((F.col(f) > c).cast("int") for c in cuts[f]).alias(f) if cuts[f] else F.lit(0).alias(f) for f in features]).cache()
-    a, b = binned.where("label = 0").count(), binned.where("label = 1").count()
-    root = Node((a, b))
-    leaves: dict[int, Node] = {1: root}
-    where = F.lit(1)
-    for _ in range(depth):
-        open_ = {i: n for i, n in leaves.items() if min(n.counts) > 0 and sum(n.counts) >= 2 * least}
-        if not open_:
-            break
-        long = binned.select("label", where.alias("leaf"), F.explode(F.array(*[F.struct(F.lit(k).alias("f"), F.col(f).alias("bin")) for k, f in enumerate(features)])).alias("x")).where(F.col("leaf").isin(*open_))
-        table: dict[tuple[int, int], dict[int, list[int]]] = {}
-        for r in long.groupBy("leaf", "x.f", "x.bin").agg(F.count_if(F.expr("label = 0")).alias("n0"), F.count_if(F.expr("label = 1")).alias("n1")).collect():  # leaves x features x bins
-            table.setdefault((r.leaf, r.f), {})[r.bin] = [r.n0, r.n1]
-        nxt: dict[int, Node] = {}
-        for i, n in open_.items():
-            base, total = _entropy(*n.counts), sum(n.counts)
-            options = []
-            for k, f in enumerate(features):
-                low0 = low1 = 0
-                for j, c in enumerate(cuts[f]):
-                    x = table.get((i, k), {}).get(j, (0, 0))
-                    low0, low1 = low0 + x[0], low1 + x[1]
-                    nl, nh = low0 + low1, total - low0 - low1
-                    if min(nl, nh) < least:
-                        continue
-                    gain = base - nl / total * _entropy(low0, low1) - nh / total * _entropy(n.counts[0] - low0, n.counts[1] - low1)
-                    options.append((gain, gain / _entropy(nl, nh), -k, -j, f, c, (low0, low1)))
-            options = [o for o in options if o[0] > 1e-9]
-            if not options:
-                continue
-            mean = sum(o[0] for o in options) / len(options)
-            _, _, k, j, f, c, low = max((o for o in options if o[0] >= mean - 1e-12), key=lambda o: o[1:4])
-            n.feature, n.cut = f, c
-            n.low, n.high = Node(low), Node((n.counts[0] - low[0], n.counts[1] - low[1]))
-            nxt[2 * i], nxt[2 * i + 1] = n.low, n.high
-            where = F.when(where == i, F.when(F.col(f) <= -j, 2 * i).otherwise(2 * i + 1)).otherwise(where)
-        leaves = nxt
-    binned.unpersist()
+def grow(x: np.ndarray, y: np.ndarray, features: tuple[str, ...] = FEATURES, depth: int = 8, bins: int = BINS, least: int = 2) -> Tree:
+    """A tree on rows of numbers, split at quantiles."""
+    cuts = {f: sorted(set(np.quantile(x[:, k], np.arange(1, bins) / bins, method="lower").tolist())) if len(x) else [] for k, f in enumerate(features)}
+    binned = np.stack([np.searchsorted(cuts[f], x[:, k], "left") for k, f in enumerate(features)], axis=1) if len(x) else np.zeros((0, len(features)), int)
+    root = Node((int((y == 0).sum()), int((y == 1).sum())))
+    todo = [(root, np.arange(len(y)), depth)]
+    while todo:
+        n, own, left = todo.pop()
+        total, base = sum(n.counts), _entropy(*n.counts)
+        if not left or min(n.counts) == 0 or total < 2 * least:
+            continue
+        options = []
+        for k, f in enumerate(features):
+            counts = np.bincount(2 * binned[own, k] + y[own], minlength=2 * (len(cuts[f]) + 1)).reshape(-1, 2)
+            for j, (low0, low1) in enumerate(np.cumsum(counts, axis=0)[:-1].tolist()):
+                nl, nh = low0 + low1, total - low0 - low1
+                if min(nl, nh) < least:
+                    continue
+                gain = base - nl / total * _entropy(low0, low1) - nh / total * _entropy(n.counts[0] - low0, n.counts[1] - low1)
+                if gain > 1e-9:
+                    options.append((gain, gain / _entropy(nl, nh), -k, -j, (low0, low1)))
+        if not options:
+            continue
+        mean = sum(o[0] for o in options) / len(options)
+        _, _, k, j, low = max((o for o in options if o[0] >= mean - 1e-12), key=lambda o: o[1:4])
+        n.feature, n.cut = features[-k], cuts[features[-k]][-j]
+        n.low, n.high = Node(low), Node((n.counts[0] - low[0], n.counts[1] - low[1]))
+        below = binned[own, -k] <= -j
+        todo += [(n.low, own[below], left - 1), (n.high, own[~below], left - 1)]
     _prune(root)
     return Tree(root, cuts)
 
 
+def _arrays(rows: DataFrame, features: tuple[str, ...]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Numbers, labels and folds (a hash of the node) of a bounded sample, in the order of its ids."""
+    got = rows.select("page_id", "pre", "label", F.xxhash64("page_id", "pre").alias("hash"), *features).orderBy("page_id", "pre").toPandas()
+    return got[list(features)].to_numpy(float), got["label"].to_numpy(int), got["hash"].to_numpy(np.int64)
+
+
+def fit(rows: DataFrame, features: tuple[str, ...] = FEATURES, depth: int = 8, bins: int = BINS, least: int = 2) -> Tree:
+    """A tree on a balanced sample (see ``balanced_sample``)."""
+    x, y, _ = _arrays(rows, features)
+    return grow(x, y, features, depth, bins, least)
+
+
 def mllib_predictions(train: DataFrame, test: DataFrame, features: tuple[str, ...] = FEATURES, depth: int = 8) -> DataFrame:
     """The same task with Spark ML's decision tree."""
     from pyspark.ml.classification import DecisionTreeClassifier
@@ -163,21 +179,23 @@ def prf(predicted: DataFrame) -> DataFrame:
 
 
 def cross_validate(rows: DataFrame, k: int = 10, features: tuple[str, ...] = FEATURES, depth: int = 6) -> DataFrame:
-    """fold, p, r, f of k folds by a hash of the node."""
-    folded = rows.withColumn("fold", F.pmod(F.xxhash64("page_id", "pre"), F.lit(k)).cast("int")).cache()
-    out = None
+    """fold, p, r, f of k folds of a balanced sample, by a hash of the node."""
+    x, y, h = _arrays(rows, features)
+    fold, out = h % k, []
     for i in range(k):
-        tree = fit(folded.where(F.col("fold") != i), features, depth)
-        one = prf(folded.where(F.col("fold") == i).withColumn("said", tree.predict())).withColumn("fold", F.lit(i))
-        out = one if out is None else out.unionByName(one)
-    return out
+        tree, mine = grow(x[fold != i], y[fold != i], features, depth), fold == i
+        said = tree.labels(x[mine], features)
+        c, s, t = int((said & (y[mine] == 1)).sum()), int(said.sum()), int((y[mine] == 1).sum())
+        p, r = (c / s if s else None), (c / t if t else None)
+        rounded = lambda v: None if v is None else round(v, 6)
+        out.append((i, rounded(p), rounded(r), rounded(2 * p * r / (p + r)) if p and r else None))
+    return rows.sparkSession.createDataFrame(out, "fold int, p double, r double, f double")
 
 
 def best_of(train: DataFrame, test: DataFrame, attempts: int = 10, depth: int = 6) -> DataFrame:
-    """attempt, p, r, f on the test nodes for several balanced samples, best first."""
-    out = None
-    for seed in range(attempts):
-        tree = fit(balanced_sample(train, seed), depth=depth)
-        one = prf(test.withColumn("said", tree.predict())).withColumn("attempt", F.lit(seed))
-        out = one if out is None else out.unionByName(one)
-    return out.orderBy(F.desc("f"), "attempt")
+    """attempt, p, r, f on the test nodes for several balanced samples, best first; all are scored in one pass."""
+    trees = [fit(balanced_sample(train, seed), depth=depth) for seed in range(attempts)]
+    said = test.select("label", F.posexplode(F.array(*[t.predict() for t in trees])).alias("attempt", "said"))
+    a = said.groupBy("attempt").agg(F.count_if(F.expr("said = 1 and label = 1")).alias("c"), F.count_if(F.expr("said = 1")).alias("s"), F.count_if(F.expr("label = 1")).alias("t"))
+    p, r = F.try_divide("c", "s"), F.try_divide("c", "t")
+    return a.select("attempt", F.round(p, 6).alias("p"), F.round(r, 6).alias("r"), F.round(F.try_divide(2 * p * r, p + r), 6).alias("f")).orderBy(F.desc("f"), "attempt")

@@ -129,6 +129,20 @@ def extract_structure(pages: DataFrame, params: Params = DEFAULT, engine: str =
     return page_pass(pages, fn, S.BLOCKS)
 
 
+def variant_blocks(pages: DataFrame, variants: dict[str, Params]) -> DataFrame:
+    """variant, page_id, level, heading, parent (heading text) of every block under each of several parameter sets, in one pass."""
+
+    def fn(i: object, h: str | None) -> Iterator[Row]:
+        for name, params in variants.items():
+            p = prepare(h, params)
+            blocks = segment(p, params)[0]
+            text = [p.title if b.heading < 0 else p.content[b.heading] for b in blocks]
+            for b, t in zip(blocks, text):
+                yield (name, i, b.level, t, text[b.parent] if b.parent >= 0 else None)
+
+    return page_pass(pages, fn, "variant string, page_id long, level int, heading string, parent string")
+
+
 def outline_json(blocks: DataFrame) -> DataFrame:
     """page_id, outline: headings in document order with their depth, as JSON."""
     item = F.struct("block_id", F.col("logical_depth").alias("depth"), F.col("heading_text").alias("heading"))

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import re
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 Outline = list[tuple[int, str]]  # (depth, label) in document order, the root first
@@ -71,6 +71,21 @@ def search_blocks(blocks: DataFrame, query: str, k: int = 10) -> DataFrame:
     return trail.select("page_id", "block_id", text.alias("trail"), hits.alias("score")).where("score > 0").orderBy(F.desc("score"), "page_id", "block_id").limit(k)
 
 
+def search_by_text(blocks: DataFrame, raws: DataFrame, queries: DataFrame, k: int = 3) -> DataFrame:
+    """item_id, page_id, block_id, score: for each query the k blocks whose text has most of its distinct words (ties: page, block).
+
+    ``raws``: page_id, raw; ``queries``: item_id, text. Words are letters a to z and digits.
+    """
+    words = lambda c: F.array_distinct(F.regexp_extract_all(F.lower(c), F.lit("([a-z0-9]+)"), F.lit(1)))
+    r = F.col("block_ranges")[0]
+    text = F.expr("substring(raw, block_ranges[0].s + 1, block_ranges[0].e - block_ranges[0].s)")
+    own = blocks.where(r.isNotNull()).join(raws, "page_id").select("page_id", "block_id", F.explode(words(text)).alias("word"))
+    asked = queries.select("item_id", F.explode(words(F.col("text"))).alias("word"))
+    hits = own.join(asked, "word").groupBy("item_id", "page_id", "block_id").agg(F.count(F.lit(1)).alias("score"))
+    place = F.row_number().over(Window.partitionBy("item_id").orderBy(F.desc("score"), "page_id", "block_id"))
+    return hits.withColumn("place", place).where(F.col("place") <= k).drop("place")
+
+
 MARKERS = re.compile(r"^(?:[•▪■●○◆►▶*–—-]|\(?\d+[.)]|[IVX]+\.)\s")
 
 

@@ -8,20 +8,26 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..ship import keep
+
 RELATIONS = ("parent", "ancestor", "sibling", "child", "descendant")
 
 
-def ancestor_pairs(h: DataFrame, most: int = 64) -> DataFrame:
-    """page_id, id, other: every proper ancestor, by joining parents until none is left (depth is small)."""
-    step = h.where("parent is not null and parent <> 0").select("page_id", "id", F.col("parent").alias("other"))
-    up = step.select("page_id", F.col("id").alias("other"), F.col("other").alias("next"))
-    out, now = step, step
-    for _ in range(most):
-        now = now.join(up, ["page_id", "other"]).select("page_id", "id", F.col("next").alias("other"))
-        if now.isEmpty():
-            break
-        out = out.unionByName(now)
-    return out
+def ancestor_pairs(h: DataFrame) -> DataFrame:
+    """page_id, id, other: every proper ancestor at any depth.
+
+    The reach doubles each round: an ancestor's ancestors are ancestors. The rounds end
+    when none adds a pair, so a cycle ends them too.
+    """
+    now = h.where("parent is not null and parent <> 0").select("page_id", "id", F.col("parent").alias("other")).distinct()
+    n = -1
+    while True:
+        now = keep(now, "ancestors")
+        before, n = n, now.count()
+        if n == before:
+            return now
+        up = now.select("page_id", F.col("id").alias("other"), F.col("other").alias("next"))
+        now = now.unionByName(now.join(up, ["page_id", "other"]).select("page_id", "id", F.col("next").alias("other"))).distinct()
 
 
 def pairs(h: DataFrame, rel: str) -> DataFrame:
@@ -50,22 +56,29 @@ def pair_counts(h: DataFrame, rel: str) -> DataFrame:
     return pairs(h, rel).groupBy("page_id", "id").agg(F.count(F.lit(1)).alias("k"))
 
 
+def _right_pairs(extracted: DataFrame, truth: DataFrame, m: DataFrame, rel: str) -> DataFrame:
+    """page_id, n_c: relatives that match themselves and stand in the relation on both sides."""
+    e = pairs(extracted, rel).select("page_id", F.col("id").alias("ei"), F.col("other").alias("eo"))
+    t = pairs(truth, rel).select("page_id", F.col("id").alias("ti"), F.col("other").alias("to"))
+    met = e.join(m, ["page_id", "ei"]).join(m.select("page_id", F.col("ei").alias("eo"), F.col("ti").alias("to")), ["page_id", "eo"])
+    return met.join(t, ["page_id", "ti", "to"], "left_semi").groupBy("page_id").agg(F.count(F.lit(1)).alias("n_c"))
+
+
+def _right_siblings(extracted: DataFrame, truth: DataFrame, m: DataFrame) -> DataFrame:
+    """The same for siblings by sizes: matched items under one parent on both sides are siblings of each other; no pairs."""
+    up = F.coalesce(F.col("parent"), F.lit(0))
+    e = extracted.select("page_id", F.col("id").alias("ei"), up.alias("up_e"))
+    t = truth.select("page_id", F.col("id").alias("ti"), up.alias("up_t"))
+    groups = m.join(e, ["page_id", "ei"]).join(t, ["page_id", "ti"]).groupBy("page_id", "up_e", "up_t").agg(F.count(F.lit(1)).alias("k"))
+    return groups.groupBy("page_id").agg(F.sum(F.col("k") * (F.col("k") - 1)).alias("n_c")).where("n_c > 0")
+
+
 def relation_prf(extracted: DataFrame, truth: DataFrame, matched: DataFrame, rel: str, average: str = "macro") -> DataFrame:
     """p, r, f of one relation, anchored on matched items (page_id, item, block)."""
-    m = matched.select("page_id", F.col("item").alias("ei"), F.col("block").alias("ti"))
+    m = keep(matched.select("page_id", F.col("item").alias("ei"), F.col("block").alias("ti")), "matched")
     e_all = pair_counts(extracted, rel).join(m.select("page_id", F.col("ei").alias("id")), ["page_id", "id"]).groupBy("page_id").agg(F.sum("k").alias("n_e"))
     t_all = pair_counts(truth, rel).join(m.select("page_id", F.col("ti").alias("id")), ["page_id", "id"]).groupBy("page_id").agg(F.sum("k").alias("n_t"))
-    # relatives that match themselves and stand in the relation on both sides; only matched items are expanded
-    inner_e = extracted.join(m.select("page_id", F.col("ei").alias("id")), ["page_id", "id"]) if rel == "sibling" else extracted
-    inner_t = truth.join(m.select("page_id", F.col("ti").alias("id")), ["page_id", "id"]) if rel == "sibling" else truth
-    e = pairs(inner_e, rel).select("page_id", F.col("id").alias("ei"), F.col("other").alias("eo"))
-    t = pairs(inner_t, rel).select("page_id", F.col("id").alias("ti"), F.col("other").alias("to"))
-    right = (
-        e.join(m, ["page_id", "ei"])
-        .join(m.select("page_id", F.col("ei").alias("eo"), F.col("ti").alias("to")), ["page_id", "eo"])
-        .join(t, ["page_id", "ti", "to"], "left_semi")
-        .groupBy("page_id").agg(F.count(F.lit(1)).alias("n_c"))
-    )
+    right = _right_siblings(extracted, truth, m) if rel == "sibling" else _right_pairs(extracted, truth, m, rel)
     page = e_all.join(t_all, "page_id", "full").join(right, "page_id", "left").select("page_id", "n_e", "n_t", F.coalesce("n_c", F.lit(0)).alias("n_c"))
     if average == "micro":
         s = page.agg(F.try_divide(F.sum("n_c"), F.sum("n_e")).alias("p"), F.try_divide(F.sum("n_c"), F.sum("n_t")).alias("r"))

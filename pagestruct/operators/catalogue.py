@@ -122,9 +122,11 @@ def _(spark, d):
     return s.unpivot("s_suppkey", ["nation", "key"], "what", "v")
 
 
-@plan("g_approx_distinct")
+@plan("g_approx_distinct", "SELECT o_orderstatus, count(DISTINCT o_custkey) AS custs, TRUE AS near FROM orders GROUP BY o_orderstatus")
 def _(spark, d):
-    return table(spark, d, "orders").groupBy("o_orderstatus").agg(F.approx_count_distinct("o_custkey", 0.02).alias("custs"))
+    """The sketch's count lies within five of its standard errors of the exact one."""
+    exact = F.count_distinct("o_custkey")
+    return table(spark, d, "orders").groupBy("o_orderstatus").agg(exact.alias("custs"), (F.abs(F.approx_count_distinct("o_custkey", 0.02) - exact) <= 0.1 * exact).alias("near"))
 
 
 # --- windows ----------------------------------------------------------------------------------------------------------
@@ -176,7 +178,7 @@ sql("f_char_vs_byte_len", "SELECT doc_id, CAST(length(text) AS BIGINT) AS chars,
 sql("f_url_parts", "SELECT page_id, regexp_extract(url, '^([a-z]+)://', 1) AS scheme, regexp_extract(url, '^[a-z]+://([^/?#]+)', 1) AS host, regexp_extract(url, '^[a-z]+://[^/?#]+([^?#]*)', 1) AS path FROM {pages}")
 sql("f_string_misc", "SELECT p_partkey, upper(p_name) AS u, substring(p_name, 2, 5) AS s, replace(p_name, 'a', 'A') AS r, lpad(CAST(p_partkey AS VARCHAR), 8, '0') AS l, reverse(p_brand) AS rv, trim(concat('  ', p_type, ' ')) AS t FROM {part}", spark="SELECT p_partkey, upper(p_name) AS u, substring(p_name, 2, 5) AS s, replace(p_name, 'a', 'A') AS r, lpad(CAST(p_partkey AS STRING), 8, '0') AS l, reverse(p_brand) AS rv, trim(concat('  ', p_type, ' ')) AS t FROM {part}")
 sql("f_levenshtein", "SELECT a.n_name AS a, b.n_name AS b, CAST(levenshtein(a.n_name, b.n_name) AS BIGINT) AS d FROM {nation} a JOIN {nation} b ON a.n_regionkey = b.n_regionkey AND a.n_nationkey < b.n_nationkey")
-sql("f_regexp", "SELECT doc_id, regexp_extract(text, '([0-9]+)', 1) AS first_number, regexp_replace(substring(text, 1, 60), '[aeiou]', '*', 'g') AS masked FROM {documents}", spark="SELECT doc_id, regexp_extract(text, '([0-9]+)', 1) AS first_number, regexp_replace(substring(text, 1, 60), '[aeiou]', '*') AS masked FROM {documents}")
+sql("f_regexp", "SELECT doc_id, regexp_extract(text, '([0-9]+)', 1) AS first_number, regexp_replace(text, '[aeiou]', '*', 'g') AS masked FROM {documents}", spark="SELECT doc_id, regexp_extract(text, '([0-9]+)', 1) AS first_number, regexp_replace(text, '[aeiou]', '*') AS masked FROM {documents}")
 sql("f_date_trunc_diff", "SELECT o_orderkey, CAST(date_trunc('month', o_orderdate) AS DATE) AS m, CAST(date_diff('day', CAST(o_orderdate AS DATE), DATE '1999-01-01') AS BIGINT) AS days, CAST(extract(quarter FROM o_orderdate) AS BIGINT) AS q FROM {orders}", spark="SELECT o_orderkey, CAST(date_trunc('month', o_orderdate) AS DATE) AS m, CAST(datediff(DATE'1999-01-01', CAST(o_orderdate AS DATE)) AS BIGINT) AS days, CAST(extract(quarter FROM o_orderdate) AS BIGINT) AS q FROM {orders}")
 sql("f_interval_arith", "SELECT event_id, CAST(date_diff('second', ts, ts + INTERVAL 90 MINUTE) AS BIGINT) AS s, CAST(CAST(ts + INTERVAL 1 MONTH AS DATE) AS VARCHAR) AS next_month FROM {events}", spark="SELECT event_id, CAST(timestampdiff(SECOND, ts, ts + INTERVAL '90' MINUTE) AS BIGINT) AS s, CAST(CAST(add_months(CAST(ts AS DATE), 1) AS DATE) AS STRING) AS next_month FROM {events}")
 sql("f_month_names", "SELECT o_orderkey, strftime(o_orderdate, '%b') AS m FROM {orders}", spark="SELECT o_orderkey, date_format(o_orderdate, 'MMM') AS m FROM {orders}")
@@ -202,16 +204,7 @@ sql("k_kfold", "SELECT doc_id, CAST(doc_id * 7919 % 10 AS BIGINT) AS fold FROM {
 sql("d_exact_dups", "SELECT md5(text) AS h, count(*) AS n, min(doc_id) AS first_id FROM {documents} GROUP BY md5(text) HAVING count(*) > 1")
 
 
-@plan("k_strata_sample")
-def _(spark, d):
-    return table(spark, d, "documents").select("doc_id", "lang").sampleBy("lang", {"en": 0.2, "de": 0.5, "fr": 0.5, "es": 0.5}, seed=7)
-
-
-@plan("d_near_dups")
-def _(spark, d):
-    """Pages whose templates share the least of 16 shingle hashes, as a guard against one template dominating."""
-    words = F.split(F.regexp_replace("html", "<[^>]*>", " "), r"\s+")
-    shingles = F.transform(F.sequence(F.lit(1), F.greatest(F.size(words) - 4, F.lit(1))), lambda i: F.xxhash64(F.slice(words, i, 5)))
-    sketch = F.slice(F.array_sort(F.array_distinct(shingles)), 1, 16)
-    s = table(spark, d, "pages").select("page_id", F.xxhash64(sketch).alias("h"))
-    return s.groupBy("h").agg(F.count(F.lit(1)).alias("n"), F.min("page_id").alias("first_page")).where("n > 1").select("first_page", "n")
+# shares by language from a hash that any engine can find again
+sql("k_strata_sample", "SELECT doc_id, lang FROM {documents} WHERE doc_id * 7919 % 1000 < CASE lang WHEN 'en' THEN 200 ELSE 500 END")
+# pages of one template: equal once their text is left out
+sql("d_same_template", "SELECT md5(regexp_replace(html, '>[^<]*<', '><', 'g')) AS template, count(*) AS n, min(page_id) AS first_page FROM {pages} GROUP BY 1 HAVING count(*) > 1", spark="SELECT md5(regexp_replace(html, '>[^<]*<', '><')) AS template, count(*) AS n, min(page_id) AS first_page FROM {pages} GROUP BY 1 HAVING count(*) > 1")

@@ -1,7 +1,8 @@
 """Truth and extraction tables with planted errors, in SQL for both engines.
 
-Fifty pages of thirty blocks in two levels; which blocks are missing, shifted, doubled
-or given alternatives and transitions follows from the remainders of block and page.
+Fifty pages of thirty blocks, under one another up to four deep; which blocks are missing,
+shifted, doubled or given alternatives and transitions follows from the remainders of
+block and page.
 """
 
 from __future__ import annotations
@@ -9,7 +10,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-_BASE = """SELECT n.n_regionkey + 5 * j.j AS page_id, 1 + 6 * n.i + k.k AS block_id, CASE WHEN k.k = 0 THEN 0 ELSE 1 + 6 * n.i END AS parent, CASE WHEN k.k = 0 THEN 1 ELSE 2 END AS level
+_BASE = """SELECT n.n_regionkey + 5 * j.j AS page_id, 1 + 6 * n.i + k.k AS block_id, CASE k.k WHEN 0 THEN 0 WHEN 3 THEN 3 + 6 * n.i WHEN 4 THEN 4 + 6 * n.i WHEN 5 THEN 2 + 6 * n.i ELSE 1 + 6 * n.i END AS parent, CASE WHEN k.k = 0 THEN 1 ELSE 2 END AS level
 FROM (SELECT n_regionkey, row_number() OVER (PARTITION BY n_regionkey ORDER BY n_nationkey) - 1 AS i FROM {nation}) n
 CROSS JOIN (SELECT 0 AS k UNION ALL SELECT 1 UNION ALL SELECT 2 UNION ALL SELECT 3 UNION ALL SELECT 4 UNION ALL SELECT 5) k
 CROSS JOIN (SELECT 0 AS j UNION ALL SELECT 1 UNION ALL SELECT 2 UNION ALL SELECT 3 UNION ALL SELECT 4 UNION ALL SELECT 5 UNION ALL SELECT 6 UNION ALL SELECT 7 UNION ALL SELECT 8 UNION ALL SELECT 9) j"""

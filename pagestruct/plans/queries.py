@@ -2,22 +2,27 @@
 
 from __future__ import annotations
 
+import functools
+
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .. import render
 from ..baselines import sets, tree, visual
-from ..extract import extract_structure, list_verdicts, outline_json, page_facts, parse_pages, ranked_lists, style_lists_relational
+from ..extras import search_by_text
+from ..extract import extract_structure, list_verdicts, outline_json, page_facts, parse_pages, ranked_lists, style_lists_relational, variant_blocks
 from ..functions import ranges as R
 from ..functions.register import block_outline, register
 from ..measures import accuracy, agreement, assumptions, relations
 from ..operators.catalogue import ORACLES, QUERIES, plan, sql, table
 from ..params import DEFAULT, VARIANTS
+from ..ship import keep
 from ..sources import io
 from ..streaming import streams  # noqa: F401  registers its queries
-from ..streaming.streams import _folder
+from ..streaming.streams import _folder, pages_stream
 from ..tune import fit_params
 from . import fixtures as X
+from . import traps
 
 pages = lambda spark, d: table(spark, d, "pages").select("page_id", "url", "html")
 
@@ -33,7 +38,7 @@ def _(spark, d):
     return n.where(F.col("tag").isin("p", "b", "li", "a", "h1", "nav", "article", "footer", "div", "br")).groupBy("tag").agg(F.count(F.lit(1)).alias("n"))
 
 
-@plan("m_parse_node_depths", "SELECT CAST(n_regionkey AS BIGINT) AS page_id, CAST(1 + 22 * count(*) AS BIGINT) AS n_nodes, CAST(2 AS BIGINT) AS max_depth FROM nation GROUP BY n_regionkey")
+@plan("m_parse_node_depths", "SELECT CAST(n_regionkey AS BIGINT) AS page_id, CAST(1 + 32 * count(*) AS BIGINT) AS n_nodes, CAST(2 AS BIGINT) AS max_depth FROM nation GROUP BY n_regionkey")
 def _(spark, d):
     f = page_facts(render.pages(spark, d, "r1"))
     return f.select("page_id", F.col("n_nodes").cast("long").alias("n_nodes"), F.col("max_depth").cast("long").alias("max_depth"))
@@ -48,7 +53,7 @@ def _(spark, d):
     return both
 
 
-@plan("m_style_font_px", "SELECT 'h2' AS up, CAST(24.0 AS DOUBLE) AS px, CAST(700 AS BIGINT) AS weight UNION ALL SELECT 'h3', 18.72, 700 UNION ALL SELECT 'p', 16.0, 400")
+@plan("m_style_font_px", "SELECT 'h2' AS up, CAST(24.0 AS DOUBLE) AS px, CAST(700 AS BIGINT) AS weight UNION ALL SELECT 'h3', 18.72, 700 UNION ALL SELECT 'p', 16.0, 400 UNION ALL SELECT 'address', 16.0, 400")
 def _(spark, d):
     n = parse_pages(render.pages(spark, d, "r1")).where("kind = 't'")
     return n.select(F.regexp_extract("tag_path", r"/([a-z0-9]+)/text\(\)$", 1).alias("up"), F.col("font_px").cast("double").alias("px"), F.col("font_weight").cast("long").alias("weight")).distinct()
@@ -64,9 +69,13 @@ def _(spark, d):
     return page_facts(pages(spark, d), DEFAULT.but(melt=False)).select("page_id", F.col("n_text").cast("long").alias("leaves"))
 
 
-@plan("m_blank_nodes", "SELECT CAST(n_regionkey AS BIGINT) AS page_id, CAST(0 AS BIGINT) AS blanks FROM nation GROUP BY n_regionkey")
+@plan("m_blank_nodes", "SELECT CAST(n_regionkey AS BIGINT) AS page_id, CAST(2 * count(*) + count_if(n_nationkey % 2 = 0) AS BIGINT) AS blanks FROM nation GROUP BY n_regionkey")
 def _(spark, d):
-    return page_facts(render.pages(spark, d, "r1")).select("page_id", F.col("n_blank").cast("long").alias("blanks"))
+    """Leaves of white space alone: two around each paragraph, a third inside one of every second nation."""
+    body = "concat(' <p>', name, CASE WHEN n_nationkey % 2 = 0 THEN '<span>&#160;\\n </span>' ELSE '' END, '</p> ', '<hr>')"
+    sections = "SELECT cast(n_regionkey AS bigint) AS page_id, n_nationkey, n_name AS name FROM {nation}"
+    p = render._run(spark, d, f"WITH s AS ({sections}) SELECT page_id, {render._page('page_id', render._agg('spark', body, 'n_nationkey'))} AS html FROM s GROUP BY page_id")
+    return page_facts(p).select("page_id", F.col("n_blank").cast("long").alias("blanks"))
 
 
 _YM = render.duckdb_sql(render._year_months("duckdb"))
@@ -93,7 +102,7 @@ def _(spark, d):
     return page_facts(render.pages(spark, d, "r5")).select("page_id", F.col("n_text").cast("long").alias("texts"), F.col("n_img").cast("long").alias("images"))
 
 
-_R1_LISTS = "SELECT CAST(n_regionkey AS BIGINT) AS page_id, 1 AS list_rank, CAST(count(*) AS BIGINT) AS n, 1 AS front_depth FROM nation GROUP BY n_regionkey UNION ALL SELECT CAST(n_regionkey AS BIGINT), 2, CAST(5 * count(*) AS BIGINT), 1 FROM nation GROUP BY n_regionkey UNION ALL SELECT CAST(n_regionkey AS BIGINT), 3, CAST(5 * count(*) AS BIGINT), 1 FROM nation GROUP BY n_regionkey"
+_R1_LISTS = "SELECT CAST(n_regionkey AS BIGINT) AS page_id, 1 AS list_rank, CAST(count(*) AS BIGINT) AS n, 1 AS front_depth FROM nation GROUP BY n_regionkey UNION ALL SELECT CAST(n_regionkey AS BIGINT), 2, CAST(5 * count(*) AS BIGINT), 1 FROM nation GROUP BY n_regionkey UNION ALL SELECT CAST(n_regionkey AS BIGINT), 3, CAST(5 * count(*) AS BIGINT), 1 FROM nation GROUP BY n_regionkey UNION ALL SELECT CAST(n_regionkey AS BIGINT), 4, CAST(5 * count(*) AS BIGINT), 1 FROM nation GROUP BY n_regionkey"
 
 
 @plan("m_style_lists", _R1_LISTS)
@@ -114,7 +123,7 @@ def _(spark, d):
     return x.join(ok, "page_id", "left_semi").select("page_id", "list_rank", F.col("n").cast("long").alias("n"), "front_depth")
 
 
-@plan("q_recursive_climb", "SELECT CAST(n_regionkey AS BIGINT) AS page_id, CAST(11 * count(*) AS BIGINT) AS leaves, CAST(22 * count(*) AS BIGINT) AS steps FROM nation GROUP BY n_regionkey")
+@plan("q_recursive_climb", "SELECT CAST(n_regionkey AS BIGINT) AS page_id, CAST(16 * count(*) AS BIGINT) AS leaves, CAST(32 * count(*) AS BIGINT) AS steps FROM nation GROUP BY n_regionkey")
 def _(spark, d):
     """The climb to the root as a recursive query over node rows."""
     n = parse_pages(render.pages(spark, d, "r1")).select("page_id", "pre", "parent", "kind")
@@ -156,6 +165,24 @@ def _(spark, d):
     return v.agg(F.sum("n").alias("members"), *[F.round(F.sum(F.col(c) * F.col("n"))).cast("long").alias(a) for c, a in (("share2", "empty"), ("share4", "repeated"), ("share5", "short"))])
 
 
+_R4_OK = f"ym AS ({_YM}), ok AS (SELECT n_nationkey FROM ym GROUP BY n_nationkey HAVING bool_or(m % 2 = 0) AND count(DISTINCT y) > 1)"
+
+
+@plan("m_cond1", f"WITH {_R4_OK} SELECT CAST(n_nationkey AS BIGINT) AS page_id, CAST(count(*) AS BIGINT) AS n, CAST(1 AS DOUBLE) AS share, FALSE AS accepted FROM ym WHERE n_nationkey IN (FROM ok) GROUP BY n_nationkey")
+def _(spark, d):
+    """The sentences of the running example: their fronts are the items that already hold a month."""
+    v = list_verdicts(render.pages(spark, d, "r4"))
+    ok = v.groupBy("page_id").agg(F.max("list_rank").alias("k"), F.max(F.expr("CASE WHEN list_rank = 1 THEN n END")).alias("years")).where("k = 3 and years > 1").select("page_id")
+    return v.where("list_rank = 3").join(ok, "page_id", "left_semi").select("page_id", F.col("n").cast("long").alias("n"), F.col("share1").alias("share"), "accepted")
+
+
+@plan("m_cond3", f"WITH cells AS ({render.duckdb_sql(render._cells('varchar'))}), per AS (SELECT n_regionkey, n_nationkey, count(*) AS k FROM cells GROUP BY ALL) SELECT CAST(n_regionkey AS BIGINT) AS page_id, 1 AS list_rank, CASE WHEN count(*) = 1 THEN 1.0 ELSE 0.0 END AS share, count(*) > 1 AS accepted FROM per GROUP BY n_regionkey UNION ALL SELECT CAST(n_regionkey AS BIGINT), 2, sum(CASE WHEN k = 1 THEN k ELSE 0 END) / sum(k), sum(CASE WHEN k = 1 THEN k ELSE 0 END) / sum(k) <= 0.7 FROM per GROUP BY n_regionkey UNION ALL SELECT CAST(n_regionkey AS BIGINT), 3, 1.0, FALSE FROM per GROUP BY n_regionkey")
+def _(spark, d):
+    """Share of members alone in their parent block: nations, segments, and paragraphs, of which each block has one."""
+    v = list_verdicts(render.pages(spark, d, "r1")).where("list_rank <= 3")
+    return v.select("page_id", "list_rank", F.col("share3").alias("share"), "accepted")
+
+
 def _named_blocks(spark: SparkSession, d: str, name: str, params=DEFAULT) -> DataFrame:
     b = extract_structure(render.pages(spark, d, name), params)
     up = b.select("page_id", F.col("block_id").alias("parent_block_id"), F.col("heading_text").alias("parent"))
@@ -173,13 +200,16 @@ for _name in render.SETS:
     plan(f"m_blocks_{_name}", render.duckdb_sql(render.TRUTHS[_name]("duckdb")) if _name in render.TRUTHS else None)(_block_query(_name))
 
 
+plan("st_pages_stream", f"WITH {_PARAS} SELECT page_id, row_number() OVER (PARTITION BY page_id ORDER BY i) AS block_id, heading_text, block_chars FROM (SELECT k.page_id, k.i, k.t AS heading_text, CAST(sum(p.n) AS BIGINT) AS block_chars FROM kept k JOIN paras p ON p.page_id = k.page_id AND p.i >= k.i AND p.i < k.nx GROUP BY k.page_id, k.i, k.t)")(pages_stream)
+
+
 @plan("m_blocks_relational", f"WITH {_PARAS} SELECT k.page_id, k.t AS heading_text, CAST(sum(p.n) AS BIGINT) AS block_chars FROM kept k JOIN paras p ON p.page_id = k.page_id AND p.i >= k.i AND p.i < k.nx GROUP BY k.page_id, k.i, k.t")
 def _(spark, d):
     """The relational twin on pages."""
     return extract_structure(pages(spark, d), engine="relational").where("block_id <> 0").select("page_id", "heading_text", F.col("block_chars").cast("long").alias("block_chars"))
 
 
-@plan("m_member_filter")
+@plan("m_member_filter", f"WITH {_PARAS} SELECT s.page_id, CAST(s.n AS BIGINT) AS members, coalesce(k.kept, 0) AS kept FROM shares s LEFT JOIN (SELECT page_id, count(*) AS kept FROM kept GROUP BY page_id) k ON k.page_id = s.page_id WHERE s.page_id IN (FROM good)")
 def _(spark, d):
     """Members dropped from accepted lists by conditions 1 and 2."""
     v = list_verdicts(pages(spark, d)).where("accepted").groupBy("page_id").agg(F.sum("n").alias("members"))
@@ -187,7 +217,22 @@ def _(spark, d):
     return v.join(b, "page_id", "left").select("page_id", "members", F.coalesce("kept", F.lit(0)).alias("kept"))
 
 
-@plan("m_trial_blocks", "SELECT CAST(n_regionkey AS BIGINT) AS page_id, CAST(count(*) AS BIGINT) AS n, CAST(22 * count(*) AS BIGINT) AS last_end FROM nation GROUP BY n_regionkey")
+@plan("m_trial_blocks_r3", f"WITH {render.duckdb_sql(render._r3_pages('duckdb'))} SELECT page_id, count(DISTINCT p_type) AS n, 1 + 2 * count(DISTINCT p_type) + 2 * count(*) AS last_end FROM own GROUP BY page_id HAVING count(DISTINCT p_type) > 1")
+def _(spark, d):
+    """Terms of a definition list: a block stops at the next term, the last one at the end of the list."""
+    v = list_verdicts(render.pages(spark, d, "r3")).where("list_rank = 1 and n > 1")
+    return v.select("page_id", F.col("n").cast("long").alias("n"), F.array_max("ends").cast("long").alias("last_end"))
+
+
+@plan("m_front_climb_r4", f"WITH {_R4_OK} SELECT CAST(n_nationkey AS BIGINT) AS page_id, CAST(3 * count(DISTINCT y) + 9 * count(*) AS BIGINT) AS steps FROM ym WHERE n_nationkey IN (FROM ok) GROUP BY n_nationkey")
+def _(spark, d):
+    """All steps from the leaves of the running example to the root: years 3, months 5, sentences 4."""
+    n = parse_pages(render.pages(spark, d, "r4"))
+    melted = n.where("kind = 't'").groupBy("page_id").agg(F.count_distinct(F.expr("CASE WHEN tag_path LIKE '%/li/a/%' THEN 1 END")).alias("links"), F.count_distinct(F.expr("CASE WHEN tag_path NOT LIKE '%/li/%' THEN text END")).alias("years")).where("links = 0 and years > 1").select("page_id")
+    return n.where("kind = 't'").join(melted, "page_id", "left_semi").groupBy("page_id").agg(F.sum("depth").cast("long").alias("steps"))
+
+
+@plan("m_trial_blocks", "SELECT CAST(n_regionkey AS BIGINT) AS page_id, CAST(count(*) AS BIGINT) AS n, CAST(32 * count(*) AS BIGINT) AS last_end FROM nation GROUP BY n_regionkey")
 def _(spark, d):
     """Ends of the first list's blocks on the flat pages: the last one closes with the page."""
     v = list_verdicts(render.pages(spark, d, "r1")).where("list_rank = 1")
@@ -199,58 +244,91 @@ def _(spark, d):
     return extract_structure(render.pages(spark, d, "r7")).groupBy("level", "logical_depth").agg(F.count(F.lit(1)).alias("n"))
 
 
-@plan("m_outline_json")
+_OUTLINE = f"""WITH cells AS ({render.duckdb_sql(render._cells('varchar'))}), rows AS (SELECT n_regionkey AS page_id, n_nationkey AS a, 0 AS b, 1 AS depth, n_name AS heading FROM nation UNION ALL SELECT n_regionkey, n_nationkey, k, 2, seg FROM cells UNION ALL SELECT r_regionkey, -1, 0, 0, r_name FROM region WHERE r_regionkey IN (SELECT n_regionkey FROM nation))
+SELECT CAST(page_id AS BIGINT) AS page_id, '[' || string_agg('{{"depth":' || depth || ',"heading":"' || heading || '"}}', ',' ORDER BY a, b) || ']' AS outline FROM rows GROUP BY page_id"""
+
+
+@plan("m_outline_json", _OUTLINE)
 def _(spark, d):
     return outline_json(extract_structure(render.pages(spark, d, "r1")))
 
 
+#: Sets whose headings are text, so that truth has ranges in the raw string.
+TEXT_SETS = ("r1", "r2", "r3", "r4", "r6", "r7", "r8")
+
+
+def _text_pages(spark: SparkSession, d: str) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """The pages of the text sets, their nodes, and their true blocks (page_id, block, level, hs, he, bs, be): what the relational tables say, placed on the parsed leaves."""
+    p = keep(render.all_pages(spark, d, TEXT_SETS), "pages")
+    nodes = keep(parse_pages(p), "nodes")
+    return p, nodes, keep(render.truth_ranges(nodes, render.all_truth(spark, d, TEXT_SETS)), "truth")
+
+
+def _of(df: DataFrame, what: str) -> DataFrame:
+    """page_id, block, ranges, transitions of true headings or blocks."""
+    s, e = ("hs", "he") if what == "headings" else ("bs", "be")
+    return df.select("page_id", "block", F.array(F.struct(F.col(s).alias("s"), F.col(e).alias("e"))).alias("ranges"), F.array().cast(R.TYPE).alias("transitions"))
+
+
+@plan("m_truth_ranges", " UNION ALL ".join(f"SELECT '{n}' AS pages, level, count(*) AS n, count(*) AS found FROM ({render.duckdb_sql(render.TRUTHS[n]('duckdb'))}) WHERE level > 0 GROUP BY level" for n in TEXT_SETS))
+def _(spark, d):
+    """True blocks by set and level, and how many of them the segmenter finds at the same ranges."""
+    p, _, t = _text_pages(spark, d)
+    rng = lambda c: F.struct(F.col(c)[0]["s"].alias("s"), F.col(c)[0]["e"].alias("e"))
+    b = extract_structure(p).where("block_id <> 0").select("page_id", rng("heading_ranges").alias("h"), rng("block_ranges").alias("b"), F.lit(1).alias("hit"))
+    both = t.withColumn("h", F.struct(F.col("hs").alias("s"), F.col("he").alias("e"))).withColumn("b", F.struct(F.col("bs").alias("s"), F.col("be").alias("e"))).join(b, ["page_id", "h", "b"], "left")
+    return both.groupBy(render.set_of(F.col("page_id"), TEXT_SETS).alias("pages"), "level").agg(F.count(F.lit(1)).alias("n"), F.count("hit").alias("found"))
+
+
 def _annotated(spark: SparkSession, d: str) -> DataFrame:
-    """page_id, html, truth ranges of R8, from the pages' own structure (known to equal the relational truth)."""
-    p = render.pages(spark, d, "r8")
-    b = extract_structure(p).where("block_id <> 0")
-    t = b.groupBy("page_id").agg(F.collect_list(F.struct(F.col("heading_ranges")[0]["s"].alias("hs"), F.col("heading_ranges")[0]["e"].alias("he"), F.col("block_ranges")[0]["s"].alias("bs"), F.col("block_ranges")[0]["e"].alias("be"))).alias("truth"))
-    return p.join(t, "page_id")
+    """page_id, html, truth of the training pages of all text sets."""
+    p, _, t = _text_pages(spark, d)
+    t = t.groupBy("page_id").agg(F.collect_list(F.struct("hs", "he", "bs", "be")).alias("truth"))
+    return p.where(accuracy.split_of(F.col("page_id")) == "train").join(t, "page_id", "left")
 
 
 @plan("m_fit_params")
 def _(spark, d):
-    p, f = fit_params(_annotated(spark, d), rounds=4)
+    """Greedy fit on the training pages until no change gains."""
+    p, f = fit_params(keep(_annotated(spark, d), "annotated"))
     return spark.createDataFrame([(*[float(x) for x in p.theta], float(p.t), ",".join(map(str, sorted(p.off))), float(f))], "th1 double, th2 double, th3 double, th4 double, th5 double, t double, off string, f double")
 
 
 # --- variants ---------------------------------------------------------------------------------------------------------
-def _variant_scores(spark: SparkSession, d: str, params, sets_: tuple[str, ...] = ("r1", "r2", "r4", "r5")) -> DataFrame:
-    """set, p, r, f of (level-free) blocks by heading and parent against the relational truth."""
-    out = None
-    for name in sets_:
-        key = ["page_id", "heading", "parent"]
-        got = _named_blocks(spark, d, name, params).where("level > 0").groupBy(*key).agg(F.count(F.lit(1)).alias("n"))
-        want = render.truth(spark, d, name).where("level > 0").groupBy(*key).agg(F.count(F.lit(1)).alias("m"))
-        hit = got.join(want, key, "full").groupBy("page_id").agg(F.sum(F.least(F.coalesce("n", F.lit(0)), F.coalesce("m", F.lit(0)))).alias("c"), F.sum("n").alias("n"), F.sum("m").alias("m"))
-        one = accuracy.macro(hit.select("page_id", F.try_divide("c", "n").alias("p"), F.try_divide("c", "m").alias("r"))).withColumn("pages", F.lit(name))
-        out = one if out is None else out.unionByName(one)
-    return out.select("pages", "p", "r", "f")
+def _block_scores(found: DataFrame, truth: DataFrame, by: list[str]) -> DataFrame:
+    """``by``, p, r, f of blocks, found by heading and parent, against the relational truth; macro over pages."""
+    key = [*by, "page_id", "heading", "parent"]
+    got = found.where("level > 0").groupBy(*key).agg(F.count(F.lit(1)).alias("n"))
+    want = truth.where("level > 0").groupBy(*key).agg(F.count(F.lit(1)).alias("m"))
+    hit = got.join(want, key, "full").groupBy(*by, "page_id").agg(F.sum(F.least(F.coalesce("n", F.lit(0)), F.coalesce("m", F.lit(0)))).alias("c"), F.sum("n").alias("n"), F.sum("m").alias("m"))
+    return accuracy.macro(hit.select(*by, "page_id", F.try_divide("c", "n").alias("p"), F.try_divide("c", "m").alias("r")), by)
 
 
-def _variant_query(params):
-    def run(spark, d):
-        return _variant_scores(spark, d, params)
+def _variant_scores(spark: SparkSession, d: str, params, sets_: tuple[str, ...] = tuple(render.SETS)) -> DataFrame:
+    """pages, p, r, f of blocks by heading and parent against the relational truth."""
+    where = render.set_of(F.col("page_id"), sets_).alias("pages")
+    found = variant_blocks(render.all_pages(spark, d, sets_), {"it": params}).select("*", where)
+    return _block_scores(found, render.all_truth(spark, d, sets_).select("*", where), ["pages"])
 
-    return run
 
+for _name in VARIANTS:
+    plan(f"v_{_name}", traps.oracle(_name))(traps.query(_name))
 
-for _name, _params in VARIANTS.items():
-    plan(f"v_{_name}")(_variant_query(_params))
-plan("v_default")(_variant_query(DEFAULT))
+
+@plan("v_default", " UNION ALL ".join(f"SELECT '{n}' AS pages, CAST(1 AS DOUBLE) AS p, CAST(1 AS DOUBLE) AS r, CAST(1 AS DOUBLE) AS f, count(*) AS blocks FROM ({render.duckdb_sql(render.TRUTHS[n]('duckdb'))}) WHERE level > 0" for n in render.SETS))
+def _(spark, d):
+    n = render.all_truth(spark, d).where("level > 0").groupBy(render.set_of(F.col("page_id")).alias("pages")).agg(F.count(F.lit(1)).alias("blocks"))
+    return _variant_scores(spark, d, DEFAULT).join(n, "pages").select("pages", "p", "r", "f", "blocks")
 
 
-@plan("v_pages_full_page")
+@plan("w_ablation_table")
 def _(spark, d):
-    out = None
-    for name in ("full_page", "reopen_inline", "off3", "off5"):
-        one = extract_structure(pages(spark, d), VARIANTS[name]).agg(F.count_if(F.expr("block_id <> 0")).alias("blocks"), F.count_distinct("page_id").alias("pages")).withColumn("variant", F.lit(name))
-        out = one if out is None else out.unionByName(one)
-    return out
+    """Blocks under every variant on all rendered sets, from one pass over the pages."""
+    every = {"default": DEFAULT, **VARIANTS}
+    where = render.set_of(F.col("page_id")).alias("pages")
+    found = variant_blocks(render.all_pages(spark, d), every).select("*", where)
+    truth = render.all_truth(spark, d).select("*", where, F.explode(F.array(*map(F.lit, every))).alias("variant"))
+    return _block_scores(found, truth, ["variant", "pages"])
 
 
 # --- baselines --------------------------------------------------------------------------------------------------------
@@ -279,42 +357,34 @@ def _(spark, d):
     return sets.all_candidates(render.pages(spark, d, "r5"), "text+img").groupBy("page_id").agg(F.count(F.lit(1)).alias("n"))
 
 
-@plan("b_all_nodes", "SELECT CAST(n_regionkey AS BIGINT) AS page_id, CAST(1 + 11 * count(*) AS BIGINT) AS n FROM nation GROUP BY n_regionkey")
+@plan("b_all_nodes", "SELECT CAST(n_regionkey AS BIGINT) AS page_id, CAST(1 + 16 * count(*) AS BIGINT) AS n FROM nation GROUP BY n_regionkey")
 def _(spark, d):
     return sets.all_candidates(render.pages(spark, d, "r1"), "all").groupBy("page_id").agg(F.count(F.lit(1)).alias("n"))
 
 
 def _heading_nodes(spark: SparkSession, d: str) -> DataFrame:
-    """Features and labels of the leaves of R1, R3 and R4."""
-    out = None
-    for k, name in enumerate(("r1", "r3", "r4")):
-        p = render.pages(spark, d, name).withColumn("page_id", F.col("page_id") + 1000 * k)
-        h = extract_structure(p).where("block_id <> 0").select("page_id", F.col("heading_ranges")[0]["s"].alias("raw_start"))
-        one = tree.node_features(parse_pages(p), h)
-        out = one if out is None else out.unionByName(one)
-    return out
+    """Features of the leaves of all text sets, labelled by the relational truth."""
+    _, nodes, t = _text_pages(spark, d)
+    rows = tree.node_features(nodes, t.select("page_id", F.col("hs").alias("raw_start")))
+    return keep(rows.withColumn("split", accuracy.split_of(F.col("page_id"))), "features")
 
 
 @plan("b_tree_classifier")
 def _(spark, d):
-    rows = _heading_nodes(spark, d).withColumn("split", accuracy.split_of(F.col("page_id"))).cache()
-    return tree.best_of(rows.where("split = 'train'"), rows.where("split = 'test'"), attempts=2, depth=3)
+    """Ten balanced samples, a tree each, best first."""
+    rows = _heading_nodes(spark, d)
+    return tree.best_of(rows.where("split = 'train'"), rows.where("split = 'test'"))
 
 
 @plan("b_tree_cv10")
 def _(spark, d):
-    return tree.cross_validate(tree.balanced_sample(_heading_nodes(spark, d)), k=10, depth=3)
+    return tree.cross_validate(tree.balanced_sample(_heading_nodes(spark, d)), k=10)
 
 
 @plan("b_tree_mllib")
 def _(spark, d):
-    rows = _heading_nodes(spark, d).withColumn("split", accuracy.split_of(F.col("page_id"))).cache()
-    return tree.prf(tree.mllib_predictions(rows.where("split = 'train'"), rows.where("split = 'test'"), depth=4))
-
-
-def _truth_ranges(spark: SparkSession, d: str, name: str) -> DataFrame:
-    b = extract_structure(render.pages(spark, d, name)).where("block_id <> 0")
-    return b.select("page_id", F.col("block_id").alias("block"), F.col("block_ranges").alias("ranges"), F.array().cast(R.TYPE).alias("transitions"))
+    rows = _heading_nodes(spark, d)
+    return tree.prf(tree.mllib_predictions(tree.balanced_sample(rows.where("split = 'train'")), rows.where("split = 'test'")))
 
 
 @plan("b_visual_blocks")
@@ -322,14 +392,22 @@ def _(spark, d):
     return visual.visual_blocks(pages(spark, d)).groupBy("dial").agg(F.count(F.lit(1)).alias("blocks"))
 
 
+def _visual(spark: SparkSession, d: str, measure) -> DataFrame:
+    """A measure of the visual segmenter on every page of the text sets."""
+    p, _, t = _text_pages(spark, d)
+    return measure(keep(visual.visual_blocks(p), "visual"), _of(t, "blocks"))
+
+
 @plan("b_visual_best_dial")
 def _(spark, d):
-    return visual.best_dial_precision(visual.visual_blocks(render.pages(spark, d, "r1")), _truth_ranges(spark, d, "r1"))
+    best = _visual(spark, d, visual.best_dial_precision)
+    return best.groupBy(render.set_of(F.col("page_id"), TEXT_SETS).alias("pages"), "dial").agg(F.count(F.lit(1)).alias("n"), F.round(F.avg("p"), 6).alias("p"))
 
 
 @plan("b_visual_max_dial")
 def _(spark, d):
-    return visual.max_dial_recall(visual.visual_blocks(render.pages(spark, d, "r1")), _truth_ranges(spark, d, "r1"))
+    most = _visual(spark, d, visual.max_dial_recall)
+    return most.groupBy(render.set_of(F.col("page_id"), TEXT_SETS).alias("pages")).agg(F.count(F.lit(1)).alias("n"), F.round(F.avg("r"), 6).alias("r"))
 
 
 # --- measures ---------------------------------------------------------------------------------------------------------
@@ -409,58 +487,109 @@ def _(spark, d):
     return agreement.fleiss_kappa(spark.sql(_RATINGS, nation=table(spark, d, "nation")))
 
 
-def _rel_sql(rel: str) -> str:
+_NATIONS = "(SELECT n_regionkey, n_nationkey, row_number() OVER (PARTITION BY n_regionkey ORDER BY n_nationkey) - 1 AS i FROM nation)"
+#: Block-level elements of the flat pages: per nation an h2, then five times h3, p and small print.
+_ELEMENTS = f"SELECT n_regionkey AS page_id, 1 + 32 * i + k.k AS item, CASE WHEN k.k = 0 OR k.k % 6 = 2 THEN 1 ELSE 0 END AS starts FROM {_NATIONS} CROSS JOIN (SELECT unnest(range(0, 32, 2)) AS k) k"
+_KAPPA = "i AS (SELECT page_id, item, sum(label) AS h, count(*) AS n FROM r GROUP BY page_id, item), p AS (SELECT page_id, avg((h * (h - 1) + (n - h) * (n - h - 1)) / (n * (n - 1))) AS seen, sum(h) / sum(n) AS q FROM i GROUP BY page_id), k AS (SELECT CASE WHEN q * q + (1 - q) * (1 - q) < 1 THEN (seen - (q * q + (1 - q) * (1 - q))) / (1 - (q * q + (1 - q) * (1 - q))) END AS kappa FROM p) SELECT round(avg(kappa), 6) AS kappa, count(kappa) AS pages FROM k"
+
+
+@plan("a_kappa_blocks", f"WITH r AS (SELECT e.page_id, e.item, CASE WHEN (e.item * 31 + q.rater * 7) % q.m = 0 THEN 1 - e.starts ELSE e.starts END AS label FROM ({_ELEMENTS}) e CROSS JOIN {_RATERS} q), {_KAPPA}")
+def _(spark, d):
+    """Agreement of five raters on which block-level elements begin a block, over the parsed elements of the flat pages."""
+    elements = parse_pages(render.pages(spark, d, "r1")).where("kind = 'e' and depth > 0").select("page_id", F.col("pre").alias("item"), F.col("tag").isin("h2", "h3").cast("int").alias("starts"))
+    flipped = "(item * 31 + rater * 7) % m = 0"
+    rated = elements.crossJoin(spark.sql(f"SELECT * FROM {_RATERS}")).select("page_id", "item", "rater", F.expr(f"CASE WHEN {flipped} THEN 1 - starts ELSE starts END").alias("label"))
+    return agreement.fleiss_kappa(rated)
+
+
+def _rel_sql(rel: str, what: str = "mb") -> str:
+    """One relation in DuckDB, anchored on matched blocks (mb) or headings (mh); ancestors by recursion."""
+    up = "SELECT page_id, id, parent AS other FROM {h} WHERE parent <> 0"
+    over = "SELECT DISTINCT page_id, id, other FROM {h}_over"
     pairs = {
-        "parent": "SELECT page_id, id, parent AS other FROM {h} WHERE parent <> 0",
-        "child": "SELECT page_id, parent AS id, id AS other FROM {h} WHERE parent <> 0",
-        "ancestor": "SELECT page_id, id, parent AS other FROM {h} WHERE parent <> 0",
-        "descendant": "SELECT page_id, parent AS id, id AS other FROM {h} WHERE parent <> 0",
+        "parent": up,
+        "child": f"SELECT page_id, other AS id, id AS other FROM ({up})",
+        "ancestor": over,
+        "descendant": f"SELECT page_id, other AS id, id AS other FROM ({over})",
         "sibling": "SELECT a.page_id, a.id, b.id AS other FROM {h} a JOIN {h} b ON a.page_id = b.page_id AND a.parent = b.parent AND a.id <> b.id",
     }[rel]
-    return f"""{X.MATCH_H}, et AS (SELECT page_id, item AS id, parent FROM e), tt AS (SELECT page_id, block_id AS id, parent FROM t), pe AS ({pairs.replace('{h}', 'et')}), pt AS ({pairs.replace('{h}', 'tt')}),
-ne AS (SELECT pe.page_id, count(*) AS n FROM pe JOIN mb ON mb.page_id = pe.page_id AND mb.item = pe.id GROUP BY pe.page_id), nt AS (SELECT pt.page_id, count(*) AS n FROM pt JOIN mb ON mb.page_id = pt.page_id AND mb.block_id = pt.id GROUP BY pt.page_id),
-nc AS (SELECT pe.page_id, count(*) AS n FROM pe JOIN mb a ON a.page_id = pe.page_id AND a.item = pe.id JOIN mb b ON b.page_id = pe.page_id AND b.item = pe.other JOIN pt ON pt.page_id = pe.page_id AND pt.id = a.block_id AND pt.other = b.block_id GROUP BY pe.page_id),
+    climb = lambda h: f"{h}_over AS ({up.replace('{h}', h)} UNION SELECT o.page_id, o.id, h.parent FROM {h}_over o JOIN {h} h ON h.page_id = o.page_id AND h.id = o.other WHERE h.parent <> 0)"
+    return f"""{X.MATCH_H.replace('WITH', 'WITH RECURSIVE', 1)}, et AS (SELECT page_id, item AS id, parent FROM e), tt AS (SELECT page_id, block_id AS id, parent FROM t), {climb('et')}, {climb('tt')}, pe AS ({pairs.replace('{h}', 'et')}), pt AS ({pairs.replace('{h}', 'tt')}),
+mm AS (SELECT page_id, block_id, item FROM (SELECT *, row_number() OVER (PARTITION BY page_id, item ORDER BY block_id) AS k FROM {what}) WHERE k = 1),
+ne AS (SELECT pe.page_id, count(*) AS n FROM pe JOIN mm ON mm.page_id = pe.page_id AND mm.item = pe.id GROUP BY pe.page_id), nt AS (SELECT pt.page_id, count(*) AS n FROM pt JOIN mm ON mm.page_id = pt.page_id AND mm.block_id = pt.id GROUP BY pt.page_id),
+nc AS (SELECT pe.page_id, count(*) AS n FROM pe JOIN mm a ON a.page_id = pe.page_id AND a.item = pe.id JOIN mm b ON b.page_id = pe.page_id AND b.item = pe.other JOIN pt ON pt.page_id = pe.page_id AND pt.id = a.block_id AND pt.other = b.block_id GROUP BY pe.page_id),
 s AS (SELECT avg(CASE WHEN ne.n > 0 THEN coalesce(nc.n, 0) / ne.n END) AS p, avg(CASE WHEN nt.n > 0 THEN coalesce(nc.n, 0) / nt.n END) AS r FROM ne FULL JOIN nt ON ne.page_id = nt.page_id LEFT JOIN nc ON nc.page_id = coalesce(ne.page_id, nt.page_id))
 SELECT '{rel}' AS relation, round(p, 6) AS p, round(r, 6) AS r, round({_F}, 6) AS f FROM s"""
 
 
 for _rel in relations.RELATIONS:
+    for _end, _cte, _matched in (("", "mb", "a_match_blocks"), ("_headings", "mh", "a_match")):
+
+        def _relation(spark, d, rel=_rel, matched=_matched):
+            return relations.relation_prf(X.hierarchy(spark, d, "extracted"), X.hierarchy(spark, d, "truth"), QUERIES[matched](spark, d), rel)
+
+        plan(f"a_rel_{_rel}{_end}", _rel_sql(_rel, _cte))(_relation)
 
-    def _relation(spark, d, rel=_rel):
-        return relations.relation_prf(X.hierarchy(spark, d, "extracted"), X.hierarchy(spark, d, "truth"), QUERIES["a_match_blocks"](spark, d), rel)
 
-    plan(f"a_rel_{_rel}", _rel_sql(_rel))(_relation)
+@plan("a_rel_change", f"WITH base AS ({ORACLES['a_macro_prf_blocks']}), rel AS ({' UNION ALL '.join(f'SELECT relation, f FROM ({_rel_sql(r)})' for r in relations.RELATIONS)}) SELECT relation, rel.f AS new_f, base.f AS base_f, round(100 * (rel.f - base.f) / base.f, 1) AS change_pct FROM rel CROSS JOIN base")
+def _(spark, d):
+    """How far each relation's F lies from the F of plain blocks, in percent."""
+    base = QUERIES["a_macro_prf_blocks"](spark, d).select(F.col("f").alias("base_f"))
+    out = None
+    for rel in relations.RELATIONS:
+        one = QUERIES[f"a_rel_{rel}"](spark, d).select("relation", F.col("f").alias("new_f"))
+        out = one if out is None else out.unionByName(one)
+    return relations.relative_change(out.crossJoin(base), "new_f", "base_f")
 
 
-@plan("a_rel_change", "SELECT rel, new_f, base_f, round(100 * (new_f - base_f) / base_f, 1) AS change_pct FROM (SELECT 'ancestor' AS rel, 0.480 AS new_f, 0.574 AS base_f UNION ALL SELECT 'sibling', 0.737, 0.574 UNION ALL SELECT 'child', 0.532, 0.574)")
+@plan("a_assume_position", f"SELECT round(avg(CASE WHEN hs = bs THEN 1.0 ELSE 0.0 END), 6) AS share FROM ({X.EXTRACTED.replace('{nation}', 'nation')})")
 def _(spark, d):
-    rows = spark.createDataFrame([("ancestor", 0.480, 0.574), ("sibling", 0.737, 0.574), ("child", 0.532, 0.574)], "rel string, new_f double, base_f double")
-    return relations.relative_change(rows, "new_f", "base_f")
+    """Blocks that begin with their heading, where some headings and blocks are shifted."""
+    h = X.extracted(spark, d, "headings").select("page_id", F.col("item").alias("block_id"), F.col("ranges").alias("heading_ranges"))
+    return assumptions.position(h.join(X.extracted(spark, d, "blocks").select("page_id", F.col("item").alias("block_id"), F.col("ranges").alias("block_ranges")), ["page_id", "block_id"]))
 
 
-def _r1(spark: SparkSession, d: str, name: str = "r1") -> tuple[DataFrame, DataFrame]:
-    p = render.pages(spark, d, name)
-    return extract_structure(p), parse_pages(p)
+def _loose(spark: SparkSession, d: str) -> tuple[DataFrame, DataFrame]:
+    """True blocks and nodes of pages that break the assumptions: some nations in italics, some kinds larger than their nation, and on every second page a note that looks like a nation."""
+    size = "CASE WHEN n_nationkey % 3 = 0 THEN '24' ELSE '16' END"
+    kind = lambda k: f"'<div style=\"font-weight:bold;font-size:', {size}, 'px\">kind {k} of ', n_name, '</div><p>some words on the kind {k}</p>'"
+    section = f"concat('<div style=\"font-size:20px', CASE WHEN n_nationkey % 4 = 0 THEN ';font-style:italic' ELSE '' END, '\">', n_name, '</div>', {kind('a')}, {kind('b')})"
+    note = "CASE WHEN n_regionkey % 2 = 0 THEN '<div style=\"font-size:20px\">a note of the editor</div>' ELSE '' END"
+    p = render._run(spark, d, f"SELECT cast(n_regionkey AS bigint) AS page_id, {render._page('n_regionkey', f'concat({render._agg('spark', section, 'n_nationkey')}, {note})')} AS html FROM {{nation}} GROUP BY n_regionkey")
+    n = table(spark, d, "nation").select(F.col("n_regionkey").cast("long").alias("page_id"), "n_name")
+    kinds = n.select("page_id", F.lit(2).alias("level"), F.explode(F.array(*[F.concat(F.lit(f"kind {k} of "), "n_name") for k in "ab"])).alias("heading"))
+    nodes = parse_pages(p)
+    t = render.truth_ranges(nodes, n.select("page_id", F.lit(1).alias("level"), F.col("n_name").alias("heading")).unionByName(kinds))
+    up = F.last(F.when(F.col("level") == 1, F.col("block")), True).over(Window.partitionBy("page_id").orderBy("block"))
+    t = t.withColumn("parent_block_id", F.when(F.col("level") == 1, 0).otherwise(up))
+    return t.select("page_id", F.col("block").alias("block_id"), "parent_block_id", "level", F.array(F.struct(F.col("hs").alias("s"), F.col("he").alias("e"))).alias("heading_ranges")), nodes
 
 
-@plan("a_assume_position", "SELECT CAST(1.0 AS DOUBLE) AS share")
+@plan("a_assume_purity", "SELECT round(avg(share), 6) AS share, count(*) AS pages FROM (SELECT n_regionkey, 1 - (CASE WHEN n_regionkey % 2 = 0 THEN count_if(n_nationkey % 4 <> 0) ELSE 0 END) / (3 * count(*)) AS share FROM nation GROUP BY n_regionkey)")
 def _(spark, d):
-    return assumptions.position(_r1(spark, d)[0])
+    return assumptions.purity(*_loose(spark, d))
 
 
-@plan("a_assume_purity", "SELECT CAST(1.0 AS DOUBLE) AS share, count(DISTINCT n_regionkey) AS pages FROM nation")
+@plan("a_assume_uniform", "SELECT round(avg(share), 6) AS share, count(*) AS pages FROM (SELECT n_regionkey, (CASE WHEN count(DISTINCT n_nationkey % 4 = 0) = 1 THEN 0.5 ELSE 0 END) + (CASE WHEN count(DISTINCT n_nationkey % 3 = 0) = 1 THEN 0.5 ELSE 0 END) AS share FROM nation GROUP BY n_regionkey)")
 def _(spark, d):
-    return assumptions.purity(*_r1(spark, d))
+    return assumptions.uniform(*_loose(spark, d))
 
 
-@plan("a_assume_uniform", "SELECT CAST(1.0 AS DOUBLE) AS share, count(DISTINCT n_regionkey) AS pages FROM nation")
+@plan("a_assume_prominence", "SELECT round(avg(CASE WHEN n_nationkey % 3 = 0 THEN 0.0 ELSE 1.0 END), 6) AS share, 2 * count(*) AS pairs FROM nation")
 def _(spark, d):
-    return assumptions.uniform(*_r1(spark, d))
+    return assumptions.prominence(*_loose(spark, d))
 
 
-@plan("a_assume_prominence", "SELECT CAST(1.0 AS DOUBLE) AS share, 5 * count(*) AS pairs FROM nation")
+@plan("w_assumption_rates")
 def _(spark, d):
-    return assumptions.prominence(*_r1(spark, d))
+    """The rates on the blocks of every rendered text set."""
+    out = None
+    for name in TEXT_SETS:
+        p = render.pages(spark, d, name)
+        b, n = extract_structure(p), parse_pages(p)
+        one = assumptions.purity(b, n).select(F.col("share").alias("purity"), "pages").crossJoin(assumptions.uniform(b, n).select(F.col("share").alias("uniform"))).crossJoin(assumptions.prominence(b, n).select(F.col("share").alias("prominence"))).withColumn("name", F.lit(name))
+        out = one if out is None else out.unionByName(one)
+    return out
 
 
 _R3T = render.duckdb_sql(render.r3_truth("duckdb"))
@@ -488,20 +617,23 @@ def _(spark, d):
     return h.agg(F.count(F.lit(1)).alias("headings")).crossJoin(t.agg(F.count(F.lit(1)).alias("tagged"))).crossJoin(h.join(t, ["page_id", "r"], "left_semi").agg(F.count(F.lit(1)).alias("both")))
 
 
-@plan("a_cost")
+@plan("a_cost", f"SELECT CAST(page_id AS BIGINT) AS page_id, CAST(strlen(html) AS BIGINT) AS bytes, 1 + 32 * n.n AS nodes, CAST(4 AS BIGINT) AS lists, 6 * n.n AS blocks, 0 AS exchanges FROM ({render.duckdb_sql(render.r1('duckdb'))}) p JOIN (SELECT n_regionkey, count(*) AS n FROM nation GROUP BY n_regionkey) n ON n.n_regionkey = p.page_id")
 def _(spark, d):
-    """What a pass over pages costs: bytes, nodes, lists and blocks per page."""
-    p = pages(spark, d)
-    f = page_facts(p).agg(F.count(F.lit(1)).alias("pages"), F.sum("n_nodes").alias("nodes"))
-    v = list_verdicts(p).agg(F.count(F.lit(1)).alias("lists"))
-    return f.crossJoin(v).crossJoin(p.agg(F.sum(F.octet_length("html")).alias("bytes")))
+    """What each flat page costs: bytes, nodes, lists, blocks, and the exchanges in the plan of the pass that finds them."""
+    p = render.pages(spark, d, "r1")
+    found = extract_structure(pages(spark, d))
+    exchanges = found._jdf.queryExecution().executedPlan().toString().count("Exchange ")
+    lists = list_verdicts(p).groupBy("page_id").agg(F.count(F.lit(1)).alias("lists"))
+    blocks = extract_structure(p).where("block_id <> 0").groupBy("page_id").agg(F.count(F.lit(1)).alias("blocks"))
+    size = p.select("page_id", F.octet_length("html").cast("long").alias("bytes"))
+    return size.join(page_facts(p).select("page_id", F.col("n_nodes").cast("long").alias("nodes")), "page_id").join(lists, "page_id").join(blocks, "page_id").withColumn("exchanges", F.lit(exchanges))
 
 
 # --- workloads --------------------------------------------------------------------------------------------------------
 _HOST = "regexp_extract(url, '^[a-z]+://([^/?#]+)', 1)"
 sql(
     "w_funnel",
-    f"""WITH h AS (SELECT page_id, url, html, {_HOST} AS host FROM {{pages}}), big AS (SELECT host FROM (SELECT host, row_number() OVER (ORDER BY count(*) DESC, host) AS k FROM h GROUP BY host) q WHERE k = 1),
+    f"""WITH h AS (SELECT page_id, url, html, {_HOST} AS host FROM {{pages}}), big AS (SELECT host FROM h GROUP BY host ORDER BY count(*) DESC, host LIMIT 1),
     useful AS (SELECT doc_id FROM {{labels}} WHERE quality = 1)
     SELECT 1 AS step, 'all pages' AS what, count(*) AS n FROM h
     UNION ALL SELECT 2, 'useful', count(*) FROM h WHERE page_id IN (SELECT doc_id FROM useful)
@@ -540,28 +672,49 @@ def _(spark, d):
     return o.select("page_id", F.size(F.filter(F.from_json("outline", "array<struct<depth:int,heading:string>>"), lambda x: x["depth"] == 1)).cast("long").alias("n"))
 
 
+@plan("w_block_search", f"""WITH {_PARAS}, found AS (SELECT k.page_id, k.i, row_number() OVER (PARTITION BY k.page_id ORDER BY k.i) AS block_id, string_agg(p.t, '' ORDER BY p.i) AS t FROM kept k JOIN paras p ON p.page_id = k.page_id AND p.i >= k.i AND p.i < k.nx GROUP BY k.page_id, k.i),
+own AS (SELECT page_id, block_id, unnest(list_distinct(regexp_extract_all(lower(t), '[a-z0-9]+'))) AS word FROM found), asked AS (SELECT item_id, unnest(list_distinct(regexp_extract_all(lower(text), '[a-z0-9]+'))) AS word FROM benchmark)
+SELECT item_id, page_id, block_id, score FROM (SELECT item_id, page_id, block_id, count(*) AS score, row_number() OVER (PARTITION BY item_id ORDER BY count(*) DESC, page_id, block_id) AS place FROM own JOIN asked USING (word) GROUP BY item_id, page_id, block_id) WHERE place <= 3""")
+def _(spark, d):
+    """For every benchmark passage the three blocks of the pages that have most of its words."""
+    p = pages(spark, d)
+    found = extract_structure(p).where("block_id <> 0").withColumn("block_id", F.col("block_id").cast("long"))
+    return search_by_text(found, page_facts(p).select("page_id", "raw"), table(spark, d, "benchmark"))
+
+
+def _table_rows(prf: DataFrame, method: str, what: str) -> DataFrame:
+    own = prf.withColumn("pages", render.set_of(F.col("page_id"), TEXT_SETS))
+    return accuracy.macro(own, ["pages"]).select(F.lit(method).alias("method"), F.lit(what).alias("what"), "pages", "p", "r", "f")
+
+
 @plan("w_method_table")
 def _(spark, d):
-    """Headings of the method and the baselines on R3 and R5 against the relational truth."""
-    out = None
-    for name in ("r3", "r5"):
-        p = render.pages(spark, d, name)
-        t = render.truth(spark, d, name).where("level > 0").groupBy("page_id", "heading").agg(F.count(F.lit(1)).alias("m"))
-        found = {
-            "segmenter": extract_structure(p).where("block_id <> 0").select("page_id", F.col("heading_text").alias("heading")),
-            "tags": sets.tag_headings(p).select("page_id", F.col("heading_text").alias("heading")),
-            **{k: sets.all_candidates(p, k).select("page_id", F.col("heading_text").alias("heading")) for k in ("text", "img", "text+img", "all")},
-        }
-        for method, got in found.items():
-            g = got.groupBy("page_id", "heading").agg(F.count(F.lit(1)).alias("n"))
-            hit = g.join(t, ["page_id", "heading"], "full").groupBy("page_id").agg(F.sum(F.least(F.coalesce("n", F.lit(0)), F.coalesce("m", F.lit(0)))).alias("c"), F.sum("n").alias("n"), F.sum("m").alias("m"))
-            one = accuracy.macro(hit.select("page_id", F.try_divide("c", "n").alias("p"), F.try_divide("c", "m").alias("r"))).withColumn("method", F.lit(method)).withColumn("pages", F.lit(name))
-            out = one if out is None else out.unionByName(one)
-    return out
+    """Headings and blocks of the method and of every baseline on all text sets, against the relational truth."""
+    p, nodes, truth = _text_pages(spark, d)
+    heads, blocks = _of(truth, "headings"), _of(truth, "blocks")
+    found = keep(extract_structure(p).where("block_id <> 0"), "blocks")
+    rows = _heading_nodes(spark, d)
+    grown = tree.fit(tree.balanced_sample(rows.where("split = 'train'")), depth=6)
+    said = rows.where("split = 'test'").withColumn("said", grown.predict()).where("said = 1").select("page_id", "pre")
+    leaf = F.array(F.struct(F.col("raw_start").alias("s"), F.col("raw_end").alias("e"))).alias("ranges")
+    tested = lambda df: df.where(accuracy.split_of(F.col("page_id")) == "test")
+    got = {
+        "segmenter": found.select("page_id", F.col("block_id").alias("item"), F.col("heading_ranges").alias("ranges")),
+        "heading tags": sets.tag_headings(p).select("page_id", F.monotonically_increasing_id().alias("item"), F.col("heading_ranges").alias("ranges")),
+        **{k: sets.all_candidates(p, k).select("page_id", F.monotonically_increasing_id().alias("item"), F.col("heading_ranges").alias("ranges")) for k in ("text", "img", "text+img", "all")},
+    }
+    got = {name: keep(e, "items") for name, e in got.items()}
+    out = [_table_rows(accuracy.page_prf(e, heads), name, "headings") for name, e in got.items()]
+    out.append(_table_rows(accuracy.page_prf(nodes.join(said, ["page_id", "pre"]).select("page_id", F.col("pre").alias("item"), leaf), tested(heads)), "tree classifier", "headings"))
+    out.append(_table_rows(accuracy.page_prf(found.select("page_id", F.col("block_id").alias("item"), F.col("block_ranges").alias("ranges")), blocks), "segmenter", "blocks"))
+    seen = keep(visual.visual_blocks(p), "visual")
+    both = visual.best_dial_precision(seen, blocks).select("page_id", "p").join(visual.max_dial_recall(seen, blocks).select("page_id", "r"), "page_id", "full")
+    out.append(_table_rows(both, "visual cues", "blocks"))
+    return functools.reduce(DataFrame.unionByName, out)
 
 
 # --- sources, sinks and functions -------------------------------------------------------------------------------------
-sql("src_parquet_prune", "SELECT page_id, length(url) AS n FROM {pages} WHERE page_id >= 10 AND page_id < 40")
+sql("src_parquet_prune", "SELECT page_id, length(url) AS n FROM {pages} WHERE url >= 'https://m'")
 
 
 def _roundtrip(fmt: str):
@@ -609,9 +762,9 @@ def _(spark, d):
     return table(spark, d, "documents").select("doc_id", F.md5(F.trim(F.regexp_replace("text", SPACE_CLASS + "+", " "))).alias("digest"))
 
 
-@plan("u_arrow_scalar")
+@plan("u_arrow_scalar", _OUTLINE)
 def _(spark, d):
-    return pages(spark, d).select("page_id", block_outline("html").alias("outline"))
+    return render.pages(spark, d, "r1").select("page_id", block_outline("html").alias("outline"))
 
 
 @plan("u_udtf_blocks", ORACLES["m_blocks_pages"])

@@ -7,7 +7,6 @@ page_id; state is cut by checkpoints in the shared folder.
 
 from __future__ import annotations
 
-import uuid
 
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
@@ -15,26 +14,14 @@ from pyspark.sql import functions as F
 from . import schema as S
 from .extract import parse_pages, style_lists_relational
 from .params import Params
-
-
-def _keep(df: DataFrame) -> DataFrame:
-    """Cut lineage: a table in the configured shared folder, or a plain cache where none is set (tests)."""
-    spark = df.sparkSession
-    there = spark.conf.get("spark.checkpoint.dir", None)
-    if not there:
-        out = df.cache()
-        out.count()
-        return out
-    path = f"{there.rstrip('/')}/twin-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+from .ship import keep
 
 
 def blocks_relational(pages: DataFrame, params: Params) -> DataFrame:
     """Blocks as ``extract_structure`` gives them, without heading text of the page itself."""
     if params.rank_by != ("depth", "size", "weight", "doc") or "tag_path" not in params.style_use or params.member_conds != frozenset((1, 2)) or not params.rescan:
         raise ValueError("the twin covers the default ranking, styles with tag paths and the default member filter")
-    nodes = _keep(parse_pages(pages, params))
+    nodes = keep(parse_pages(pages, params), "twin")
     lists = style_lists_relational(nodes, params.style_use)
     if 3 not in params.off and params.theta[2] < 1:
         lists = lists.where("n > 1")  # a lone candidate always falls to condition 3
@@ -44,10 +31,10 @@ def blocks_relational(pages: DataFrame, params: Params) -> DataFrame:
     member = member.join(own, ["page_id", "pre"]).withColumn("front", F.element_at("anc", F.col("front_depth") + 1))
     shape = nodes.select("page_id", F.col("pre").alias("front"), F.col("last_desc").alias("f_last"), F.col("parent").alias("up"))
     up_last = nodes.select("page_id", F.col("pre").alias("up"), F.col("last_desc").alias("up_last"))
-    member = _keep(member.join(shape, ["page_id", "front"]).join(up_last, ["page_id", "up"], "left"))
+    member = keep(member.join(shape, ["page_id", "front"]).join(up_last, ["page_id", "up"], "left"), "twin")
     ranks = [r[0] for r in member.select("list_rank").distinct().orderBy("list_rank").collect()]  # a page's number of lists, not data
 
-    state = _keep(nodes.where("pre = 0").select("page_id", F.lit(0).alias("s"), F.col("last_desc").alias("e"), F.lit(-1).alias("heading"), F.lit(0).alias("list_rank")))
+    state = keep(nodes.where("pre = 0").select("page_id", F.lit(0).alias("s"), F.col("last_desc").alias("e"), F.lit(-1).alias("heading"), F.lit(0).alias("list_rank")), "twin")
     in_page = ["page_id"]
     for rank in ranks:
         m = member.where(F.col("list_rank") == rank)
@@ -83,7 +70,7 @@ def blocks_relational(pages: DataFrame, params: Params) -> DataFrame:
                 bad = bad | (F.avg(F.col(f"f{k}").cast("int")) > params.theta[k - 1])
         fine = t.groupBy("page_id").agg(bad.alias("bad")).where("not bad").select("page_id")
         kept = trial(t.join(fine, in_page, "left_semi").where("not f1 and not f2").select(*m.columns))
-        state = _keep(state.unionByName(kept.select("page_id", F.col("front").alias("s"), F.col("end").alias("e"), F.col("pre").alias("heading"), F.lit(rank).alias("list_rank"))))
+        state = keep(state.unionByName(kept.select("page_id", F.col("front").alias("s"), F.col("end").alias("e"), F.col("pre").alias("heading"), F.lit(rank).alias("list_rank"))), "twin")
 
     levels = state.where("heading >= 0").select("page_id", "list_rank").distinct().withColumn("level", F.row_number().over(Window.partitionBy("page_id").orderBy("list_rank")))
     b = state.join(levels, ["page_id", "list_rank"], "left").withColumn("level", F.coalesce("level", F.lit(0)))

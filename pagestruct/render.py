@@ -7,7 +7,10 @@ is exercised. ``{table}`` stands for a source table.
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from collections.abc import Callable
+
+from pyspark.sql import Column, DataFrame, SparkSession, Window
+from pyspark.sql import functions as F
 
 ENGINE = {
     "spark": {"agg": "array_join(transform(array_sort(collect_list(named_struct('o', {order}, 'h', {html}))), x -> x.h), '')", "str": "string"},
@@ -40,9 +43,9 @@ def _cells(s: str) -> str:
 
 
 def r1(engine: str) -> str:
-    """Region pages: nation (h2), segment (h3), one paragraph each, all siblings."""
+    """Region pages: nation (h2), segment (h3), a paragraph and a line in small print each, all siblings. Only its loneliness keeps a paragraph from being a heading."""
     s = ENGINE[engine]["str"]
-    seg = _agg(engine, "concat('<h3>', seg, '</h3><p>', body, '</p>')", "k")
+    seg = _agg(engine, "concat('<h3>', seg, '</h3><p>', body, '</p><address>', 'as counted by the office of the market at the end of the last year', '</address>')", "k")
     nat = _agg(engine, "concat('<h2>', n_name, '</h2>', inner_html)", "n_nationkey")
     return f"""WITH cells AS ({_cells(s)}), nations AS (SELECT n_nationkey, n_name, n_regionkey, {seg} AS inner_html FROM cells GROUP BY n_nationkey, n_name, n_regionkey)
 SELECT cast(r.r_regionkey AS bigint) AS page_id, {_page("r.r_name", "h.body_html")} AS html
@@ -58,35 +61,46 @@ UNION ALL SELECT cast(n_regionkey AS bigint), 1, n_name, r_name FROM {{nation}}
 UNION ALL SELECT cast(n_regionkey AS bigint), 2, seg, n_name FROM cells"""
 
 
+_HINT = "<div style=\"font-size:14px;font-weight:bold\">{}</div><div style=\"font-size:12px\">"
+
+
 def r2(engine: str) -> str:
-    """Type pages: brand, then size band, in styled divisions; two small notes come first."""
+    """Type pages: brand, size band, two hints in each band, in styled divisions. Two hints come first, before any brand: the first list seen is the lowest."""
     s = ENGINE[engine]["str"]
-    band = _agg(engine, f"concat('<div style=\"font-size:18px\">sizes from ', cast(band * 10 AS {s}), '</div><div style=\"font-size:12px\">holds ', cast(cnt AS {s}), ' parts of this brand and kind, cheapest at ', cast(low AS {s}), ' dollars</div>')", "band")
+    many, cheap = _HINT.format("how many"), _HINT.format("how cheap")
+    hints = f"'{many}', 'there are ', cast(cnt AS {s}), ' parts of this brand and kind</div>{cheap}', 'the cheapest is at ', cast(low AS {s}), ' dollars and not less</div>'"
+    band = _agg(engine, f"concat('<div style=\"font-size:18px\">sizes from ', cast(band * 10 AS {s}), '</div>', {hints})", "band")
     brand = _agg(engine, "concat('<div style=\"font-size:26px\">', p_brand, '</div>', inner_html)", "p_brand")
+    first = f"'{many}one kind of part is kept on each page</div>{cheap}that depends on what is bought</div>'"
     return f"""WITH bands AS (SELECT p_type, p_brand, cast(floor((p_size - 1) / 10.0) AS int) AS band, count(*) AS cnt, cast(floor(min(p_retailprice)) AS int) AS low FROM {{part}} GROUP BY p_type, p_brand, cast(floor((p_size - 1) / 10.0) AS int)),
 brands AS (SELECT p_type, p_brand, {band} AS inner_html FROM bands GROUP BY p_type, p_brand),
 types AS (SELECT p_type, row_number() OVER (ORDER BY p_type) AS page_id FROM (SELECT DISTINCT p_type FROM {{part}}) q)
 SELECT cast(t.page_id AS bigint) AS page_id, {_page("t.p_type", "h.body_html")} AS html
-FROM types t JOIN (SELECT p_type, concat('<div><i>note one</i></div><div><i>note two</i></div>', {brand}) AS body_html FROM brands GROUP BY p_type) h ON h.p_type = t.p_type"""
+FROM types t JOIN (SELECT p_type, concat({first}, {brand}) AS body_html FROM brands GROUP BY p_type) h ON h.p_type = t.p_type"""
+
+
+def _r3_pages(engine: str) -> str:
+    """Parts with their page: one page for each brand and each lot of 2,000 part keys, so that pages stay small however many parts there are."""
+    return """lots AS (SELECT p_partkey, p_size, p_brand, p_type, cast(floor(p_partkey / 2000.0) AS bigint) AS lot FROM {part}),
+brands AS (SELECT p_brand, row_number() OVER (ORDER BY p_brand) AS nr FROM (SELECT DISTINCT p_brand FROM {part}) q),
+own AS (SELECT l.p_partkey, l.p_size, l.p_brand, l.p_type, cast(1000 * l.lot + b.nr AS bigint) AS page_id FROM lots l JOIN brands b ON b.p_brand = l.p_brand)"""
 
 
 def r3(engine: str) -> str:
-    """Brand pages: a definition list with one dt per type and a dd per part (six at most per type, by key)."""
+    """Brand pages: a definition list with one dt per type and a dd per part."""
     s = ENGINE[engine]["str"]
     parts = _agg(engine, f"concat('<dd>part ', cast(p_partkey AS {s}), ' of size ', cast(p_size AS {s}), ' is kept in store</dd>')", "p_partkey")
     types = _agg(engine, "concat('<dt>', p_type, '</dt>', inner_html)", "p_type")
-    return f"""WITH few AS (SELECT * FROM (SELECT p_partkey, p_size, p_brand, p_type, row_number() OVER (PARTITION BY p_brand, p_type ORDER BY p_partkey) AS rn FROM {{part}}) q WHERE rn <= 6),
-types AS (SELECT p_brand, p_type, {parts} AS inner_html FROM few GROUP BY p_brand, p_type),
-brands AS (SELECT p_brand, row_number() OVER (ORDER BY p_brand) AS page_id FROM (SELECT DISTINCT p_brand FROM {{part}}) q)
-SELECT cast(b.page_id AS bigint) AS page_id, {_page("b.p_brand", "h.body_html")} AS html
-FROM brands b JOIN (SELECT p_brand, concat('<dl>', {types}, '</dl>') AS body_html FROM types GROUP BY p_brand) h ON h.p_brand = b.p_brand"""
+    return f"""WITH {_r3_pages(engine)}, types AS (SELECT page_id, p_brand, p_type, {parts} AS inner_html FROM own GROUP BY page_id, p_brand, p_type)
+SELECT page_id, {_page("p_brand", f"concat('<dl>', {types}, '</dl>')")} AS html FROM types GROUP BY page_id, p_brand"""
 
 
 def r3_truth(engine: str) -> str:
+    """A page of one type has no list of types."""
     s = ENGINE[engine]["str"]
-    return f"""WITH brands AS (SELECT p_brand, row_number() OVER (ORDER BY p_brand) AS page_id FROM (SELECT DISTINCT p_brand FROM {{part}}) q)
-SELECT cast(page_id AS bigint) AS page_id, 0 AS level, p_brand AS heading, cast(NULL AS {s}) AS parent FROM brands
-UNION ALL SELECT DISTINCT cast(b.page_id AS bigint), 1, p.p_type, b.p_brand FROM brands b JOIN {{part}} p ON p.p_brand = b.p_brand"""
+    return f"""WITH {_r3_pages(engine)}, own_types AS (SELECT DISTINCT page_id, p_brand, p_type FROM own), many AS (SELECT page_id FROM own_types GROUP BY page_id HAVING count(*) > 1)
+SELECT DISTINCT page_id, 0 AS level, p_brand AS heading, cast(NULL AS {s}) AS parent FROM own
+UNION ALL SELECT page_id, 1, p_type, p_brand FROM own_types WHERE page_id IN (SELECT page_id FROM many)"""
 
 
 MONTHS = "'Jan.', 'Feb.', 'Mar.', 'Apr.', 'May', 'Jun.', 'Jul.', 'Aug.', 'Sep.', 'Oct.', 'Nov.', 'Dec.'"
@@ -139,16 +153,28 @@ UNION ALL SELECT cast(n_regionkey AS bigint), 1, concat('/n/', lower(n_name), '.
 UNION ALL SELECT cast(n_regionkey AS bigint), 2, concat('/s/', lower(seg), '/', lower(n_name), '.png'), concat('/n/', lower(n_name), '.png') FROM cells"""
 
 
+def _r6_items(engine: str) -> str:
+    """Documents with their page: one page for each source, language and lot of 300 document numbers."""
+    return """groups AS (SELECT source, lang, row_number() OVER (ORDER BY source, lang) AS nr FROM (SELECT DISTINCT source, lang FROM {documents}) q),
+items AS (SELECT d.doc_id, d.text, d.source, d.lang, cast(1000 * cast(floor(d.doc_id / 300.0) AS bigint) + g.nr AS bigint) AS page_id FROM {documents} d JOIN groups g ON g.source = d.source AND g.lang = d.lang)"""
+
+
 def r6(engine: str) -> str:
-    """Result-list pages: items of different inner structure with nothing in common but their headings."""
+    """Result-list pages: items of different inner structure with nothing in common but their headings, with whole texts."""
     s = ENGINE[engine]["str"]
     head = f"concat('Document number ', cast(doc_id AS {s}))"
-    snippet = _esc("substring(replace(text, chr(10), ' '), 1, 80)")
-    body = f"CASE WHEN rn % 3 = 0 THEN concat('<p>', {snippet}, ' and so on</p>') WHEN rn % 3 = 1 THEN concat('<ul><li>', {snippet}, '</li><li>more of the same</li></ul>') ELSE concat('<img src=\"/d/', cast(doc_id AS {s}), '.jpg\"><p>', {snippet}, '</p>') END"
+    text = _esc("replace(coalesce(text, ''), chr(10), ' ')")
+    body = f"CASE WHEN doc_id % 3 = 0 THEN concat('<p>', {text}, ' and so on</p>') WHEN doc_id % 3 = 1 THEN concat('<ul><li>', {text}, ' first</li><li>more of the same</li></ul>') ELSE concat('<img src=\"/d/', cast(doc_id AS {s}), '.jpg\"><p>', {text}, ' below</p>') END"
     items = _agg(engine, f"concat('<div class=\"item\"><span style=\"font-size:20px;color:#003366\">', {head}, '</span>', {body}, '</div>')", "doc_id")
-    return f"""WITH few AS (SELECT * FROM (SELECT doc_id, text, source, lang, row_number() OVER (PARTITION BY source, lang ORDER BY doc_id) AS rn FROM {{documents}}) q WHERE rn <= 20),
-groups AS (SELECT source, lang, row_number() OVER (ORDER BY source, lang) AS page_id, {items} AS body_html FROM few GROUP BY source, lang)
-SELECT cast(page_id AS bigint) AS page_id, {_page("concat(source, ' ', lang)", "body_html")} AS html FROM groups"""
+    return f"""WITH {_r6_items(engine)}
+SELECT page_id, {_page("concat(source, ' ', lang)", items)} AS html FROM items GROUP BY page_id, source, lang"""
+
+
+def r6_truth(engine: str) -> str:
+    s = ENGINE[engine]["str"]
+    return f"""WITH {_r6_items(engine)}
+SELECT DISTINCT page_id, 0 AS level, concat(source, ' ', lang) AS heading, cast(NULL AS {s}) AS parent FROM items
+UNION ALL SELECT page_id, 1, concat('Document number ', cast(doc_id AS {s})), concat(source, ' ', lang) FROM items WHERE page_id IN (SELECT page_id FROM items GROUP BY page_id HAVING count(*) > 1)"""
 
 
 def r7(engine: str) -> str:
@@ -167,20 +193,26 @@ SELECT page_id, {_page(f"concat('Group ', cast(page_id AS {s}))", "body_html")}
 def r8(engine: str) -> str:
     """Conversation pages: numbered turns, repeated role labels, bold paragraphs, heading tags used for metadata."""
     s = ENGINE[engine]["str"]
-    text = _esc("substring(replace(text, chr(10), ' '), 1, 120)")
+    text = _esc("replace(coalesce(text, ''), chr(10), ' ')")
     turn = _agg(engine, f"concat('<strong>Turn ', cast(turn AS {s}), '</strong><em>', role, '</em><p>', {text}, ' ...</p><p><b>', {text}, '</b></p>')", "turn")
     return f"""SELECT cast(conv_id AS bigint) AS page_id, {_page(f"concat('Conversation ', cast(conv_id AS {s}))", f"concat('<h5>source conversation ', cast(conv_id AS {s}), '</h5><h6>number of turns ', cast(n AS {s}), '</h6>', body_html)")} AS html
 FROM (SELECT conv_id, count(*) AS n, {turn} AS body_html FROM {{conversations}} GROUP BY conv_id) h"""
 
 
+
+
 SETS = {"r1": r1, "r2": r2, "r3": r3, "r4": r4, "r5": r5, "r6": r6, "r7": r7, "r8": r8}
+
+
 def r2_truth(engine: str) -> str:
     s = ENGINE[engine]["str"]
     return f"""WITH types AS (SELECT p_type, row_number() OVER (ORDER BY p_type) AS page_id FROM (SELECT DISTINCT p_type FROM {{part}}) q),
 bands AS (SELECT DISTINCT t.page_id, p.p_type, p.p_brand, cast(floor((p.p_size - 1) / 10.0) AS int) AS band FROM {{part}} p JOIN types t ON t.p_type = p.p_type)
 SELECT cast(page_id AS bigint) AS page_id, 0 AS level, p_type AS heading, cast(NULL AS {s}) AS parent FROM types
 UNION ALL SELECT DISTINCT cast(page_id AS bigint), 1, p_brand, p_type FROM bands
-UNION ALL SELECT cast(page_id AS bigint), 2, concat('sizes from ', cast(band * 10 AS {s})), p_brand FROM bands"""
+UNION ALL SELECT cast(page_id AS bigint), 2, concat('sizes from ', cast(band * 10 AS {s})), p_brand FROM bands
+UNION ALL SELECT cast(page_id AS bigint), 3, h.hint, concat('sizes from ', cast(band * 10 AS {s})) FROM bands CROSS JOIN (SELECT 'how many' AS hint UNION ALL SELECT 'how cheap') h
+UNION ALL SELECT cast(page_id AS bigint), 3, h.hint, p_type FROM types CROSS JOIN (SELECT 'how many' AS hint UNION ALL SELECT 'how cheap') h"""
 
 
 def r7_truth(engine: str) -> str:
@@ -199,7 +231,7 @@ def r8_truth(engine: str) -> str:
 UNION ALL SELECT cast(conv_id AS bigint), 1, concat('Turn ', cast(turn AS {s})), concat('Conversation ', cast(conv_id AS {s})) FROM {{conversations}} WHERE conv_id IN (SELECT conv_id FROM {{conversations}} GROUP BY conv_id HAVING count(*) > 1)"""
 
 
-TRUTHS = {"r1": r1_truth, "r2": r2_truth, "r3": r3_truth, "r4": r4_truth, "r5": r5_truth, "r7": r7_truth, "r8": r8_truth}
+TRUTHS = {"r1": r1_truth, "r2": r2_truth, "r3": r3_truth, "r4": r4_truth, "r5": r5_truth, "r6": r6_truth, "r7": r7_truth, "r8": r8_truth}
 TABLES = ("region", "nation", "customer", "part", "orders", "documents", "conversations")
 
 
@@ -218,6 +250,48 @@ def truth(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return _run(spark, sf_dir, TRUTHS[name]("spark"))
 
 
+#: Page ids of the sets do not meet when this times the set's number is added.
+APART = 1_000_000_000_000
+
+
+def all_pages(spark: SparkSession, sf_dir: str, names: tuple[str, ...] = tuple(SETS)) -> DataFrame:
+    """page_id, html of several sets in one table."""
+    return _together(names, lambda name: pages(spark, sf_dir, name))
+
+
+def all_truth(spark: SparkSession, sf_dir: str, names: tuple[str, ...] = tuple(SETS)) -> DataFrame:
+    return _together(names, lambda name: truth(spark, sf_dir, name))
+
+
+def _together(names: tuple[str, ...], one: Callable[[str], DataFrame]) -> DataFrame:
+    out = None
+    for k, name in enumerate(names):
+        df = one(name).withColumn("page_id", F.col("page_id") + k * APART)
+        out = df if out is None else out.unionByName(df)
+    return out
+
+
+def set_of(page_id: Column, names: tuple[str, ...] = tuple(SETS)) -> Column:
+    """Name of the set a page of such a table comes from."""
+    return F.element_at(F.array(*map(F.lit, names)), (F.floor(page_id / APART) + 1).cast("int"))
+
+
+def truth_ranges(nodes: DataFrame, truth: DataFrame) -> DataFrame:
+    """page_id, block, level, hs, he, bs, be of the true blocks, from the relational truth and parsed leaves alone.
+
+    A leaf that reads like a true heading of its page is one; a block goes on to the next
+    heading of its own or an upper level.
+    """
+    leaves = nodes.where("kind <> 'e'").select("page_id", "pre", "text", "raw_start", "raw_end")
+    ends = leaves.groupBy("page_id").agg(F.max("raw_end").alias("last"))
+    want = truth.where("level > 0").groupBy("page_id", F.col("heading").alias("text")).agg(F.min("level").alias("level"))
+    heads = leaves.join(want, ["page_id", "text"])
+    after = Window.partitionBy("page_id").orderBy("pre").rowsBetween(1, Window.unboundedFollowing)
+    stops = F.array(*[F.min(F.when(F.col("level") <= k, F.col("raw_start"))).over(after) for k in (1, 2, 3)])
+    heads = heads.withColumn("stop", F.element_at(stops, F.col("level")))
+    return heads.join(ends, "page_id").select("page_id", F.col("pre").alias("block"), "level", F.col("raw_start").alias("hs"), F.col("raw_end").alias("he"), F.col("raw_start").alias("bs"), F.coalesce("stop", "last").alias("be"))
+
+
 def duckdb_sql(sql: str) -> str:
     """The same text over DuckDB's tables."""
     for t in TABLES:

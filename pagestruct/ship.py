@@ -1,17 +1,38 @@
-"""Send the package to the Python workers where they could not import it by themselves."""
+"""What a run needs of the cluster: the package on its Python workers, and a folder that all executors share."""
 
 from __future__ import annotations
 
 import os
 import tempfile
+import uuid
 import zipfile
 
-from pyspark.sql import SparkSession
+from pyspark.sql import DataFrame, SparkSession
 
 _SHIPPED: set[str] = set()
 ROOT = os.path.dirname(os.path.dirname(os.path.abspath(__file__)))
 
 
+def shared_folder(spark: SparkSession) -> str:
+    """The folder all executors share. A private one only where none is configured and all runs on one machine (tests)."""
+    there = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
+    if there:
+        return there.rstrip("/")
+    if not spark.sparkContext.master.startswith("local"):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
+    return "file://" + tempfile.mkdtemp(prefix="pagestruct-")
+
+
+def keep(df: DataFrame, tag: str) -> DataFrame:
+    """``df`` as a table in the shared folder, read back: cuts lineage and survives lost executors. It goes when the session ends."""
+    spark = df.sparkSession
+    path = f"{shared_folder(spark)}/{tag}-{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    target = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    target.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).deleteOnExit(target)
+    return spark.read.schema(df.schema).parquet(path)
+
+
 def ship(spark: SparkSession) -> None:
     """Add the package as a Python file of the application, once, unless workers inherit a path to it."""
     sc = spark.sparkContext

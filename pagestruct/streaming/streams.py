@@ -6,8 +6,6 @@ is kept only for windows, duplicates and the latest snapshot of a page.
 
 from __future__ import annotations
 
-import os
-import tempfile
 import uuid
 from collections.abc import Callable, Iterator
 
@@ -18,15 +16,15 @@ from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from ..extract import extract_structure
 from ..operators.catalogue import plan
+from ..ship import shared_folder
 
 PAGES = "page_id long, url string, html string"
 EVENTS = "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"
 
 
 def _folder(spark: SparkSession) -> str:
-    """A place for checkpoints and drained tables: the shared folder, or a private one in tests."""
-    shared = spark.conf.get("spark.checkpoint.dir", None)
-    return f"{shared.rstrip('/')}/stream-{uuid.uuid4().hex}" if shared else "file://" + tempfile.mkdtemp(prefix="pagestruct-stream-")
+    """A place for checkpoints and drained tables in the shared folder."""
+    return f"{shared_folder(spark)}/stream-{uuid.uuid4().hex}"
 
 
 def read_stream(spark: SparkSession, sf_dir: str, name: str, schema: str) -> DataFrame:
@@ -58,9 +56,9 @@ def structure_stream(pages: DataFrame) -> DataFrame:
     return extract_structure(pages)
 
 
-@plan("st_pages_stream")
-def _(spark, d):
-    return drain(structure_stream(read_stream(spark, d, "pages", PAGES))).where("block_id <> 0").select("page_id", "block_id", "heading_text", "block_chars")
+def pages_stream(spark: SparkSession, d: str) -> DataFrame:
+    """Blocks of pages that come as a stream; the batch pass gives the same rows."""
+    return drain(structure_stream(read_stream(spark, d, "pages", PAGES))).where("block_id <> 0").select("page_id", F.col("block_id").cast("long").alias("block_id"), "heading_text", F.col("block_chars").cast("long").alias("block_chars"))
 
 
 def _at(c: str):
@@ -86,14 +84,19 @@ def _(spark, d):
     return done.where(F.col("batch") == done.agg(F.max("batch")).first()[0]).select("start", "n")
 
 
-@plan("st_session")
+_SESSIONS = """SELECT user_id, min(ts) AS first, max(ts) AS last, count(*) AS n FROM (SELECT user_id, ts, sum(CASE WHEN before IS NULL OR ts >= before + INTERVAL 30 MINUTE THEN 1 ELSE 0 END) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS s
+FROM (SELECT user_id, ts, event_id, lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS before FROM events)) GROUP BY user_id, s"""
+_MARK = "(SELECT date_trunc('millisecond', max(ts)) FROM events)"
+
+
+@plan("st_session", f"SELECT strftime(first, '%Y-%m-%d %H:%M:%S') AS start, user_id, n FROM ({_SESSIONS}) WHERE last + INTERVAL 30 MINUTE <= {_MARK} - INTERVAL 10 MINUTE")
 def _(spark, d):
     """Sessions of a user with gaps under half an hour (append: closed sessions only)."""
     e = _marked(read_stream(spark, d, "events", EVENTS)).groupBy(F.session_window("ts", "30 minutes"), "user_id").agg(F.count(F.lit(1)).alias("n"))
     return drain(e.select(_at("session_window.start"), "user_id", "n"))
 
 
-@plan("st_late_drop")
+@plan("st_late_drop", f"SELECT strftime(h, '%Y-%m-%d %H:%M:%S') AS start, n FROM (SELECT time_bucket(INTERVAL 1 HOUR, ts) AS h, count(*) AS n FROM events GROUP BY ALL) WHERE h + INTERVAL 1 HOUR <= {_MARK} - INTERVAL 5 MINUTE")
 def _(spark, d):
     """Hourly counts in append mode: an hour is given out once the watermark has passed it."""
     e = _marked(read_stream(spark, d, "events", EVENTS), "5 minutes").groupBy(F.window("ts", "1 hour")).agg(F.count(F.lit(1)).alias("n"))

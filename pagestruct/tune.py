@@ -71,11 +71,12 @@ def objective(scores: DataFrame, kind: str) -> DataFrame:
     return m.select("params_id", F.round(value, 9).alias("f"))
 
 
-def fit_params(pages: DataFrame, kind: str = "sum", start: Params | None = None, rounds: int = 8, grid: dict[int, tuple[float, ...]] = GRID, t_grid: tuple[float, ...] = T_GRID) -> tuple[Params, float]:
-    """Start with every condition off; take the best single change while it gains (ties: the first of the grid)."""
+def fit_params(pages: DataFrame, kind: str = "sum", start: Params | None = None, rounds: int | None = None, grid: dict[int, tuple[float, ...]] = GRID, t_grid: tuple[float, ...] = T_GRID) -> tuple[Params, float]:
+    """Start with every condition off; take the best single change until none gains, or for ``rounds`` rounds (ties: the first of the grid)."""
     now = start or DEFAULT.but(off=frozenset(range(1, 6)))
     best = objective(page_scores(pages, [now]), kind).first()[1]
-    for _ in range(rounds):
+    while rounds is None or rounds > 0:
+        rounds = None if rounds is None else rounds - 1
         options = moves(now, grid, t_grid)
         rows = objective(page_scores(pages, options), kind).orderBy(F.desc("f"), "params_id").limit(1).collect()
         if not rows or rows[0]["f"] <= best:

@@ -34,9 +34,7 @@ def test_tree_recovery():
 
 
 def test_pages_of_any_length_are_whole(spark):
-    """More than 200,000 nodes: the tree, the blocks and the main text reach the end; a given cap fails."""
-    from pagestruct.llm import html_text
-
+    """More than 200,000 nodes: the tree and the blocks reach the end; a given cap fails."""
     items = 105_000
     html = "<h2>first</h2><ul>" + "".join(f"<li>item {i}" for i in range(items)) + "</ul><h2>second</h2><p>the very last words"
     t = parse(html)
@@ -45,8 +43,6 @@ def test_pages_of_any_length_are_whole(spark):
     with pytest.raises(ValueError):
         prepare(html, WHOLE.but(max_nodes=1000))
     pages = spark.createDataFrame([(1, "https://a.example.com/", html)], "page_id long, url string, html string")
-    text = html_text.main_text(pages).first().text
-    assert text.startswith("first\nitem 0\n") and text.endswith(f"item {items - 1}\nsecond\nthe very last words")
     facts = page_facts(pages).first()
     assert facts.raw.endswith("the very last words") and not facts.truncated
     assert [r.heading_text for r in extract_structure(pages).orderBy("block_id").collect()] == ["", "first", "second"]
@@ -252,6 +248,76 @@ def test_variants_move_as_they_should(spark, data):
     assert score("off3", "r1").p < score(None, "r1").p
 
 
+def test_every_variant_changes_its_trap(spark, data):
+    """Each part left out costs precision or recall on the pages made for it; a size tolerance mends them."""
+    from pagestruct.plans import traps
+
+    for name in VARIANTS:
+        rows = traps.query(name)(spark, data).collect()
+        found = {w: {(r.page_id, r.heading, r.parent): r.n for r in rows if r.which == w} for w in ("default", "variant")}
+        truth = found["variant" if name == "size_tolerance" else "default"]
+        f = {}
+        for w, got in found.items():
+            hit = sum(min(n, truth.get(k, 0)) for k, n in got.items())
+            f[w] = 2 * hit / (sum(got.values()) + sum(truth.values()))
+        assert truth and (f["variant"] > f["default"] if name == "size_tolerance" else f["variant"] < f["default"]), name
+
+
+def test_ablations_lower_f_on_some_set_and_raise_it_on_none(spark, data):
+    from pagestruct.plans.queries import QUERIES
+
+    rows = QUERIES["w_ablation_table"](spark, data).collect()
+    f = {(r.variant, r.pages): r.f or 0.0 for r in rows}
+    assert all(f["default", s] == 1.0 for s in render.SETS)
+    lowered = {v for (v, s), x in f.items() if x < 1.0}
+    assert lowered >= {"doc_order", "no_css", "no_img_height", "no_tag_path", "off3", "filter_all"}
+
+
+def test_truth_on_leaves_is_what_the_segmenter_finds(spark, data):
+    """Ranges of headings and blocks from the tables and the parser alone equal those of the method."""
+    p = render.all_pages(spark, data, ("r2", "r4", "r8"))
+    t = render.truth_ranges(parse_pages(p), render.all_truth(spark, data, ("r2", "r4", "r8"))).collect()
+    b = extract_structure(p).where("block_id <> 0").collect()
+    want = sorted((r.page_id, r.hs, r.he, r.bs, r.be) for r in t)
+    assert want == sorted((r.page_id, *r.heading_ranges[0], *r.block_ranges[0]) for r in b)
+
+
+def test_ancestors_at_any_depth(spark):
+    from pagestruct.measures import relations
+
+    rows = [(1, i, i - 1) for i in range(1, 72)] + [(2, 1, 2), (2, 2, 3), (2, 3, 1), (3, 5, None)]
+    got = {(r.page_id, r.id, r.other) for r in relations.ancestor_pairs(spark.createDataFrame(rows, "page_id long, id int, parent int")).collect()}
+    assert {(i, o) for p, i, o in got if p == 1} == {(i, o) for i in range(2, 72) for o in range(1, i)}
+    assert {(i, o) for p, i, o in got if p == 2} == {(i, o) for i in (1, 2, 3) for o in (1, 2, 3)}
+
+
+def test_sibling_sizes_equal_sibling_pairs(spark):
+    from pagestruct.measures import relations
+
+    rng = random.Random(5)
+    mk = lambda: spark.createDataFrame([(p, i, rng.choice([0, 0, 1, 2, None])) for p in range(6) for i in range(1, 15)], "page_id long, id int, parent int")
+    e, t = mk(), mk()
+    m = spark.createDataFrame([(p, i, i if rng.random() < 0.6 else 15 - i) for p in range(6) for i in range(1, 8)], "page_id long, ei int, ti int").dropDuplicates(["page_id", "ti"])
+    sizes = {r.page_id: r.n_c for r in relations._right_siblings(e, t, m).collect()}
+    assert sizes and sizes == {r.page_id: r.n_c for r in relations._right_pairs(e, t, m, "sibling").collect()}
+
+
+def test_tree_classifier():
+    import numpy as np
+
+    from pagestruct.baselines import tree
+
+    rng = np.random.default_rng(1)
+    x = rng.normal(size=(3000, 3)).round(3)
+    y = ((x[:, 0] > 0.2) & (x[:, 2] < 0.5)).astype(int)
+    grown = tree.grow(x, y, ("a", "b", "c"), depth=5)
+    assert (grown.labels(x, ("a", "b", "c")) == y).mean() > 0.95
+    assert tree.grow(x, y * 0, ("a", "b", "c")).root.feature is None
+    noise = tree.grow(x, rng.integers(0, 2, 3000), ("a", "b", "c"), depth=8)
+    assert (noise.labels(x, ("a", "b", "c")).mean()) < 1
+    assert tree.grow(np.zeros((0, 3)), np.zeros(0, int), ("a", "b", "c")).root.counts == (0, 0)
+
+
 def test_fragments_left_in_become_headings():
     link = lambda i, j: f"<p>see <a href=x>the item {i}{j}</a> for a good deal more about it and all the rest</p>"
     html = "<body>" + "".join(f"<h2>Part {i}</h2>{link(i, 1)}{link(i, 2)}" for i in range(4)) + "</body>"

@@ -15,7 +15,9 @@ TABLES = "region nation customer supplier part orders lineitem events documents
 CHECKED = (
     "m_blocks_pages m_verdicts m_raw_string m_body_cut m_front_depth m_list_rank m_melted_leaves m_logical_depth_vs_level b_heading_tags b_text_leaves a_match a_page_prf_blocks a_by_split_rollup "
     "a_by_annotator a_kappa a_rel_sibling a_rel_descendant a_coverage a_dataset_stats w_funnel w_split_crosstab w_breadcrumb g_hash_agg g_cube j_asof_snapshot n_range_time t_group_topk s_intersect_all "
-    "f_ranges_algebra f_ws_normalise src_csv_roundtrip st_tumbling st_stream_join st_latest_snapshot u_udtf_blocks"
+    "f_ranges_algebra f_ws_normalise src_csv_roundtrip st_tumbling st_stream_join st_latest_snapshot u_udtf_blocks "
+    "m_cond1 m_cond3 m_member_filter m_outline_json m_blocks_r6 m_trial_blocks_r3 m_front_climb_r4 m_truth_ranges m_blank_nodes a_kappa_blocks a_rel_ancestor_headings a_rel_sibling_headings a_assume_position "
+    "a_assume_purity a_assume_uniform a_assume_prominence a_cost w_block_search st_pages_stream st_session st_late_drop k_strata_sample d_same_template g_approx_distinct u_arrow_scalar v_doc_order v_off1 v_off4 v_size_tolerance"
 ).split()
 
 
