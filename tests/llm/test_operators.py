@@ -490,6 +490,14 @@ def test_html_text(spark):
     assert all(r.n_chars == len(r.text) for r in got.values())
 
 
+def test_html_text_reads_pages_of_any_length(spark):
+    items = 105_000
+    html = "<h2>first</h2><ul>" + "".join(f"<li>item {i}" for i in range(items)) + "</ul><h2>second</h2><p>the very last words"
+    pages = spark.createDataFrame([(1, "https://a.example.com/", html)], "page_id long, url string, html string")
+    text = html_text.main_text(pages).first().text
+    assert text.startswith("first\nitem 0\n") and text.endswith(f"item {items - 1}\nsecond\nthe very last words")
+
+
 def test_html_text_keeps_whole_articles(spark):
     """An inner container of any length takes neither heading, lead nor end from its article, on its own page or another of the host."""
     long = "word " * 2000
