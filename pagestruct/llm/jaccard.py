@@ -2,22 +2,27 @@
 
 Texts with one set of shingles are one class. Sets live almost all at distance 1
 from each other, where ordinary pivots tell nothing apart, so the outer pivots are
-single shingles: under a global order (rarest first, by a count sketch over the
-whole corpus) a set belongs to the region of its first shingle, and because a
-partner can lack at most a fifth of its shingles, the set is replicated to the
-regions of as many following ones. Any two linked sets meet in a region.
-
-Regions are joined recursively. Each set is measured against the smallest sets of
-its regions (its inner pivots); what links forms cells with known distance to the
-cell's pivot. Pivots of different cells that share a region are measured next, and
-the triangle inequality leaves only the windows between cells in which a link is
-possible; those pairs are measured last. Size and position bounds apply throughout.
-No pair inside one component is expanded.
+single shingles: a set lies nearest to those it holds, and of these, all equally near,
+the first in a global order (rarest first, by a count sketch over the whole corpus) is
+its region's. Because a partner can lack at most a fifth of its shingles, the set is
+replicated to the regions of as many following ones. Any two linked sets meet in a region.
+
+Inside the regions, sets are pivots. Each set is measured against the smallest sets of
+its regions; it belongs to the cell of the nearest pivot it links to, at a known
+distance. Pairs of sets that share a region are then looked at only across components,
+and the triangle inequality leaves those whose cells' pivots and distances allow a link;
+they are measured last. Size, position and parity bounds apply throughout. No pair
+inside one component is expanded.
+
+A region with more than ``MOST_ROOTS`` components is joined recursively: its sets are
+dealt into regions of the same shingle and one more (a prefix longer by one holds a
+further common shingle of any linked pair), as often as that lessens the pairs to look at.
 
 Defined cases: null and empty texts have no shingles and are linked with nothing;
 fewer than five words make one shingle; equal sets are linked; rows sharing a doc_id
 are one node; rows without doc_id keep a null component and link nothing; very long
-texts count whole; an empty table gives an empty result.
+texts count whole; only the two named columns are read, so others may have any name;
+an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -30,13 +35,14 @@ import xxhash
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from ._common import free_name, materialise
+from ._common import materialise, release, scratch
 from .graph import components
 
 N = 5
 NUM, DEN = 4, 5  # similarity of 0.8
 SKETCH_BITS = 22  # counters of the frequency sketch; only the order of shingles depends on it
 BLOCK_BITS = 16
+MOST_ROOTS = 2000  # components of a region beyond which it is split
 PARITY_WORDS = 8  # of 64 bits: parities of a set's counts in as many slots
 _PARITY = [f"w{i}" for i in range(PARITY_WORDS)]
 _MULT = np.uint64(0x9E3779B97F4A7C15)
@@ -165,9 +171,58 @@ def _memberships(df: DataFrame, load: np.ndarray, seed: int) -> DataFrame:
     return df.mapInArrow(run, "key long, c long, n int, pos int")
 
 
-def _may_link(n1: Column, p1: Column, n2: Column, p2: Column) -> Column:
-    """Size and position bounds: what is left behind the first common shingle must still suffice."""
-    return (F.least(n1, n2) * DEN >= F.greatest(n1, n2) * NUM) & (F.least(n1 - p1, n2 - p2).cast("long") * (DEN + NUM) >= (n1.cast("long") + n2) * NUM)
+def _may_link(n1: Column, p1: Column, n2: Column, p2: Column, taken: Column | int = 1) -> Column:
+    """Size and position bounds: the ``taken`` shingles of the region and what is left behind the last of them must suffice."""
+    return (F.least(n1, n2) * DEN >= F.greatest(n1, n2) * NUM) & ((F.least(n1 - p1, n2 - p2).cast("long") + taken - 1) * (DEN + NUM) >= (n1.cast("long") + n2) * NUM)
+
+
+def _finer(docs: DataFrame, book: DataFrame, rows: DataFrame, load: np.ndarray, seed: int, taken: int) -> DataFrame:
+    """parent, key, c, pos, taken: the sets of crowded regions (key, c, pos) dealt by one shingle more.
+
+    Sets so small that a link needs fewer than ``taken`` + 1 common shingles also stay together.
+    """
+    lists = rows.groupBy("c").agg(F.collect_list(F.struct("key", "pos")).alias("own")).join(book.select("c", "doc_id"), "c")
+    joined = docs.join(lists, "doc_id").select("text", "c", "own")
+    shared = docs.sparkSession.sparkContext.broadcast(load)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        rank = shared.value
+        for batch in batches:
+            for t, c, own in zip(batch.column(0), batch.column(1).to_pylist(), batch.column(2).to_pylist()):
+                s = shingle_set(t.as_py())
+                if not len(s) or _id(signature(s), seed) != c:  # another text of the same doc_id
+                    continue
+                least = (NUM * len(s) + DEN - 1) // DEN
+                ahead = s[np.lexsort((s, rank[_slot(s)]))[: len(s) - least + taken + 1]]
+                out = []
+                for x in own:
+                    at = np.uint64(x["key"] % (1 << 64)) * _MULT
+                    out += [(x["key"], int((at ^ (ahead[j] + (at >> np.uint64(29)))).view(np.int64)), c, j, taken + 1) for j in range(x["pos"] + 1, len(ahead))]
+                    if least <= taken:
+                        out.append((x["key"], int((at + np.uint64(taken)).view(np.int64)), c, x["pos"], taken))
+                if out:
+                    yield pa.RecordBatch.from_arrays([pa.array(v, k) for v, k in zip(zip(*out), (pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.int32()))], ["parent", "key", "c", "pos", "taken"])
+
+    return joined.mapInArrow(run, "parent long, key long, c long, pos int, taken int").distinct()
+
+
+def _split_crowded(docs: DataFrame, book: DataFrame, placed: DataFrame, load: np.ndarray, seed: int) -> DataFrame:
+    """``placed`` with crowded regions split again and again, each as long as that lessens its pairs."""
+    sets = None
+    taken = 1
+    while True:
+        crowd = materialise(placed.where(F.col("taken") == taken).groupBy("key").agg(F.count_distinct("root").alias("roots")).where(F.col("roots") > MOST_ROOTS), "jaccard-crowded")
+        if crowd.isEmpty():
+            return placed
+        if sets is None:
+            sets = materialise(placed.join(crowd.select("key"), "key", "left_semi").drop("key", "pos", "taken").distinct(), "jaccard-crowded-sets")
+        finer = _finer(docs, book, placed.join(crowd.select("key"), "key").select("key", "c", "pos"), load, seed, taken).join(sets, "c")
+        finer = materialise(finer, "jaccard-finer")
+        cells = finer.groupBy("parent", "key").agg(F.count_distinct("root").cast("double").alias("k")).groupBy("parent").agg(F.sum(F.col("k") * F.col("k")).alias("pairs"))
+        better = materialise(cells.join(crowd.withColumnRenamed("key", "parent"), "parent").where(F.col("pairs") < F.col("roots").cast("double") * F.col("roots")).select("parent"), "jaccard-better")
+        kept = finer.join(better, "parent", "left_semi").drop("parent")
+        placed = materialise(placed.join(better.withColumnRenamed("parent", "key"), "key", "left_anti").unionByName(kept), "jaccard-placed")
+        taken += 1
 
 
 def _sets(docs: DataFrame, wanted: DataFrame, book: DataFrame, seed: int) -> DataFrame:
@@ -230,27 +285,26 @@ def class_links(docs: DataFrame, book: DataFrame, load: np.ndarray, seed: int) -
     # every class of a region: its component, its cell's pivot and the distance to it
     star = tested.where("link").select(F.col("a").alias("c"), F.col("b").alias("p"), "far").unionByName(tested.where("link").select(F.col("b").alias("c"), F.col("a").alias("p"), "far"))
     hub = star.groupBy("p").agg(F.count(F.lit(1)).alias("k"))
-    own = star.join(hub, "p").groupBy("c").agg(F.max(F.struct("k", (-F.col("p")).alias("p"), "far")).alias("h"))
-    # a hub is its own pivot; other classes hang on the best hub they link to
-    home = own.join(hub.withColumnRenamed("p", "c"), "c", "left").select(
-        "c",
-        F.when(F.col("k") >= F.col("h.k"), F.col("c")).otherwise(-F.col("h.p")).alias("p"),
-        F.when(F.col("k") >= F.col("h.k"), F.lit(0.0)).otherwise(F.col("h.far")).alias("r"),
-    )
+    own = star.join(hub, "p").groupBy("c").agg(F.min(F.struct("far", (-F.col("k")).alias("k"), "p")).alias("h"))
+    # a class that as many hang on as on its nearest pivot is its own pivot; others lie in the cell of the nearest
+    mine = F.col("k") >= -F.col("h.k")
+    home = own.join(hub.withColumnRenamed("p", "c"), "c", "left").select("c", F.when(mine, F.col("c")).otherwise(F.col("h.p")).alias("p"), F.when(mine, F.lit(0.0)).otherwise(F.col("h.far")).alias("r"))
     placed = materialise(
         regions.select("key", "c", "n", "pos").join(cells.withColumnRenamed("node", "c"), "c", "left").join(home, "c", "left")
-        .select("key", "c", "n", "pos", F.coalesce("root", "c").alias("root"), F.coalesce("p", "c").alias("p"), F.coalesce("r", F.lit(0.0)).alias("r"))
+        .select("key", "c", "n", "pos", F.lit(1).alias("taken"), F.coalesce("root", "c").alias("root"), F.coalesce("p", "c").alias("p"), F.coalesce("r", F.lit(0.0)).alias("r"))
         .withColumn("lo", F.min("root").over(by_key)).withColumn("hi", F.max("root").over(by_key)).where("lo <> hi").drop("lo", "hi")
         .join(book.select("c", *_PARITY), "c"),
         "jaccard-placed",
     )
+    release(regions)
+    placed = _split_crowded(docs, book, placed, load, seed)
     x, y = placed.alias("x"), placed.alias("y")
-    meet = (F.col("x.key") == F.col("y.key")) & (F.col("x.root") < F.col("y.root")) & _may_link(F.col("x.n"), F.col("x.pos"), F.col("y.n"), F.col("y.pos"))
+    meet = (F.col("x.key") == F.col("y.key")) & (F.col("x.root") < F.col("y.root")) & _may_link(F.col("x.n"), F.col("x.pos"), F.col("y.n"), F.col("y.pos"), F.col("x.taken"))
     # linked sets differ in at most a ninth of their summed sizes, and in no fewer shingles than parities
     apart = sum(F.bit_count(F.col(f"x.{w}").bitwiseXOR(F.col(f"y.{w}"))) for w in _PARITY)
     meet = meet & (apart * (DEN + NUM) <= F.col("x.n") + F.col("y.n"))
     # the first common shingle of a linked pair passes all bounds, so every such pair is met at least once
-    across = materialise(x.join(y, meet).select(F.col("x.c").alias("x"), F.col("y.c").alias("y"), F.col("x.p").alias("p"), F.col("y.p").alias("q"), (F.col("x.r") + F.col("y.r")).alias("reach")).distinct(), "jaccard-across")
+    across = materialise(x.join(y, meet).select(F.col("x.c").alias("x"), F.col("y.c").alias("y"), F.col("x.p").alias("p"), F.col("y.p").alias("q"), (F.col("x.r") + F.col("y.r")).alias("reach"), F.abs(F.col("x.r") - F.col("y.r")).alias("apart")).distinct(), "jaccard-across")
     known = tested.select("a", "b", "far", "link")
     pivots = across.select(*_ordered(F.col("p"), F.col("q"))).where("a <> b").distinct().join(known, ["a", "b"], "left_anti")
     if across.isEmpty():
@@ -259,7 +313,10 @@ def class_links(docs: DataFrame, book: DataFrame, load: np.ndarray, seed: int) -
     sets = sets.unionByName(more)
     between = _measure(pivots, sets).unionByName(known)
     window = across.withColumn("pa", F.least("p", "q")).withColumn("pb", F.greatest("p", "q"))
-    window = window.join(between.select(F.col("a").alias("pa"), F.col("b").alias("pb"), "far"), ["pa", "pb"], "left").where(F.col("far").isNull() | (F.col("far") - F.col("reach") <= 1 - NUM / DEN + 1e-9))
+    window = window.join(between.select(F.col("a").alias("pa"), F.col("b").alias("pb"), "far"), ["pa", "pb"], "left")
+    # the triangle inequality from both sides: cells too far apart, or sets of one cell at too different distances from its pivot
+    most = 1 - NUM / DEN + 1e-9
+    window = window.where(F.when(F.col("p") == F.col("q"), F.col("apart") <= most).otherwise(F.col("far").isNull() | (F.col("far") - F.col("reach") <= most)))
     rest = window.select(*_ordered(F.col("x"), F.col("y"))).distinct().join(between, ["a", "b"], "left_anti")
     last = _measure(rest, sets)
     return links.unionByName(between.where("link").select("a", "b")).unionByName(last.where("link").select("a", "b"))
@@ -268,6 +325,16 @@ def class_links(docs: DataFrame, book: DataFrame, load: np.ndarray, seed: int) -
 def near_duplicates(df: DataFrame, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
     """doc_id, n_shingles, component_id of every row."""
     docs = df.select(F.col(doc_id).alias("doc_id"), F.col(text).cast("string").alias("text"))
+    with scratch(df.sparkSession) as own:
+        rooted = _rooted(docs)
+        own.pop()
+    least = rooted.where("root is not null and doc_id is not null").groupBy("root").agg(F.min("doc_id").alias("least"))
+    out = rooted.join(least, "root", "left")
+    return out.select("doc_id", F.col("n").alias("n_shingles"), F.when(F.col("doc_id").isNull(), None).otherwise(F.coalesce("least", "doc_id")).alias("component_id"))
+
+
+def _rooted(docs: DataFrame) -> DataFrame:
+    """doc_id, n, root: size and component of each row's set; the last table that is written here."""
     seed = 0
     while True:
         seen = materialise(_describe(docs, seed), "jaccard-documents")
@@ -284,16 +351,26 @@ def near_duplicates(df: DataFrame, text: str = "text", doc_id: str = "doc_id") -
     several = several.join(own.where("c is not null").select("doc_id", F.col("c").alias("d")), "doc_id").select("a", F.col("d").alias("b")).where("a <> b")
     roots = components(materialise(links.unionByName(several), "jaccard-links"))
     rooted = own.join(roots.withColumnRenamed("node", "c"), "c", "left").select("doc_id", "n", F.coalesce("root", "c").alias("root"))
-    rooted = materialise(rooted, "jaccard-rooted")
-    least = rooted.where("root is not null and doc_id is not null").groupBy("root").agg(F.min("doc_id").alias("least"))
-    out = rooted.join(least, "root", "left")
-    return out.select("doc_id", F.col("n").alias("n_shingles"), F.when(F.col("doc_id").isNull(), None).otherwise(F.coalesce("least", "doc_id")).alias("component_id"))
+    return materialise(rooted, "jaccard-rooted")
+
 
+def keep_first(df: DataFrame, text: str = "text", doc_id: str = "doc_id", also: DataFrame | None = None) -> DataFrame:
+    """The rows that are the first of their component (or have no id), with all their columns; repeated rows of it count once.
 
-def keep_first(df: DataFrame, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
-    """The rows that are the first of their component (or have no id), with all their columns; repeated rows of it count once."""
+    ``also``: further texts (doc_id, text) of documents of ``df``; documents are linked by any of their texts.
+    """
     cols = df.columns
-    found = near_duplicates(df, text, doc_id)
+    texts = df.select(F.col(doc_id).alias("doc_id"), F.col(text).cast("string").alias("text"))
+    if also is not None:
+        texts = texts.unionByName(also.select("doc_id", "text"))
+    found = near_duplicates(texts)
     heads = found.where("component_id = doc_id").select(F.col("doc_id").alias("__head")).distinct()
     kept = df.join(heads, df[doc_id].eqNullSafe(heads["__head"]), "left_semi").unionByName(df.where(F.col(doc_id).isNull()))
     return kept.select(*cols)
+
+
+def changed_texts(df: DataFrame, before: DataFrame, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
+    """doc_id, text: the texts in ``before`` of documents of ``df`` that have another one now. Only hashes of the present texts are joined."""
+    now = df.select(F.col(doc_id).alias("doc_id"), F.xxhash64(F.col(text).cast("string")).alias("now")).where("doc_id is not null").distinct()
+    then = before.select(F.col(doc_id).alias("doc_id"), F.col(text).cast("string").alias("text"))
+    return materialise(then.join(now, "doc_id").where(F.xxhash64("text") != F.col("now")).select("doc_id", "text"), "jaccard-before")

@@ -322,6 +322,33 @@ def test_jaccard_brute_force(spark):
     assert heads == {d for d in range(len(texts)) if find(d) == d}
 
 
+def test_jaccard_splits_crowded_regions(spark, monkeypatch):
+    """Texts that share a hot passage and little else, near copies among them and tiny sets: splitting changes no result and happens."""
+    rng = random.Random(21)
+    word = lambda: "".join(rng.choice("abcdefgh") for _ in range(4))
+    hot = " ".join(word() for _ in range(14))
+    texts = []
+    for _ in range(40):
+        texts.append(hot + " " + " ".join(word() for _ in range(rng.randint(0, 6))))
+        if rng.random() < 0.4:
+            texts.append(texts[-1] + " " + word())
+    texts += ["a b c d e f", "a b c d e f g", "a b c d e", "a b c d e g", "b c d e f g"]
+    plain = {r.doc_id: (r.n_shingles, r.component_id) for r in jaccard.near_duplicates(frame(spark, texts)).collect()}
+    sets = [{tuple(t.split()[i : i + 5]) for i in range(len(t.split()) - 4)} for t in texts]
+    want = list(range(len(texts)))
+    for a, b in itertools.combinations(range(len(texts)), 2):
+        if 100 * len(sets[a] & sets[b]) >= 80 * len(sets[a] | sets[b]):
+            old, new = max(want[a], want[b]), min(want[a], want[b])
+            want = [new if x == old else x for x in want]
+    assert [plain[d][1] for d in range(len(texts))] == want
+    calls = []
+    finer = jaccard._finer
+    monkeypatch.setattr(jaccard, "_finer", lambda *a: calls.append(a[-1]) or finer(*a))
+    monkeypatch.setattr(jaccard, "MOST_ROOTS", 1)
+    assert {r.doc_id: (r.n_shingles, r.component_id) for r in jaccard.near_duplicates(frame(spark, texts)).collect()} == plain
+    assert calls
+
+
 def test_jaccard_chains_of_edits(spark):
     """Cells around several pivots: each text links to the next only."""
     rng = random.Random(9)
@@ -596,6 +623,43 @@ def test_chat_orders_calls_by_what_they_need(spark):
     assert level == {**{str(i): i for i in range(n + 1)}, "end": n + 1, "x": -1, "y": -1, "z": -1}
 
 
+@pytest.mark.parametrize("place", range(5))
+def test_pipeline_stages_on_awkward_tables(spark, data, place):
+    """Nulls, ties, repeated rows, clashing names and no rows: every stage but the last keeps the columns."""
+    import corpus_pipeline
+
+    name, stage = corpus_pipeline.STAGES[place]
+    table = awkward(spark)
+    rows = stage(spark, table, data)
+    if name != "packing":
+        assert rows.columns == table.columns
+    got = rows.collect()
+    assert stage(spark, table.where("false"), data).count() == 0
+    if name == "pii":
+        assert len(got) == table.count() and [r.text for r in got if r.doc_id == 1] == [None]
+    if name == "jaccard_join":  # one of the repeated rows' id, all without an id
+        assert sorted(str(r.doc_id) for r in got) == sorted(["1", "2", "3", "3", "7", "None", "None"])
+
+
+def test_near_copies_are_known_by_their_whole_texts(spark, tmp_path):
+    """What line dedup leaves of a near copy goes with the join; documents of their own stay."""
+    import corpus_pipeline
+
+    rng = random.Random(31)
+    line = lambda: " ".join("".join(rng.choice("abcdefghijkl") for _ in range(5)) for _ in range(12))
+    texts = ["\n".join(line() for _ in range(12)) for _ in range(6)]
+    for t in texts[:4]:
+        lines = t.split("\n")
+        lines[3] = line()
+        texts.append("\n".join(lines))
+    frame(spark, texts).withColumn("lang", F.lit("en")).write.parquet(f"{tmp_path}/documents.parquet")
+    docs = spark.read.parquet(f"{tmp_path}/documents.parquet")
+    cut = corpus_pipeline.line_dedup_stage(spark, docs, str(tmp_path))
+    assert cut.count() == 10
+    kept = {r.doc_id: r.text for r in corpus_pipeline.jaccard_stage(spark, cut, str(tmp_path)).collect()}
+    assert kept == dict(enumerate(texts[:6]))
+
+
 def test_pipeline(spark, data):
     import corpus_pipeline
 
