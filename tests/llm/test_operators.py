@@ -647,7 +647,7 @@ def test_near_copies_are_known_by_their_whole_texts(spark, tmp_path):
 
     rng = random.Random(31)
     line = lambda: " ".join("".join(rng.choice("abcdefghijkl") for _ in range(5)) for _ in range(12))
-    texts = ["\n".join(line() for _ in range(12)) for _ in range(6)]
+    texts = ["\n".join(line() for _ in range(16)) for _ in range(6)]
     for t in texts[:4]:
         lines = t.split("\n")
         lines[3] = line()
