@@ -27,6 +27,7 @@ an empty table gives an empty result.
 
 from __future__ import annotations
 
+import zlib
 from collections.abc import Iterator
 
 import numpy as np
@@ -116,7 +117,7 @@ def _describe(df: DataFrame, seed: int) -> DataFrame:
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([0] * len(n), pa.int32()), pa.array(n, pa.int64()), pa.array(sigs, pa.binary()), pa.array(ids, pa.int64()), *map(pa.array, words.T.copy())], names)
         if counts is not None:
             blocks = np.minimum(counts, 65535).astype("<u2").reshape(-1, 1 << BLOCK_BITS)
-            yield pa.RecordBatch.from_arrays([pa.nulls(len(blocks), id_arrow), pa.array([1] * len(blocks), pa.int32()), pa.array(range(len(blocks)), pa.int64()), pa.array([b.tobytes() for b in blocks], pa.binary()), *[pa.nulls(len(blocks), pa.int64())] * (1 + PARITY_WORDS)], names)
+            yield pa.RecordBatch.from_arrays([pa.nulls(len(blocks), id_arrow), pa.array([1] * len(blocks), pa.int32()), pa.array(range(len(blocks)), pa.int64()), pa.array([zlib.compress(b.tobytes(), 1) for b in blocks], pa.binary()), *[pa.nulls(len(blocks), pa.int64())] * (1 + PARITY_WORDS)], names)
 
     return df.mapInArrow(run, f"doc_id {id_type}, kind int, n long, sig binary, c long, " + ", ".join(f"{w} long" for w in _PARITY))
 
@@ -129,7 +130,7 @@ def _load(sketches: DataFrame) -> np.ndarray:
         sums: dict[int, np.ndarray] = {}
         for batch in batches:
             for n, raw in zip(batch.column(0).to_pylist(), batch.column(1)):
-                sums[n] = sums.get(n, np.zeros(1 << BLOCK_BITS, np.int64)) + np.frombuffer(raw.as_buffer(), "<u2")
+                sums[n] = sums.get(n, np.zeros(1 << BLOCK_BITS, np.int64)) + np.frombuffer(zlib.decompress(raw.as_buffer()), "<u2")
         if sums:
             levels = [np.minimum(255, np.rint(8 * np.log2(1 + v))).astype(np.uint8).tobytes() for v in sums.values()]
             yield pa.RecordBatch.from_arrays([pa.array(list(sums), pa.int64()), pa.array(levels, pa.binary())], ["n", "levels"])
@@ -354,15 +355,15 @@ def _rooted(docs: DataFrame) -> DataFrame:
     return materialise(rooted, "jaccard-rooted")
 
 
-def keep_first(df: DataFrame, text: str = "text", doc_id: str = "doc_id", also: DataFrame | None = None) -> DataFrame:
+def keep_first(df: DataFrame, text: str = "text", doc_id: str = "doc_id", instead: DataFrame | None = None) -> DataFrame:
     """The rows that are the first of their component (or have no id), with all their columns; repeated rows of it count once.
 
-    ``also``: further texts (doc_id, text) of documents of ``df``; documents are linked by any of their texts.
+    ``instead``: texts (doc_id, text) by which some documents of ``df`` are compared in place of their own.
     """
     cols = df.columns
     texts = df.select(F.col(doc_id).alias("doc_id"), F.col(text).cast("string").alias("text"))
-    if also is not None:
-        texts = texts.unionByName(also.select("doc_id", "text"))
+    if instead is not None:
+        texts = texts.join(instead.select("doc_id").distinct(), "doc_id", "left_anti").unionByName(instead.select("doc_id", "text"))
     found = near_duplicates(texts)
     heads = found.where("component_id = doc_id").select(F.col("doc_id").alias("__head")).distinct()
     kept = df.join(heads, df[doc_id].eqNullSafe(heads["__head"]), "left_semi").unionByName(df.where(F.col(doc_id).isNull()))

@@ -22,7 +22,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
@@ -145,11 +145,27 @@ class LabelModel:
         return self
 
 
+def _code(f: dict[str, float]) -> int:
+    """A vote pattern as one number."""
+    return sum((v + 1) * 3**r for r, v in enumerate(votes(f)))
+
+
+def _posteriors(codes: DataFrame, code: str) -> dict[int, float]:
+    """Probability of "good" for each vote pattern that occurs; the pattern counts (bounded by 3^rules) are all that reaches the driver."""
+    counts = {r[0]: r[1] for r in codes.groupBy(code).count().collect()}
+    split = lambda c: tuple(c // 3**r % 3 - 1 for r in range(len(RULES)))
+    model = LabelModel(len(RULES)).fit({split(c): n for c, n in counts.items()})
+    return {c: model.posterior(split(c)) for c in sorted(counts)}
+
+
+def _base_failed(words: int | Column, repeated: int | Column) -> bool | Column:
+    return (words < MIN_WORDS) | (100 * repeated > MAX_REPEAT_PERCENT * words)
+
+
 def score(df: DataFrame, text: str = "text", carry: tuple[str, ...] = ("doc_id",), keep_at: float = KEEP_AT) -> DataFrame:
     """``carry`` columns plus a struct column ``quality``: features, base_failed, p_good, kept.
 
-    One pass over the texts is written to the shared folder with its votes; the
-    pattern counts (bounded by 3^rules) are the only thing that reaches the driver.
+    One pass over the texts is written to the shared folder with its votes.
     """
     spark = df.sparkSession
     cols = list(carry)
@@ -163,27 +179,38 @@ def score(df: DataFrame, text: str = "text", carry: tuple[str, ...] = ("doc_id",
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             feats = [text_features(t) for t in batch.column(batch.num_columns - 1).to_pylist()]
-            codes = [sum((v + 1) * 3**r for r, v in enumerate(votes(f))) for f in feats]
             rows = pa.StructArray.from_arrays([pa.array([f[k] for f in feats], pa.int64()) for k in FEATURES], list(FEATURES))
-            yield pa.RecordBatch.from_arrays([*batch.columns[:-1], rows, pa.array(codes, pa.int32())], [*cols, out, code])
+            yield pa.RecordBatch.from_arrays([*batch.columns[:-1], rows, pa.array([_code(f) for f in feats], pa.int32())], [*cols, out, code])
 
     seen = materialise(source.mapInArrow(run, schema), "quality")
-    counts = {r[0]: r[1] for r in seen.groupBy(code).count().collect()}
-    split = lambda c: tuple(c // 3**r % 3 - 1 for r in range(len(RULES)))
-    model = LabelModel(len(RULES)).fit({split(c): n for c, n in counts.items()})
-    table = [(c, model.posterior(split(c))) for c in sorted(counts)]
     p = free_name("__p", [*cols, out, code])
-    book = spark.createDataFrame(table, T.StructType([T.StructField(code, T.IntegerType()), T.StructField(p, T.DoubleType())]))
+    book = spark.createDataFrame(list(_posteriors(seen, code).items()), T.StructType([T.StructField(code, T.IntegerType()), T.StructField(p, T.DoubleType())]))
     q = F.col(out)
-    failed = (q["n_words"] < MIN_WORDS) | (100 * q["n_repeat_words"] > MAX_REPEAT_PERCENT * q["n_words"])
+    failed = _base_failed(q["n_words"], q["n_repeat_words"])
     return seen.join(F.broadcast(book), code, "left").select(
         *cols,
         F.struct(*[q[k].alias(k) for k in FEATURES], failed.alias("base_failed"), F.col(p).alias("p_good"), (~failed & (F.col(p) >= keep_at)).alias("kept")).alias(out),
     )
 
 
-def filter_documents(df: DataFrame, text: str = "text") -> DataFrame:
-    """The rows that are kept, with all their columns."""
+def filter_documents(df: DataFrame, text: str = "text", keep_at: float = KEEP_AT) -> DataFrame:
+    """The rows that are kept, with all their columns. Texts are read twice, for the vote counts and for the verdicts, and written nowhere between."""
     cols = df.columns
-    scored = score(df, text, tuple(cols))
-    return scored.where(F.col(scored.columns[-1])["kept"]).select(*cols)
+    body = free_name("__text", cols)
+    texts = df.select(F.col(text).cast("string").alias(body))
+
+    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            yield pa.RecordBatch.from_arrays([pa.array([_code(text_features(t)) for t in batch.column(0).to_pylist()], pa.int32())], ["votes"])
+
+    p = _posteriors(texts.mapInArrow(count, "votes int"), "votes")
+    good = {c for c, x in p.items() if x >= keep_at}
+
+    def keep(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            feats = [text_features(t) for t in batch.column(batch.num_columns - 1).to_pylist()]
+            stays = pa.array([not _base_failed(f["n_words"], f["n_repeat_words"]) and _code(f) in good for f in feats], pa.bool_())
+            rest = batch.filter(stays)
+            yield pa.RecordBatch.from_arrays(rest.columns[:-1], cols)
+
+    return df.select("*", F.col(text).cast("string").alias(body)).mapInArrow(keep, df.schema)
