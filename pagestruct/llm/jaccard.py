@@ -355,23 +355,20 @@ def _rooted(docs: DataFrame) -> DataFrame:
     return materialise(rooted, "jaccard-rooted")
 
 
-def keep_first(df: DataFrame, text: str = "text", doc_id: str = "doc_id", instead: DataFrame | None = None) -> DataFrame:
+def keep_first(df: DataFrame, text: str = "text", doc_id: str = "doc_id", former: DataFrame | None = None) -> DataFrame:
     """The rows that are the first of their component (or have no id), with all their columns; repeated rows of it count once.
 
-    ``instead``: texts (doc_id, text) by which some documents of ``df`` are compared in place of their own.
+    ``former``: a table (doc_id, text) by whose texts documents are compared in place of
+    their own; documents that it does not hold are compared by their own.
     """
     cols = df.columns
     texts = df.select(F.col(doc_id).alias("doc_id"), F.col(text).cast("string").alias("text"))
-    if instead is not None:
-        texts = texts.join(instead.select("doc_id").distinct(), "doc_id", "left_anti").unionByName(instead.select("doc_id", "text"))
+    if former is not None:
+        ids = texts.select("doc_id").where("doc_id is not null").distinct()
+        held = materialise(former.select("doc_id", F.col("text").cast("string").alias("text")).join(ids, "doc_id", "left_semi"), "jaccard-former")
+        missing = materialise(ids.join(held.select("doc_id").distinct(), "doc_id", "left_anti"), "jaccard-missing")
+        texts = held if missing.isEmpty() else held.unionByName(texts.join(missing, "doc_id", "left_semi"))
     found = near_duplicates(texts)
     heads = found.where("component_id = doc_id").select(F.col("doc_id").alias("__head")).distinct()
     kept = df.join(heads, df[doc_id].eqNullSafe(heads["__head"]), "left_semi").unionByName(df.where(F.col(doc_id).isNull()))
     return kept.select(*cols)
-
-
-def changed_texts(df: DataFrame, before: DataFrame, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
-    """doc_id, text: the texts in ``before`` of documents of ``df`` that have another one now. Only hashes of the present texts are joined."""
-    now = df.select(F.col(doc_id).alias("doc_id"), F.xxhash64(F.col(text).cast("string")).alias("now")).where("doc_id is not null").distinct()
-    then = before.select(F.col(doc_id).alias("doc_id"), F.col(text).cast("string").alias("text"))
-    return materialise(then.join(now, "doc_id").where(F.xxhash64("text") != F.col("now")).select("doc_id", "text"), "jaccard-before")

@@ -17,7 +17,6 @@ from __future__ import annotations
 
 import math
 import re
-from collections import Counter
 from collections.abc import Iterator
 
 import numpy as np
@@ -31,7 +30,7 @@ from ._common import free_name, materialise
 SPACES = " \t\n\x0b\x0c\r"
 SYMBOLS = "#*$%&|<>"
 #: 1 for each printable ASCII byte that is no letter and no digit
-_MARKS = np.array([33 <= b < 127 and not chr(b).isalnum() for b in range(256)], np.int64)
+_MARKS = np.array([33 <= b < 127 and not chr(b).isalnum() for b in range(256)], np.uint8)
 MIN_WORDS = 10
 MAX_REPEAT_PERCENT = 20
 KEEP_AT = 0.5
@@ -41,21 +40,35 @@ RULES = ("symbols", "repeats", "dup_lines", "shouting", "variety", "word_length"
 _SYMBOL_RUN = re.compile("[#*$%&|<>]+")
 
 
+def _repeated_words(ids: np.ndarray) -> int:
+    """Words in 5-word windows found twice or more, the first included. Windows are numbered by way of pairs and fours, so memory is a few numbers a word."""
+    n = len(ids)
+    if n <= 5:
+        return 0
+    number = lambda a, b: np.unique(a * (int(b.max()) + 1) + b, return_inverse=True)[1]
+    two = number(ids[:-1], ids[1:])
+    four = number(two[:-2], two[2:])
+    _, five, times = np.unique(four[:-1] * (int(ids.max()) + 1) + ids[4:], return_inverse=True, return_counts=True)
+    if len(times) == n - 4:
+        return 0
+    at = np.flatnonzero(times[five] > 1)
+    edges = np.zeros(n + 1, np.int64)
+    edges[at] += 1
+    edges[at + 5] -= 1
+    return int((np.cumsum(edges) > 0).sum())
+
+
 def text_features(text: str | None) -> dict[str, float]:
     """Exact counts of one whole text."""
     text = text or ""
-    words = text.encode("utf-8").split()
+    raw = text.encode("utf-8")
+    words = raw.split()
     n = len(words)
-    repeat = 0
-    if n > 5:
-        windows = list(zip(words, words[1:], words[2:], words[3:], words[4:]))
-        if len(set(windows)) < len(windows):
-            times = Counter(windows)
-            end = 0
-            for i, w in enumerate(windows):
-                if times[w] > 1:
-                    repeat += i + 5 - max(end, i)
-                    end = i + 5
+    book: dict[bytes, int] = {}
+    ids = np.fromiter((book.setdefault(w, len(book)) for w in words), np.int64, n)
+    distinct = len(book)
+    del words, book
+    repeat = _repeated_words(ids)
     dup = lines = 0
     seen: set[str] = set()
     for line in text.split("\n"):
@@ -63,7 +76,7 @@ def text_features(text: str | None) -> dict[str, float]:
             lines += 1
             dup += line in seen
             seen.add(line)
-    raw = np.frombuffer(text.encode("utf-8"), np.uint8)
+    raw = np.frombuffer(raw, np.uint8)
     # capitals of ASCII and of Latin-1 (lead byte 0xC3)
     letters_up = int(((raw >= 65) & (raw <= 90)).sum() + ((raw[:-1] == 0xC3) & (raw[1:] <= 0x9E)).sum())
     return {
@@ -73,7 +86,7 @@ def text_features(text: str | None) -> dict[str, float]:
         "n_dup_lines": dup,
         "n_repeat_words": repeat,
         "lines": lines,
-        "distinct": len(set(words)),
+        "distinct": distinct,
         "upper": letters_up,
         "symbol_runs": sum(1 for _ in _SYMBOL_RUN.finditer(text)),
         "marks": int(_MARKS[raw].sum()),
