@@ -161,7 +161,7 @@ def _memberships(df: DataFrame, load: np.ndarray, seed: int) -> DataFrame:
                     seen.clear()
                 seen.add(sig)
                 k = len(s) - (NUM * len(s) + DEN - 1) // DEN + 1
-                order = np.lexsort((s, rank[_slot(s)]))[:k]
+                order = np.argsort(rank[_slot(s)], kind="stable")[:k]  # s is sorted: by rank, then shingle
                 keys.append(s[order].view(np.int64))
                 ids.append(np.full(k, _id(sig, seed)))
                 sizes.append(np.full(k, len(s), np.int32))
@@ -194,7 +194,7 @@ def _finer(docs: DataFrame, book: DataFrame, rows: DataFrame, load: np.ndarray,
                 if not len(s) or _id(signature(s), seed) != c:  # another text of the same doc_id
                     continue
                 least = (NUM * len(s) + DEN - 1) // DEN
-                ahead = s[np.lexsort((s, rank[_slot(s)]))[: len(s) - least + taken + 1]]
+                ahead = s[np.argsort(rank[_slot(s)], kind="stable")[: len(s) - least + taken + 1]]
                 out = []
                 for x in own:
                     at = np.uint64(x["key"] % (1 << 64)) * _MULT
