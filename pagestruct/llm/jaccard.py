@@ -49,30 +49,21 @@ _PARITY = [f"w{i}" for i in range(PARITY_WORDS)]
 _MULT = np.uint64(0x9E3779B97F4A7C15)
 
 
-class _WordHash(dict):
-    def __missing__(self, word: bytes) -> int:
-        if len(self) > 1_000_000:
-            self.clear()
-        h = self[word] = xxhash.xxh3_64_intdigest(word)
-        return h
-
-
-_WORDS = _WordHash()
-
-
 def shingle_set(text: str | None) -> np.ndarray:
     """Sorted distinct 64-bit hashes of the word n-grams of a whole text."""
     words = (text or "").encode("utf-8").lower().split()
     if not words:
         return np.empty(0, np.uint64)
-    h = np.fromiter(map(_WORDS.__getitem__, words), np.uint64, len(words))
+    h = np.frombuffer(b"".join(map(xxhash.xxh3_64_digest, words)), ">u8").astype(np.uint64)  # cheaper than looking known words up
     k = min(N, len(words))
     n = len(words) - k + 1
     acc = np.full(n, k, np.uint64)
     for i in range(k):
         acc = (acc * _MULT) ^ (h[i : i + n] + (acc >> np.uint64(29)))
     acc = (acc ^ (acc >> np.uint64(32))) * _MULT
-    return np.unique(acc ^ (acc >> np.uint64(29)))
+    acc ^= acc >> np.uint64(29)
+    acc.sort()
+    return acc[np.concatenate(([True], acc[1:] != acc[:-1]))]
 
 
 def parities(s: np.ndarray) -> np.ndarray:
@@ -113,7 +104,7 @@ def _describe(df: DataFrame, seed: int) -> DataFrame:
                 n.append(len(s))
                 sigs.append(sig)
                 ids.append(None if sig is None else _id(sig, seed))
-                np.add.at(counts, _slot(s), 1)
+                np.add.at(counts, _slot(s), np.uint32(1))  # of the counters' own type: a plain 1 takes a slow path
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([0] * len(n), pa.int32()), pa.array(n, pa.int64()), pa.array(sigs, pa.binary()), pa.array(ids, pa.int64()), *map(pa.array, words.T.copy())], names)
         if counts is not None:
             blocks = np.minimum(counts, 65535).astype("<u2").reshape(-1, 1 << BLOCK_BITS)
