@@ -1,7 +1,8 @@
-"""Tree classifier over nodes: balanced samples, C4.5-like trees, evaluation in Spark.
+"""Tree classifier over nodes: balanced training, C4.5-like trees, evaluation in Spark.
 
-A tree is fitted on a balanced sample of at most ``TRAIN_ROWS`` labelled nodes of each
-kind, which is brought to the driver; every node is scored by a column expression. Splits
+``fit_all`` grows a tree on every labelled node, in the cluster, with weights that balance
+the labels; ``fit`` grows one on a balanced sample of at most ``TRAIN_ROWS`` nodes of each
+kind, which is brought to the driver. Every node is scored by a column expression. Splits
 are chosen by gain ratio among splits of at least average gain, leaves keep two rows at
 least, and subtrees whose pessimistic error (confidence 0.25) is no better than a leaf's
 are pruned.
@@ -9,6 +10,7 @@ are pruned.
 
 from __future__ import annotations
 
+import functools
 import math
 from dataclasses import dataclass, field
 
@@ -16,6 +18,8 @@ import numpy as np
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..ship import keep
+
 FEATURES = (
     "depth", "sib_ord", "n_kids", "text_len", "font_px", "px_ratio", "font_weight", "italic", "decorated", "color_odd",
     "first_child", "ends_punct", "is_h", "is_dt", "is_b", "is_a", "is_li", "is_td", "is_p", "is_img",
@@ -54,7 +58,7 @@ def balanced_sample(rows: DataFrame, seed: int = 0, most: int = TRAIN_ROWS) -> D
 
 @dataclass
 class Node:
-    counts: tuple[int, int]
+    counts: tuple[float, float]
     feature: str | None = None
     cut: float = 0.0
     low: Node | None = None
@@ -97,7 +101,7 @@ def _entropy(a: float, b: float) -> float:
     return -sum(x / n * math.log2(x / n) for x in (a, b) if x > 0) if n else 0.0
 
 
-def _pessimistic(n: int, errors: int, z: float = 0.6745) -> float:
+def _pessimistic(n: float, errors: float, z: float = 0.6745) -> float:
     """Upper bound of the number of errors at confidence 0.25."""
     if n == 0:
         return 0.0
@@ -116,6 +120,25 @@ def _prune(n: Node) -> float:
     return below
 
 
+def _split(counts: tuple[float, float], lows: list[list[list[float]]], least: int) -> tuple[int, int] | None:
+    """Feature and cut that part a node best; ``lows``: for each feature and cut the counts up to it."""
+    total, base = sum(counts), _entropy(*counts)
+    options = []
+    for k, own in enumerate(lows):
+        for j, (low0, low1) in enumerate(own):
+            nl, nh = low0 + low1, total - low0 - low1
+            if min(nl, nh) < least:
+                continue
+            gain = base - nl / total * _entropy(low0, low1) - nh / total * _entropy(counts[0] - low0, counts[1] - low1)
+            if gain > 1e-9:
+                options.append((gain, gain / _entropy(nl, nh), -k, -j))
+    if not options:
+        return None
+    mean = sum(o[0] for o in options) / len(options)
+    _, _, k, j = max((o for o in options if o[0] >= mean - 1e-12), key=lambda o: o[1:4])
+    return -k, -j
+
+
 def grow(x: np.ndarray, y: np.ndarray, features: tuple[str, ...] = FEATURES, depth: int = 8, bins: int = BINS, least: int = 2) -> Tree:
     """A tree on rows of numbers, split at quantiles."""
     cuts = {f: sorted(set(np.quantile(x[:, k], np.arange(1, bins) / bins, method="lower").tolist())) if len(x) else [] for k, f in enumerate(features)}
@@ -124,31 +147,81 @@ def grow(x: np.ndarray, y: np.ndarray, features: tuple[str, ...] = FEATURES, dep
     todo = [(root, np.arange(len(y)), depth)]
     while todo:
         n, own, left = todo.pop()
-        total, base = sum(n.counts), _entropy(*n.counts)
-        if not left or min(n.counts) == 0 or total < 2 * least:
+        if not left or min(n.counts) == 0 or sum(n.counts) < 2 * least:
             continue
-        options = []
-        for k, f in enumerate(features):
-            counts = np.bincount(2 * binned[own, k] + y[own], minlength=2 * (len(cuts[f]) + 1)).reshape(-1, 2)
-            for j, (low0, low1) in enumerate(np.cumsum(counts, axis=0)[:-1].tolist()):
-                nl, nh = low0 + low1, total - low0 - low1
-                if min(nl, nh) < least:
-                    continue
-                gain = base - nl / total * _entropy(low0, low1) - nh / total * _entropy(n.counts[0] - low0, n.counts[1] - low1)
-                if gain > 1e-9:
-                    options.append((gain, gain / _entropy(nl, nh), -k, -j, (low0, low1)))
-        if not options:
+        lows = [np.cumsum(np.bincount(2 * binned[own, k] + y[own], minlength=2 * (len(cuts[f]) + 1)).reshape(-1, 2), axis=0)[:-1].tolist() for k, f in enumerate(features)]
+        best = _split(n.counts, lows, least)
+        if best is None:
             continue
-        mean = sum(o[0] for o in options) / len(options)
-        _, _, k, j, low = max((o for o in options if o[0] >= mean - 1e-12), key=lambda o: o[1:4])
-        n.feature, n.cut = features[-k], cuts[features[-k]][-j]
+        k, j = best
+        low = tuple(lows[k][j])
+        n.feature, n.cut = features[k], cuts[features[k]][j]
         n.low, n.high = Node(low), Node((n.counts[0] - low[0], n.counts[1] - low[1]))
-        below = binned[own, -k] <= -j
+        below = binned[own, k] <= j
         todo += [(n.low, own[below], left - 1), (n.high, own[~below], left - 1)]
     _prune(root)
     return Tree(root, cuts)
 
 
+def _cuts(values: DataFrame, total: float, weight: float, bins: int) -> dict[int, list[float]]:
+    """Weighted quantiles of each feature; ``values``: k, v, c0, c1, of which only those at a quantile reach the driver."""
+    upto = Window.partitionBy("k").orderBy("v").rowsBetween(Window.unboundedPreceding, 0)
+    reached = lambda n0, n1: F.least(F.lit(bins - 1), F.floor((n0 * weight + n1) * bins / total + 1e-9))
+    sums = values.withColumn("s0", F.sum("c0").over(upto)).withColumn("s1", F.sum("c1").over(upto))
+    at = sums.where((reached(F.col("s0"), F.col("s1")) > reached(F.col("s0") - F.col("c0"), F.col("s1") - F.col("c1"))) & ~F.isnan("v"))
+    out: dict[int, list[float]] = {}
+    for r in at.select("k", "v").collect():
+        out.setdefault(r.k, []).append(r.v)
+    return out
+
+
+def fit_all(rows: DataFrame, features: tuple[str, ...] = FEATURES, depth: int = 8, bins: int = BINS, least: int = 2) -> Tree:
+    """A tree on every row: none is drawn, the negatives together weigh as much as the positives (one each if there are fewer).
+
+    It grows level by level; only counts by open node, feature and bin reach the driver.
+    """
+    n0, n1 = rows.agg(F.count_if(F.expr("label = 0")), F.count_if(F.expr("label = 1"))).first()
+    weight = np.array([min(1.0, n1 / n0) if n0 else 1.0, 1.0])
+    root = Node((float(n0 * weight[0]), float(n1)))
+    if min(root.counts) == 0:
+        return Tree(root)
+    counts = [F.count_if(F.expr(f"label = {y}")).alias(f"c{y}") for y in (0, 1)]
+    known = [F.coalesce(F.col(f), F.lit(float("nan"))) for f in features]  # unknown values lie above all cuts, as in ``predict``
+    found = _cuts(rows.select("label", F.posexplode(F.array(*known)).alias("k", "v")).groupBy("k", "v").agg(*counts), sum(root.counts), float(weight[0]), bins)
+    cuts = {f: sorted(found.get(k, [])) for k, f in enumerate(features)}
+    codes = [f"b{k}" for k in range(len(features))]
+    binned = [functools.reduce(Column.__add__, [(c > F.lit(v)).cast("int") for v in cuts[f]], F.lit(0)).alias(b) for c, f, b in zip(known, features, codes)]
+    cells = keep(rows.select("label", *binned).groupBy(*codes).agg(*counts), "tree-cells")
+    level = [root]
+    for _ in range(depth):
+        level = [n for n in level if min(n.counts) > 0 and sum(n.counts) >= 2 * least]
+        if not level:
+            break
+        place = {id(n): i for i, n in enumerate(level)}
+
+        def walk(n: Node) -> Column:
+            if n.feature is None:
+                return F.lit(place.get(id(n))).cast("int")
+            return F.when(F.col(codes[features.index(n.feature)]) <= cuts[n.feature].index(n.cut), walk(n.low)).otherwise(walk(n.high))
+
+        own = cells.withColumn("at", walk(root)).where("at is not null").select("at", "c0", "c1", F.posexplode(F.array(*codes)).alias("k", "bin"))
+        tables = np.zeros((len(level), len(features), bins, 2), np.int64)
+        for r in own.groupBy("at", "k", "bin").agg(F.sum("c0").alias("c0"), F.sum("c1").alias("c1")).collect():  # bounded by the tree
+            tables[r.at, r.k, r.bin] = r.c0, r.c1
+        below: list[Node] = []
+        for n, t in zip(level, np.cumsum(tables, axis=2)):
+            best = _split(n.counts, [(t[k, : len(cuts[f])] * weight).tolist() for k, f in enumerate(features)], least)
+            if best is None:
+                continue
+            k, j = best
+            n.feature, n.cut = features[k], cuts[features[k]][j]
+            n.low, n.high = (Node(tuple((c * weight).tolist())) for c in (t[k, j], t[k, -1] - t[k, j]))
+            below += [n.low, n.high]
+        level = below
+    _prune(root)
+    return Tree(root, cuts)
+
+
 def _arrays(rows: DataFrame, features: tuple[str, ...]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Numbers, labels and folds (a hash of the node) of a bounded sample, in the order of its ids."""
     got = rows.select("page_id", "pre", "label", F.xxhash64("page_id", "pre").alias("hash"), *features).orderBy("page_id", "pre").toPandas()
